@@ -20,7 +20,7 @@ from onepass.llm.common import Scratch, slices
 SEQUENCE = 2048
 END_ID = 1
 GROUP_DOCS = 4096
-TOKEN_CACHE = 500_000  # chunks a worker remembers; bounds memory, not results
+TOKEN_CACHE = 600_000  # chunks in each of the two generations that a worker remembers; bounds memory, not results
 TOKENIZER = "word_bpe_49k.json"
 
 
@@ -37,6 +37,7 @@ class ChunkTokens(dict):
         from tokenizers import Tokenizer
 
         super().__init__()
+        self.old: dict[str, bytes] = {}
         self.tokenizer = Tokenizer.from_file(path)
         vocab = self.tokenizer.get_vocab()
         self.closes = np.zeros(max(vocab.values()) + 1, bool)
@@ -44,20 +45,23 @@ class ChunkTokens(dict):
             self.closes[i] = token.endswith("</w>")
         self.split = re.compile(r"[^ \n\t\r]+").findall
 
+    def __missing__(self, chunk: str) -> bytes:
+        got = self[chunk] = self.old[chunk]
+        return got
+
     def learn(self, chunks: set[str]) -> None:
-        if len(self) + len(chunks) > TOKEN_CACHE:
-            self.clear()
-        new = [c for c in chunks if c not in self]
+        new = list(chunks)
         plain = lambda c: c.isalpha() and c.lower().isalpha()
         words = {c for c in new if plain(c)}
         marked = [c for c in new if c[-1] in ".,!?;:" and plain(c[:-1])]
-        words |= {c[:-1] for c in marked if c[:-1] not in self}
+        have = lambda c: c in self or c in self.old
+        words |= {c[:-1] for c in marked if not have(c[:-1])}
         rest = [c for c in new if c not in words and not (c[-1] in ".,!?;:" and plain(c[:-1]))]
-        rest += [c for c in {c[-1] for c in marked} if c not in self]
+        rest += [c for c in {c[-1] for c in marked} if not have(c)]
         order = list(words)
         for at in range(0, len(order), 20_000):
             part = order[at : at + 20_000]
-            ids = np.array(self.tokenizer.encode(" ".join(part), add_special_tokens=False).ids, "<u4")
+            ids = np.array(self.tokenizer.encode_batch_fast([" ".join(part)], add_special_tokens=False)[0].ids, "<u4")
             ends = np.flatnonzero(self.closes[ids]) + 1
             if len(ends) != len(part):
                 rest += part
@@ -73,12 +77,16 @@ class ChunkTokens(dict):
             self[c] = self[c[:-1]] + self[c[-1]]
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        out = []
-        for text in texts:
-            chunks = self.split(text)
-            self.learn(set(chunks) - self.keys())
-            out.append(b"".join(map(self.__getitem__, chunks)))
-        return out
+        """The ids of each text. The texts of a call share one look for unknown chunks, so keep their number small."""
+        split = [self.split(text) for text in texts]
+        if len(self) > TOKEN_CACHE:
+            self.old = dict(self)
+            self.clear()
+        known, old = self.__contains__, self.old.__contains__
+        new = {c for c in set().union(*split) if not known(c) and not old(c)}
+        self.learn(new)
+        get = self.__getitem__
+        return [b"".join(map(get, chunks)) for chunks in split]
 
 
 def tokenize(docs: DataFrame, id_col: str, text_col: str, tokenizer: str | None = None, sequence: int = SEQUENCE, keep_ids: bool = False) -> DataFrame:
@@ -99,8 +107,8 @@ def tokenize(docs: DataFrame, id_col: str, text_col: str, tokenizer: str | None
         for batch in batches:
             for part in slices(batch):
                 crcs, counts, kept = [], [], []
-                for text in part.column(1).to_pylist():
-                    raw = chunks.encode([text or ""])[0] + end
+                for raw in chunks.encode([text or "" for text in part.column(1).to_pylist()]):
+                    raw += end
                     counts.append(len(raw) // 4)
                     crcs.append([zlib.crc32(raw[a : a + 4 * sequence]) for a in range(0, len(raw), 4 * sequence)])
                     if keep_ids:
