@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 from onepass.llm.packing import op2_packing
+from onepass.llm.toxicity import op3_toxicity
 from onepass.llm.urlrules import op5_url_filters
 
 
 def queries():
     return {
         "op2_packing": op2_packing,
+        "op3_toxicity": op3_toxicity,
         "op5_url_filters": op5_url_filters,
     }
 

@@ -21,6 +21,9 @@ RULES = [
     ("org/es/", "block"),
 ]
 
+# Words in a host label that mark a page as bad for training, beside the labels given by id
+SEED_WORDS = ["adult", "ads", "bets", "casino", "pills", "spam"]
+
 MAX_RULES = 5_000  # mined rules kept, by confidence then support; bounds what is broadcast
 
 
@@ -44,7 +47,7 @@ def tokens(host: Column, path: Column) -> Column:
     )
 
 
-def mine_rules(labelled: DataFrame, min_support: float = 0.002, min_confidence: float = 0.8, min_count: int = 20, partitions: int | None = None) -> DataFrame:
+def mine_rules(labelled: DataFrame, min_support: float = 0.002, min_confidence: float = 0.8, min_count: int = 10, partitions: int | None = None) -> DataFrame:
     """(rule_id, antecedent, confidence, support) from `labelled(tokens array<string>, bad int)`.
 
     FP-growth runs on baskets that carry the label as an item of its own; rules are the sets whose extension by the
@@ -107,11 +110,20 @@ def judge_urls(pages: DataFrame, mined: DataFrame, id_col: str = "page_id", url_
     return out.select("page_id", "host", "path", "rule", F.coalesce("ruled", F.when(F.col("mined_rule").isNotNull(), F.lit("block")).otherwise("allow")).alias("verdict"), "mined_rule")
 
 
+def label_urls(pages: DataFrame, bad_ids: DataFrame, seed_words: list[str] | None = None) -> DataFrame:
+    """(tokens, bad) of the pages to learn from: those with a label in `bad_ids(page_id, bad)`, and those whose host has
+    a seed word between hyphens or dots, which count as bad whatever their label."""
+    words = SEED_WORDS if seed_words is None else seed_words
+    host, path = host_path(F.col("url"))
+    base = pages.select("page_id", host.alias("host"), path.alias("path"))
+    seeded = F.arrays_overlap(F.split("host", "[.-]"), F.array(*map(F.lit, words))) if words else F.lit(False)
+    base = base.join(bad_ids, "page_id", "left").select(tokens(F.col("host"), F.col("path")).alias("tokens"), F.when(seeded, 1).otherwise(F.col("bad")).alias("bad"))
+    return base.where("bad is not null")
+
+
 def op5_url_filters(spark, sf_dir: str) -> DataFrame:
-    """Rules of `RULES`, then rules mined from pages whose id has a label (bad: quality 0 or toxic 1)."""
+    """Rules of `RULES`, then rules mined from pages whose id has a label (bad: quality 0 or toxic 1) or whose host has a seed word."""
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet")
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     bad = labels.groupBy(F.col("doc_id").alias("page_id")).agg(F.max(F.when((F.col("quality") == 0) | (F.col("toxic") == 1), 1).otherwise(0)).alias("bad"))
-    host, path = host_path(F.col("url"))
-    labelled = pages.select("page_id", host.alias("host"), path.alias("path")).join(bad, "page_id").select(tokens(F.col("host"), F.col("path")).alias("tokens"), "bad")
-    return judge_urls(pages, mine_rules(labelled)).select("page_id", "host", "path", "rule", "verdict")
+    return judge_urls(pages, mine_rules(label_urls(pages, bad))).select("page_id", "host", "path", "rule", "verdict")
