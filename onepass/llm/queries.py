@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from onepass.llm.linededup import OP9_SQL, op9_line_dedup
 from onepass.llm.packing import op2_packing
 from onepass.llm.toxicity import op3_toxicity
 from onepass.llm.urlrules import op5_url_filters
@@ -12,8 +13,11 @@ def queries():
         "op2_packing": op2_packing,
         "op3_toxicity": op3_toxicity,
         "op5_url_filters": op5_url_filters,
+        "op9_line_dedup": op9_line_dedup,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {
+        "op9_line_dedup": OP9_SQL,
+    }
