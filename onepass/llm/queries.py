@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from onepass.llm.decontam import op6_decontamination
 from onepass.llm.linededup import OP9_SQL, op9_line_dedup
 from onepass.llm.packing import op2_packing
 from onepass.llm.toxicity import op3_toxicity
@@ -13,6 +14,7 @@ def queries():
         "op2_packing": op2_packing,
         "op3_toxicity": op3_toxicity,
         "op5_url_filters": op5_url_filters,
+        "op6_decontamination": op6_decontamination,
         "op9_line_dedup": op9_line_dedup,
     }
 
