@@ -5,6 +5,7 @@ from __future__ import annotations
 from onepass.llm.decontam import op6_decontamination
 from onepass.llm.linededup import OP9_SQL, op9_line_dedup
 from onepass.llm.packing import op2_packing
+from onepass.llm.quality import op10_quality_classifier
 from onepass.llm.toxicity import op3_toxicity
 from onepass.llm.urlrules import op5_url_filters
 
@@ -16,6 +17,7 @@ def queries():
         "op5_url_filters": op5_url_filters,
         "op6_decontamination": op6_decontamination,
         "op9_line_dedup": op9_line_dedup,
+        "op10_quality_classifier": op10_quality_classifier,
     }
 
 
