@@ -70,6 +70,17 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+def worker_cache(key, make):
+    """One object per Python worker and key, kept over the tasks that the worker runs one after another."""
+    import sys
+    import types
+
+    held = sys.modules.setdefault("_onepass_worker_cache", types.ModuleType("_onepass_worker_cache")).__dict__
+    if key not in held:
+        held[key] = make()
+    return held[key]
+
+
 class WordIds(dict):
     """word bytes -> 64-bit xxHash; forgets everything once it is full."""
 

@@ -15,12 +15,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from onepass.llm.common import Scratch, slices
+from onepass.llm.common import Scratch, slices, worker_cache
 
 SEQUENCE = 2048
 END_ID = 1
 GROUP_DOCS = 4096
-TOKEN_CACHE = 600_000  # chunks in each of the two generations that a worker remembers; bounds memory, not results
+TOKEN_CACHE = 800_000  # chunks in each of the two generations that a worker remembers; bounds memory, not results
 TOKENIZER = "word_bpe_49k.json"
 
 
@@ -97,12 +97,12 @@ def tokenize(docs: DataFrame, id_col: str, text_col: str, tokenizer: str | None
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        if tokenizer is None:
+        path = tokenizer
+        if path is None:
             from onepass import _tokenizer_assets
 
-            chunks = ChunkTokens(_tokenizer_assets.path(TOKENIZER))
-        else:
-            chunks = ChunkTokens(tokenizer)
+            path = _tokenizer_assets.path(TOKENIZER)
+        chunks = worker_cache(("tokens", path), lambda: ChunkTokens(path))
         end = np.array([END_ID], "<u4").tobytes()
         for batch in batches:
             for part in slices(batch):
