@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from onepass.llm.common import Scratch, WordIds, list_array, mix, slices, text_bytes, word_hashes
+from onepass.llm.common import Scratch, WordIds, list_array, mix, slices, text_bytes, word_hashes, worker_cache
 
 # Chosen positions of each mask
 MASKS = ["1111011", "110100111", "1010110011", "1100101011"]
@@ -51,7 +51,7 @@ def benchmark_seeds(benchmark: DataFrame, id_col: str, text_col: str, masks=None
     least = min(int(o[-1]) + 1 for o in offsets)
 
     def run(batches):
-        ids = WordIds()
+        ids = worker_cache("words", WordIds)
         for batch in batches:
             rows = []
             for item, text in zip(batch.column(0).to_pylist(), text_bytes(batch.column(1))):
@@ -88,7 +88,7 @@ def contaminated_spans(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc
     shared = spark.sparkContext.broadcast(seed_bitmap(seeded))
 
     def scan(batches):
-        bitmap, ids = shared.value, WordIds()
+        bitmap, ids = shared.value, worker_cache("words", WordIds)
         shift = np.uint64(64 - BITS)
         for batch in batches:
             for part in slices(batch):
