@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from onepass.llm.decontam import op6_decontamination
 from onepass.llm.linededup import OP9_SQL, op9_line_dedup
+from onepass.llm.neardup import OP1_SQL, op1_near_duplicates
 from onepass.llm.packing import op2_packing
 from onepass.llm.quality import op10_quality_classifier
 from onepass.llm.toxicity import op3_toxicity
@@ -12,6 +13,7 @@ from onepass.llm.urlrules import op5_url_filters
 
 def queries():
     return {
+        "op1_near_duplicates": op1_near_duplicates,
         "op2_packing": op2_packing,
         "op3_toxicity": op3_toxicity,
         "op5_url_filters": op5_url_filters,
@@ -23,5 +25,6 @@ def queries():
 
 def oracle_sql() -> dict[str, str]:
     return {
+        "op1_near_duplicates": OP1_SQL,
         "op9_line_dedup": OP9_SQL,
     }
