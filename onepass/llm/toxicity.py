@@ -47,16 +47,23 @@ def nb_ratios(flat: np.ndarray, rows_y: np.ndarray, buckets: int, alpha: float =
     return np.log((p / p.sum()) / (q / q.sum()))
 
 
-def fit_toxicity(labelled: DataFrame, grams=GRAMS, buckets: int = BUCKETS, fit_rows: int = FIT_ROWS, ridge: float = 1.0) -> tuple[np.ndarray, float]:
-    """(bucket weights, intercept) from `labelled(doc_id, text, y)`; (zeros, log-odds) where a class is missing."""
-    spark = labelled.sparkSession
-    counts = {r.y: r.n for r in labelled.groupBy("y").agg(F.count("*").alias("n")).collect()}
+def pick_labelled(labels: DataFrame, rows: int) -> tuple[DataFrame, int, int]:
+    """(doc_id, y) of at most `rows` labelled ids, half of them of class 1 where there are as many, and both classes' counts."""
+    counts = {r.y: r.n for r in labels.groupBy("y").agg(F.count("*").alias("n")).collect()}
     pos, neg = counts.get(1, 0), counts.get(0, 0)
+    order = F.xxhash64("doc_id", F.lit("fit"))
+    ones = labels.where("y = 1").orderBy(order, "doc_id").limit(rows // 2)
+    others = labels.where("y = 0").orderBy(order, "doc_id").limit(rows - min(pos, rows // 2))
+    return ones.union(others), pos, neg
+
+
+def fit_toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", grams=GRAMS, buckets: int = BUCKETS, fit_rows: int = FIT_ROWS, ridge: float = 1.0) -> tuple[np.ndarray, float]:
+    """(bucket weights, intercept) from `labels(doc_id, y)` and the texts; (zeros, log-odds) where a class is missing."""
+    chosen, pos, neg = pick_labelled(labels.select("doc_id", F.col("y").cast("int").alias("y")), fit_rows)
     if not pos or not neg:
         return np.zeros(buckets, np.float32), float(np.log((pos + 0.5) / (neg + 0.5)))
-    order = F.pmod(F.xxhash64("doc_id", F.lit("fit")), F.lit(1 << 40)) / F.lit(float(1 << 40))
-    share = {1: fit_rows / 2 / pos, 0: (fit_rows - min(pos, fit_rows / 2)) / neg}
-    picked = labelled.where(F.when(F.col("y") == 1, order < share[1]).otherwise(order < share[0])).select("text", "y")
+    slim = docs.select(docs[id_col].alias("doc_id"), docs[text_col].cast("string").alias("text"))
+    picked = slim.join(F.broadcast(chosen), "doc_id").select("text", "y")  # at most fit_rows ids
 
     def features(batches):
         for batch in batches:
@@ -112,6 +119,5 @@ def op3_toxicity(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet").where(F.col("toxic").isin(0, 1))
     y = labels.groupBy("doc_id").agg(F.max("toxic").cast("int").alias("y"))
-    known = docs.select("doc_id", "text").where(~held_out(F.col("doc_id"))).join(y, "doc_id").select("doc_id", "text", "y")
-    scored = score_toxicity(docs, fit_toxicity(known))
+    scored = score_toxicity(docs, fit_toxicity(docs, y.where(~held_out(F.col("doc_id")))))
     return scored.select("doc_id", F.coalesce(held_out(F.col("doc_id")), F.lit(False)).alias("held_out"), "score", F.when(F.col("score") >= 0.5, 1).otherwise(0).alias("predicted"))
