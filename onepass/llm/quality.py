@@ -153,9 +153,12 @@ def fit_quality(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS, po
     n_all = docs.count()
     if not counted.n or not 0 < counted.s < counted.n:
         return (counted.s / counted.n) if counted.n else 0.5
-    order = F.pmod(F.xxhash64("doc_id", F.lit("quality")), F.lit(1 << 40)) / F.lit(float(1 << 40))
-    known = docs.select("doc_id", "text", "source", "lang", "n_chars").join(y, "doc_id", "left")
-    picked = known.where(F.when(F.col("y").isNotNull(), order < fit_rows / counted.n).otherwise(order < pool_rows / max(1, n_all - counted.n)))
+    order = F.xxhash64("doc_id", F.lit("quality"))
+    chosen = y.orderBy(order, "doc_id").limit(fit_rows)
+    wide = docs.select("doc_id", "text", "source", "lang", "n_chars")
+    share = min(1.0, 1.2 * pool_rows / max(1, n_all - counted.n))
+    pool = wide.where(F.pmod(order, F.lit(1 << 30)) < share * (1 << 30)).join(y, "doc_id", "left_anti").withColumn("y", F.lit(None).cast("double"))
+    picked = wide.join(F.broadcast(chosen), "doc_id").union(pool)  # at most fit_rows ids
 
     def features(batches):
         for batch in batches:
