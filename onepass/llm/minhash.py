@@ -25,6 +25,7 @@ from onepass.llm.common import Scratch, WordIds, components, list_array, mix, sh
 
 SIGMAS = 6.0
 BITMAP_BITS = 24
+SMALL = 64  # a bucket with so few open members is finished at once, at most SMALL / 2 tests a member
 
 
 def tune_bands(threshold: float, miss: float, rows: int) -> int:
@@ -171,67 +172,66 @@ def link_classes(classes: DataFrame, sets_of, num: int, den: int, k: int, scratc
     """
     spark = classes.sparkSession
     threshold, width = num / den, 1 - num / den
+    slack = margin(threshold, k)
     rows = classes.where("n > 0").select("id", F.explode("bands").alias("key"))
     shared = rows.groupBy("key").agg(F.count("*").alias("m")).where("m > 1")
     live = scratch.table(rows.join(shared, "key").select("key", "id", "m"))
     mass = live.groupBy("id").agg(F.sum("m").alias("mass"))
     slim = scratch.table(classes.join(mass, "id").select("id", "c1", "c2", "n", "bits", "mass"))
     sets = scratch.table(sets_of(slim.select("c1", "c2")).join(slim.select("id", "c1", "c2"), ["c1", "c2"]).select("id", "shingles"))
-    live = live.select("key", "id")
-    edges: DataFrame | None = None
-    comp: DataFrame | None = None
-    tested: DataFrame | None = None
-    width_of = F.lit(width)
-    while live.head(1):
-        ranked = live.join(slim.select("id", "mass"), "id")
-        pivots = ranked.groupBy("key").agg(F.max(F.struct("mass", (-F.col("id")).alias("neg"))).alias("p")).select("key", (-F.col("p.neg")).alias("pivot"))
-        dealt = scratch.table(live.join(pivots, "key").where("id <> pivot"))
-        pairs = dealt.select(F.least("id", "pivot").alias("a"), F.greatest("id", "pivot").alias("b")).distinct()
-        if tested is not None:
-            pairs = pairs.join(tested.select("a", "b"), ["a", "b"], "left_anti")
-        sig = slim.select("id", "n", "bits")
+    sig = slim.select("id", "n", "bits")
+
+    def judge(pairs: DataFrame) -> DataFrame:
+        """(a, b, linked, lo, hi): the verdict on each pair, and what is certain of its distance."""
         est = (
             pairs.join(sig.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("bits").alias("ba")), "a")
             .join(sig.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("bits").alias("bb")), "b")
             .select("a", "b", "na", "nb", estimate("ba", "bb", k).alias("est"))
         )
         est = scratch.table(est)
-        slack = margin(threshold, k)
         # Sizes alone bound the similarity, too: |intersection| <= the smaller set.
-        maybe = est.where((F.col("est") >= threshold - slack) & (F.least("na", "nb") * den >= F.greatest("na", "nb") * num))
+        maybe = est.where((F.col("est") >= threshold - slack) & (F.least("na", "nb") * den >= F.greatest("na", "nb") * num)).select("a", "b")
         exact = (
             maybe.join(sets.select(F.col("id").alias("a"), F.col("shingles").alias("sa")), "a")
             .join(sets.select(F.col("id").alias("b"), F.col("shingles").alias("sb")), "b")
             .select("a", "b", F.size(F.array_intersect("sa", "sb")).cast("long").alias("inter"))
         )
+        union = F.col("na") + F.col("nb") - F.col("inter")
         judged = est.join(exact, ["a", "b"], "left").select(
-            "a",
-            "b",
-            (F.col("inter") * den >= (F.col("na") + F.col("nb") - F.col("inter")) * num).alias("linked"),
-            (1 - F.col("inter") / (F.col("na") + F.col("nb") - F.col("inter"))).alias("d"),
-            "est",
-            (1 - F.least("na", "nb") / F.greatest("na", "nb")).alias("least_d"),
+            "a", "b", (F.col("inter") * den >= union * num).alias("linked"), (1 - F.col("inter") / union).alias("d"), "est", (1 - F.least("na", "nb") / F.greatest("na", "nb")).alias("least_d")
         )
-        # Not confirmed: only what is certain, or certain to SIGMAS, about the distance.
         lo = F.coalesce("d", F.greatest(F.lit(width * 1.000001), F.least(F.lit(1.0), F.greatest(1 - F.col("est") - slack, F.col("least_d")))))
         hi = F.coalesce("d", F.least(F.lit(1.0), F.greatest(1 - F.col("est") + slack, lo)))
-        now = scratch.table(judged.select("a", "b", F.coalesce("linked", F.lit(False)).alias("linked"), lo.alias("lo"), hi.alias("hi")))
-        tested = now if tested is None else scratch.table(tested.union(now))
-        new = now.where("linked").select(F.col("a").alias("src"), F.col("b").alias("dst"))
-        edges = new if edges is None else scratch.table(edges.union(new))
-        scratch.drop(comp, est)
+        out = scratch.table(judged.select("a", "b", F.coalesce("linked", F.lit(False)).alias("linked"), lo.alias("lo"), hi.alias("hi")))
+        scratch.drop(est)
+        return out
+
+    edges = spark.createDataFrame([], "src long, dst long")
+    comp = spark.createDataFrame([], "id long, component long")
+    live = live.select("key", "id")
+    while live.head(1):
+        ranked = live.join(slim.select("id", "mass"), "id")
+        pivots = ranked.groupBy("key").agg(F.max(F.struct("mass", (-F.col("id")).alias("neg"))).alias("p")).select("key", (-F.col("p.neg")).alias("pivot"))
+        dealt = scratch.table(live.join(pivots, "key").where("id <> pivot").select("key", "id", F.least("id", "pivot").alias("a"), F.greatest("id", "pivot").alias("b")))
+        now = judge(dealt.select("a", "b").distinct())
+        edges = scratch.table(edges.union(now.where("linked").select("a", "b")))
         comp = components(edges, scratch)
-        ring = lambda x: F.greatest(F.lit(0), F.ceil(F.col(x) / width_of - 1e-9) - 1).cast("int")
-        placed = (
-            dealt.select("key", "id", F.least("id", "pivot").alias("a"), F.greatest("id", "pivot").alias("b"))
-            .join(tested, ["a", "b"])
-            .select("key", "id", F.explode(F.sequence(ring("lo") - 1, ring("hi"))).alias("cell"))
-            .distinct()
-            .join(comp.select("id", "component"), "id", "left")
-            .select(F.xxhash64("key", "cell").alias("key"), "id", F.coalesce("component", "id").alias("component"))
-        )
-        open_ = placed.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("key")
-        nxt = scratch.table(placed.join(open_, "key").select("key", "id"))
+        placed = dealt.join(now, ["a", "b"]).join(comp, "id", "left").select("key", "id", F.coalesce("component", "id").alias("component"), "lo", "hi")
+        stats = placed.groupBy("key").agg(F.count("*").alias("m"), F.min("component").alias("x"), F.max("component").alias("y"), F.min("id").alias("i"), F.max("id").alias("j"), F.expr("bit_xor(xxhash64(id))").alias("h"))
+        # Bands repeat each other's buckets: one of each set of members is enough.
+        open_ = stats.where("x <> y").groupBy("m", "i", "j", "h").agg(F.min("key").alias("key")).select("key", "m")
+        rest = scratch.table(placed.join(open_, "key"))
         scratch.drop(live, dealt)
-        live = nxt
-    return spark.createDataFrame([], "id long, component long") if comp is None else comp
+        small = rest.where(F.col("m") <= SMALL)
+        one, two = (small.select("key", *[F.col(c).alias(f"{c}{t}") for c in ("id", "component", "lo", "hi")]) for t in "12")
+        near = (F.col("lo1") - F.col("hi2") <= width + 1e-9) & (F.col("lo2") - F.col("hi1") <= width + 1e-9)
+        pairs = one.join(two, "key").where((F.col("id1") < F.col("id2")) & (F.col("component1") != F.col("component2")) & near).select(F.col("id1").alias("a"), F.col("id2").alias("b")).distinct()
+        more = judge(pairs)
+        edges = scratch.table(edges.union(more.where("linked").select("a", "b")))
+        ring = lambda x: F.greatest(F.lit(0), F.ceil(F.col(x) / F.lit(width) - 1e-9) - 1).cast("int")
+        split = rest.where(F.col("m") > SMALL).select("key", "id", "component", F.explode(F.sequence(ring("lo") - 1, ring("hi"))).alias("cell"))
+        split = split.select(F.xxhash64("key", "cell").alias("key"), "id", "component")
+        wide = split.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("key")
+        live = scratch.table(split.join(wide, "key").select("key", "id"))
+        scratch.drop(rest, more)
+    return components(edges, scratch)
