@@ -13,9 +13,9 @@ def fit_logistic(flat: np.ndarray, starts: np.ndarray, y: np.ndarray, scale: np.
     """(weights, intercept) of a logistic model by L-BFGS. Row i has the features flat[starts[i]:starts[i+1]], each worth scale[f]."""
     d, n = len(scale), len(y)
     weight = np.ones(n) if weight is None else weight
-    ends, rows = starts[1:], np.repeat(np.arange(n), np.diff(starts))
-    has = np.flatnonzero(np.diff(starts))
-    values = scale[flat]
+    sizes = np.diff(starts)
+    has = np.flatnonzero(sizes)
+    values = scale.astype(np.float32)[flat]
 
     def both(theta):
         w, b = theta[:-1], theta[-1]
@@ -25,7 +25,7 @@ def fit_logistic(flat: np.ndarray, starts: np.ndarray, y: np.ndarray, scale: np.
         p = sigmoid(margin)
         loss = np.sum(weight * (np.logaddexp(0, margin) - y * margin)) + 0.5 * ridge * w @ w
         g = weight * (p - y)
-        return loss, np.append(np.bincount(flat, g[rows] * values, d) + ridge * w, g.sum())
+        return loss, np.append(np.bincount(flat, np.repeat(g, sizes) * values, d) + ridge * w, g.sum())
 
     theta = np.zeros(d + 1)
     loss, grad = both(theta)
@@ -59,3 +59,18 @@ def fit_logistic(flat: np.ndarray, starts: np.ndarray, y: np.ndarray, scale: np.
         if stop:
             break
     return theta[:-1] * scale, float(theta[-1])
+
+
+def fit_line(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2) -> np.ndarray:
+    """Logistic fit of y on a few columns by Newton steps: slopes, then intercept."""
+    z = np.column_stack([np.clip(x, -30, 30), np.ones(len(x))])
+    t = np.zeros(z.shape[1])
+    pull = np.append(np.full(x.shape[1], ridge), 1e-6)
+    for _ in range(50):
+        p = sigmoid(z @ t)
+        h = (z * (p * (1 - p))[:, None]).T @ z + np.diag(pull + 1e-9)
+        d = np.linalg.solve(h, z.T @ (p - y) + pull * t)
+        t = t - np.clip(d, -2, 2)
+        if np.abs(d).max() < 1e-9:
+            break
+    return t

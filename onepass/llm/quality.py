@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from onepass.llm.common import slices, text_bytes, words_of
-from onepass.llm.linear import fit_logistic, sigmoid
+from onepass.llm.linear import fit_line, fit_logistic, sigmoid
 
 FIT_ROWS = 6_000
 POOL_ROWS = 6_000
@@ -125,27 +125,12 @@ def co_train(stats, metas, y, rounds: int = ROUNDS, sure: float = SURE) -> dict:
     cal = keep if 0 < y[keep].sum() < len(keep) else train
     out = {"edges": edges, "aw": a.w, "ab": a.b, "bw": b.w, "bb": b.b}
     ma, mb, yc = a.margin([a_rows[i] for i in cal]), b.margin([b_rows[i] for i in cal]), y[cal]
-    out["ca"], out["cb"] = _line(ma[:, None], yc), _line(mb[:, None], yc)
+    out["ca"], out["cb"] = fit_line(ma[:, None], yc), fit_line(mb[:, None], yc)
     both = np.stack([out["ca"][0] * ma + out["ca"][1], out["cb"][0] * mb + out["cb"][1]], axis=1)
-    out["c"] = _line(both, yc)
+    out["c"] = fit_line(both, yc)
     return out
 
 
-def _line(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2) -> np.ndarray:
-    """Logistic fit of y on a few columns by Newton steps: slopes, then intercept."""
-    z = np.column_stack([np.clip(x, -30, 30), np.ones(len(x))])
-    t = np.zeros(z.shape[1])
-    pull = np.append(np.full(x.shape[1], ridge), 1e-6)
-    for _ in range(50):
-        p = sigmoid(z @ t)
-        h = (z * (p * (1 - p))[:, None]).T @ z + np.diag(pull + 1e-9)
-        d = np.linalg.solve(h, z.T @ (p - y) + pull * t)
-        t = t - np.clip(d, -2, 2)
-        if np.abs(d).max() < 1e-9:
-            break
-    return t
-
-
 def fit_quality(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS, pool_rows: int = POOL_ROWS) -> dict | float:
     """The model, or the share of good labels where they lack a class. `labels(doc_id, quality)`."""
     y = labels.where(F.col("quality").isin(0, 1)).groupBy("doc_id").agg(F.max("quality").cast("double").alias("y"))

@@ -2,8 +2,8 @@
 
 A text's features are the distinct byte n-grams (A-Z lowered, white space as one blank at each run's ends) of the lengths
 in `GRAMS`, hashed into `BUCKETS`. Log-count ratios and weights are learnt in one task from at most `FIT_ROWS` labelled
-texts, picked by a hash of the id, as many toxic ones as others where there are enough; the odds of the pick are then
-put back into the intercept. Empty and null texts have no feature and get the intercept's score. All rows are scored.
+texts, picked by a hash of the id, as many toxic ones as others where there are enough. Margins of three-fold
+cross-validation calibrate the model's slope and intercept, and the odds of the pick are then put back. Empty and null texts have no feature and get the intercept's score. All rows are scored.
 """
 
 from __future__ import annotations
@@ -14,11 +14,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from onepass.llm.common import mix, slices, text_bytes
-from onepass.llm.linear import fit_logistic, sigmoid
+from onepass.llm.linear import fit_line, fit_logistic, sigmoid
 
-GRAMS = (3, 4, 5)
-BUCKETS = 1 << 18
-FIT_ROWS = 6_000  # bound of the sample that is fitted
+GRAMS = (4, 7, 8)
+BUCKETS = 1 << 20
+FIT_ROWS = 4_000  # bound of the sample that is fitted
 
 _FOLD = bytes(32 if c in b"\t\n\x0b\x0c\r" else c + 32 if 65 <= c <= 90 else c for c in range(256))
 
@@ -82,8 +82,27 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", tex
         sizes = np.array([len(p) for p in parts])
         flat, starts = np.concatenate(parts), np.concatenate([[0], np.cumsum(sizes)])
         del parts
-        ratio = nb_ratios(flat, np.repeat(y, sizes), buckets)
-        weights, bias = fit_logistic(flat, starts, y, ratio, None, ridge)
+
+        def model(rows):
+            if len(rows) == len(y):
+                f, at = flat, starts
+            else:
+                f, at = np.concatenate([flat[starts[i] : starts[i + 1]] for i in rows]), np.concatenate([[0], np.cumsum(sizes[rows])])
+            ratio = nb_ratios(f, np.repeat(y[rows], sizes[rows]), buckets)
+            return fit_logistic(f, at, y[rows], ratio, None, ridge, 25)
+
+        # Rows come in a fixed order, so folds by place are fixed, too; each class is dealt out evenly.
+        fold, margin = np.empty(len(y), int), np.zeros(len(y))
+        for c in (0, 1):
+            fold[y == c] = np.arange((y == c).sum()) % 3
+        for k in range(3):
+            away = np.flatnonzero(fold == k)
+            if 0 < y[fold != k].sum() < (fold != k).sum():
+                w, b = model(np.flatnonzero(fold != k))
+                margin[away] = [b + w[flat[starts[i] : starts[i + 1]]].sum() for i in away]
+        slope, shift = fit_line(margin[:, None], y)
+        weights, bias = model(np.arange(len(y)))
+        weights, bias = weights * slope, slope * bias + shift
         bias += np.log(pos / neg) - np.log(y.sum() / (len(y) - y.sum()))
         yield pa.RecordBatch.from_arrays([pa.array([weights.astype("<f4").tobytes()], pa.binary()), pa.array([bias])], ["w", "b"])
 
