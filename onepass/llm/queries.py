@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from onepass.llm.decontam import op6_decontamination
+from onepass.llm.embeddings import OP8_SQL, op8_embedding_duplicates
 from onepass.llm.linededup import OP9_SQL, op9_line_dedup
 from onepass.llm.neardup import OP1_SQL, op1_near_duplicates
 from onepass.llm.packing import op2_packing
@@ -18,6 +19,7 @@ def queries():
         "op3_toxicity": op3_toxicity,
         "op5_url_filters": op5_url_filters,
         "op6_decontamination": op6_decontamination,
+        "op8_embedding_duplicates": op8_embedding_duplicates,
         "op9_line_dedup": op9_line_dedup,
         "op10_quality_classifier": op10_quality_classifier,
     }
@@ -26,5 +28,6 @@ def queries():
 def oracle_sql() -> dict[str, str]:
     return {
         "op1_near_duplicates": OP1_SQL,
+        "op8_embedding_duplicates": OP8_SQL,
         "op9_line_dedup": OP9_SQL,
     }
