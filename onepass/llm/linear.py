@@ -14,18 +14,23 @@ def fit_logistic(flat: np.ndarray, starts: np.ndarray, y: np.ndarray, scale: np.
     d, n = len(scale), len(y)
     weight = np.ones(n) if weight is None else weight
     sizes = np.diff(starts)
-    has = np.flatnonzero(sizes)
-    values = scale.astype(np.float32)[flat]
+    # Blocks of rows with a bounded number of features, so that nothing but `flat` itself grows with the sample.
+    cuts = np.unique(np.append(np.searchsorted(starts, np.arange(0, starts[-1] + 1, 2_000_000)), [0, n]))
 
     def both(theta):
-        w, b = theta[:-1], theta[-1]
-        margin = np.full(n, b)
-        if len(has):
-            margin[has] += np.add.reduceat(w[flat] * values, starts[:-1][has])
-        p = sigmoid(margin)
-        loss = np.sum(weight * (np.logaddexp(0, margin) - y * margin)) + 0.5 * ridge * w @ w
-        g = weight * (p - y)
-        return loss, np.append(np.bincount(flat, np.repeat(g, sizes) * values, d) + ridge * w, g.sum())
+        w, b = theta[:-1] * scale, theta[-1]
+        margin, total, grad = np.full(n, b), 0.5 * ridge * theta[:-1] @ theta[:-1], np.zeros(d)
+        slope = np.empty(n)
+        for lo, hi in zip(cuts[:-1], cuts[1:]):
+            at, part = starts[lo:hi], flat[starts[lo] : starts[hi]]
+            has = np.flatnonzero(sizes[lo:hi])
+            if len(has):
+                margin[lo + has] += np.add.reduceat(w[part], at[has] - starts[lo])
+            m, t = margin[lo:hi], weight[lo:hi]
+            slope[lo:hi] = g = t * (sigmoid(m) - y[lo:hi])
+            total += np.sum(t * (np.logaddexp(0, m) - y[lo:hi] * m))
+            grad += np.bincount(part, np.repeat(g, sizes[lo:hi]), d)
+        return total, np.append(grad * scale + ridge * theta[:-1], slope.sum())
 
     theta = np.zeros(d + 1)
     loss, grad = both(theta)

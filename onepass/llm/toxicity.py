@@ -1,7 +1,7 @@
 """Toxicity: a linear classifier on character n-grams whose features are scaled by naive Bayes log-count ratios.
 
-A text's features are the distinct byte n-grams (A-Z lowered, white space as one blank at each run's ends) of the lengths
-in `GRAMS`, hashed into `BUCKETS`. Log-count ratios and weights are learnt in one task from at most `FIT_ROWS` labelled
+A text's features are the distinct byte n-grams (A-Z lowered, white space as blanks) of the lengths in `GRAMS`, hashed
+into `BUCKETS`. Log-count ratios and weights are learnt in one task from at most `FIT_ROWS` labelled
 texts, picked by a hash of the id, as many toxic ones as others where there are enough. Margins of three-fold
 cross-validation calibrate the model's slope and intercept, and the odds of the pick are then put back. Empty and null texts have no feature and get the intercept's score. All rows are scored.
 """
@@ -27,17 +27,17 @@ def gram_buckets(text: bytes, grams=GRAMS, buckets: int = BUCKETS) -> np.ndarray
     """Distinct hashed n-grams, ascending. The text counts as having a blank at both ends."""
     if not text:
         return np.empty(0, np.int32)
-    x = np.frombuffer(b" " + text.translate(_FOLD) + b" ", np.uint8).astype(np.uint64)
-    mark = np.zeros(buckets, bool)
+    code = x = np.frombuffer(b" " + text.translate(_FOLD) + b" ", np.uint8).astype(np.uint64)
+    shift = np.uint64(64 - (buckets.bit_length() - 1))
+    found = [np.empty(0, np.uint64)]
     with np.errstate(over="ignore"):
-        code = x.copy()
-        for n in range(2, max(grams) + 1):
-            if len(x) < n:
-                break
+        for n in range(2, min(max(grams), len(x)) + 1):
             code = (code[:-1] << np.uint64(8)) | x[n - 1 :]
             if n in grams:
-                mark[(mix(code) >> np.uint64(64 - (buckets.bit_length() - 1))).astype(np.int64)] = True
-    return np.flatnonzero(mark).astype(np.int32)
+                found.append(mix(code) >> shift)
+    out = np.concatenate(found).astype(np.int32)
+    out.sort()
+    return out[np.flatnonzero(np.diff(out, prepend=-1))]
 
 
 def nb_ratios(flat: np.ndarray, rows_y: np.ndarray, buckets: int, alpha: float = 1.0) -> np.ndarray:
@@ -72,14 +72,16 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", tex
                 yield pa.RecordBatch.from_arrays([pa.array([t.tobytes() for t in texts], pa.binary()), part.column(1)], ["f", "y"])
 
     def fit(batches):
-        parts, ys = [], []
+        parts, ys, sizes = [], [], []
         for batch in batches:
-            parts += [np.frombuffer(x, np.int32) for x in batch.column(0).to_pylist()]
-            ys += batch.column(1).to_pylist()
+            for part in slices(batch, 64):
+                parts.append(np.frombuffer(b"".join(part.column(0).to_pylist()), np.int32))
+                sizes += [len(x) // 4 for x in part.column(0).to_pylist()]
+                ys += part.column(1).to_pylist()
         y = np.array(ys, np.float64)
         if not 0 < y.sum() < len(y):
             return
-        sizes = np.array([len(p) for p in parts])
+        sizes = np.array(sizes)
         flat, starts = np.concatenate(parts), np.concatenate([[0], np.cumsum(sizes)])
         del parts
 
