@@ -141,17 +141,38 @@ def list_array(parts: list[np.ndarray], kind=pa.int64(), dtype=np.int64) -> pa.A
 # ---- connected components ---------------------------------------------------------------------------------------
 
 
+ONE_TASK_EDGES = 1_000_000  # contracted graphs of at most so many edges (16 MB) are finished in one task
+
+
+def local_roots(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """Smallest index reachable from each of n nodes over the edges i-j."""
+    root = np.arange(n)
+    while len(i):
+        a, b = root[i], root[j]
+        low = np.minimum(a, b)
+        before = root.copy()
+        np.minimum.at(root, a, low)
+        np.minimum.at(root, b, low)
+        while True:
+            up = root[root]
+            if (up == root).all():
+                break
+            root = up
+        if (root == before).all():
+            break
+    return root
+
+
 def components(edges: DataFrame, scratch: Scratch) -> DataFrame:
     """(id, component): the smallest id reachable over `edges(src, dst)`, for every id that has an edge.
 
     Each round lets every node hook onto its smallest neighbour, shortens the hooks to roots by pointer jumping, and
-    contracts the edges. Only minima are aggregated, so a hub costs no more than its edges; at least half of the roots
-    that still have edges vanish in a round.
+    contracts the edges, until few enough edges are left for one task of bounded size. Only minima are aggregated, so a
+    hub costs no more than its edges; at least half of the roots that still have edges vanish in a round.
     """
-    spark = edges.sparkSession
     live = scratch.table(edges.select("src", "dst").where("src <> dst").distinct())
     steps: list[DataFrame] = []
-    while live.head(1):
+    while (n := live.count()) > ONE_TASK_EDGES:
         both = live.union(live.select("dst", "src"))
         hook = scratch.table(both.groupBy(F.col("src").alias("id")).agg(F.min("dst").alias("m")).select("id", F.least("id", "m").alias("up")))
         while True:
@@ -169,8 +190,21 @@ def components(edges: DataFrame, scratch: Scratch) -> DataFrame:
         nxt = scratch.table(live.join(a, "src").join(b, "dst").where("s <> d").select(F.least("s", "d").alias("src"), F.greatest("s", "d").alias("dst")).distinct())
         scratch.drop(live)
         live = nxt
+
+    def finish(batches):
+        src, dst = [], []
+        for batch in batches:
+            src.append(batch.column(0).to_numpy()), dst.append(batch.column(1).to_numpy())
+        if src:
+            s, d = np.concatenate(src), np.concatenate(dst)
+            ids = np.unique(np.concatenate([s, d]))
+            roots = local_roots(len(ids), np.searchsorted(ids, s), np.searchsorted(ids, d))
+            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(ids[roots])], ["id", "up"])
+
+    if n:
+        steps.append(live.coalesce(1).mapInArrow(finish, "id long, up long"))
     if not steps:
-        return spark.createDataFrame([], "id long, component long")
+        return edges.sparkSession.createDataFrame([], "id long, component long")
     out = steps[0].select("id", F.col("up").alias("component"))
     for step in steps[1:]:
         later = step.select(F.col("id").alias("component"), F.col("up").alias("further"))

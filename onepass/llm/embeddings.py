@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from onepass.llm.common import Scratch, components, slices
+from onepass.llm.common import Scratch, components, local_roots, slices
 
 FIT_ROWS = 20_000
 CELL_ROWS = 400
@@ -98,25 +98,6 @@ def assign_cells(classes: DataFrame, centres: np.ndarray, probes: int = PROBES)
     return classes.select("id", "unit", "m").mapInArrow(run, "id long, unit binary, m long, probes array<int>")
 
 
-def _local_roots(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
-    """Smallest index reachable from each of n nodes over the edges i-j."""
-    root = np.arange(n)
-    while len(i):
-        a, b = root[i], root[j]
-        low = np.minimum(a, b)
-        before = root.copy()
-        np.minimum.at(root, a, low)
-        np.minimum.at(root, b, low)
-        while True:
-            up = root[root]
-            if (up == root).all():
-                break
-            root = up
-        if (root == before).all():
-            break
-    return root
-
-
 def embedding_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", threshold: float = THRESHOLD, cell_rows: int = CELL_ROWS, probes: int = PROBES, block: int = BLOCK, scratch: Scratch | None = None) -> DataFrame:
     """vec_id, n_links, component_id, kept: one row per row of `vectors`."""
     spark = vectors.sparkSession
@@ -163,7 +144,7 @@ def embedding_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col:
                     links[p] += m[q]
                     links[q] += m[p]
                     found[0].append(p), found[1].append(q)
-        roots = _local_roots(len(ids), np.array(found[0], np.int64), np.array(found[1], np.int64))
+        roots = local_roots(len(ids), np.array(found[0], np.int64), np.array(found[1], np.int64))
         some = np.flatnonzero(links)
         return pa.table({"id": ids[some], "links": links[some], "root": ids[roots[some]]})
 

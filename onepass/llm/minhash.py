@@ -2,13 +2,13 @@
 
 One scan makes, per item, the size of its shingle set, a 128-bit hash of the whole set (equal sets form one class), band
 keys over full minima, and a packed signature that keeps two low bits of every minimum in two bit planes. Classes that
-share a band key are candidates. Instead of all pairs of a bucket, rounds test each member against one pivot:
+share a band key are candidates. Instead of all pairs of a bucket:
 
-* the collision-corrected similarity of the packed signatures (bit counts) drops pairs that are `SIGMAS` standard
-  errors below the threshold; the rest are confirmed on full sets;
-* Jaccard distance is a metric, so two members can only be linked when their distances to the pivot differ by at most the
-  linking distance. Members are dealt into rings of that width around the pivot, neighbouring rings form the buckets of
-  the next round, and buckets whose members are connected already are finished.
+* each member is tested against one pivot of its bucket. The collision-corrected similarity of the packed signatures
+  (bit counts) drops pairs that are `SIGMAS` standard errors below the threshold; the rest are confirmed on full sets;
+* members that are connected by now need no more tests. The members outside a bucket's largest component, about `TESTS`
+  of them in a round, are tested against the members of other components, and then leave the bucket. Jaccard distance
+  is a metric, so pairs whose distances to the pivot differ by more than the linking distance need no test either.
 
 So a bucket of one group of copies costs one test per member, and no link between different texts is lost within a
 bucket. What banding itself can miss is bounded by the bands: (1 - s^rows)^bands at similarity s.
@@ -25,7 +25,7 @@ from onepass.llm.common import Scratch, WordIds, components, list_array, mix, sh
 
 SIGMAS = 6.0
 BITMAP_BITS = 24
-SMALL = 64  # a bucket with so few open members is finished at once, at most SMALL / 2 tests a member
+TESTS = 64  # members of a bucket that are tested against the others in one round
 
 
 def tune_bands(threshold: float, miss: float, rows: int) -> int:
@@ -206,32 +206,36 @@ def link_classes(classes: DataFrame, sets_of, num: int, den: int, k: int, scratc
         scratch.drop(est)
         return out
 
-    edges = spark.createDataFrame([], "src long, dst long")
-    comp = spark.createDataFrame([], "id long, component long")
-    live = live.select("key", "id")
-    while live.head(1):
-        ranked = live.join(slim.select("id", "mass"), "id")
-        pivots = ranked.groupBy("key").agg(F.max(F.struct("mass", (-F.col("id")).alias("neg"))).alias("p")).select("key", (-F.col("p.neg")).alias("pivot"))
-        dealt = scratch.table(live.join(pivots, "key").where("id <> pivot").select("key", "id", F.least("id", "pivot").alias("a"), F.greatest("id", "pivot").alias("b")))
-        now = judge(dealt.select("a", "b").distinct())
-        edges = scratch.table(edges.union(now.where("linked").select("a", "b")))
-        comp = components(edges, scratch)
-        placed = dealt.join(now, ["a", "b"]).join(comp, "id", "left").select("key", "id", F.coalesce("component", "id").alias("component"), "lo", "hi")
-        stats = placed.groupBy("key").agg(F.count("*").alias("m"), F.min("component").alias("x"), F.max("component").alias("y"), F.min("id").alias("i"), F.max("id").alias("j"), F.expr("bit_xor(xxhash64(id))").alias("h"))
-        # Bands repeat each other's buckets: one of each set of members is enough.
-        open_ = stats.where("x <> y").groupBy("m", "i", "j", "h").agg(F.min("key").alias("key")).select("key", "m")
-        rest = scratch.table(placed.join(open_, "key"))
-        scratch.drop(live, dealt)
-        small = rest.where(F.col("m") <= SMALL)
-        one, two = (small.select("key", *[F.col(c).alias(f"{c}{t}") for c in ("id", "component", "lo", "hi")]) for t in "12")
+    # One pivot for each bucket, the member that shares most buckets.
+    pivots = live.join(slim.select("id", "mass"), "id").groupBy("key").agg(F.max(F.struct("mass", (-F.col("id")).alias("neg"))).alias("p")).select("key", (-F.col("p.neg")).alias("pivot"))
+    dealt = scratch.table(live.join(pivots, "key").where("id <> pivot").select("key", "id", F.least("id", "pivot").alias("a"), F.greatest("id", "pivot").alias("b")))
+    seen = judge(dealt.select("a", "b").distinct())
+    edges = scratch.table(seen.where("linked").select(F.col("a").alias("src"), F.col("b").alias("dst")))
+    comp = components(edges, scratch)
+    rest = dealt.join(seen, ["a", "b"]).select("key", "id", "lo", "hi")
+    # Bands repeat each other's buckets: one of each set of members is enough.
+    same = rest.groupBy("key").agg(F.count("*").alias("m"), F.min("id").alias("i"), F.max("id").alias("j"), F.expr("bit_xor(xxhash64(id))").alias("h"))
+    rest = scratch.table(rest.join(same.groupBy("m", "i", "j", "h").agg(F.min("key").alias("key")).where("m > 1").select("key"), "key"))
+    scratch.drop(live, dealt)
+    while True:
+        named = rest.join(comp, "id", "left").select("key", "id", F.coalesce("component", "id").alias("component"), "lo", "hi")
+        parts = named.groupBy("key", "component").agg(F.count("*").alias("n"))
+        most = parts.groupBy("key").agg(F.max(F.struct("n", "component")).alias("t"), F.sum("n").alias("m"), F.count("*").alias("c")).where("c > 1")
+        outside = F.col("m") - F.col("t.n")
+        chosen = (F.col("component") != F.col("t.component")) & (F.pmod(F.xxhash64("key", "id"), outside) < TESTS)
+        placed = scratch.table(named.join(most, "key").select("key", "id", "component", "lo", "hi", chosen.alias("chosen")))
+        scratch.drop(rest)
+        if not placed.head(1):
+            return comp
+        one, two = (placed.select("key", *[F.col(c).alias(f"{c}{t}") for c in ("id", "component", "lo", "hi", "chosen")]) for t in "12")
         near = (F.col("lo1") - F.col("hi2") <= width + 1e-9) & (F.col("lo2") - F.col("hi1") <= width + 1e-9)
-        pairs = one.join(two, "key").where((F.col("id1") < F.col("id2")) & (F.col("component1") != F.col("component2")) & near).select(F.col("id1").alias("a"), F.col("id2").alias("b")).distinct()
-        more = judge(pairs)
-        edges = scratch.table(edges.union(more.where("linked").select("a", "b")))
-        ring = lambda x: F.greatest(F.lit(0), F.ceil(F.col(x) / F.lit(width) - 1e-9) - 1).cast("int")
-        split = rest.where(F.col("m") > SMALL).select("key", "id", "component", F.explode(F.sequence(ring("lo") - 1, ring("hi"))).alias("cell"))
-        split = split.select(F.xxhash64("key", "cell").alias("key"), "id", "component")
-        wide = split.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("key")
-        live = scratch.table(split.join(wide, "key").select("key", "id"))
-        scratch.drop(rest, more)
-    return components(edges, scratch)
+        once = ~F.col("chosen2") | (F.col("id1") < F.col("id2"))
+        pairs = one.where("chosen1").join(two, "key").where((F.col("component1") != F.col("component2")) & near & once)
+        pairs = pairs.select(F.least("id1", "id2").alias("a"), F.greatest("id1", "id2").alias("b")).distinct()
+        more = judge(pairs.join(seen.select("a", "b"), ["a", "b"], "left_anti"))
+        links = more.where("linked").select("a", "b")
+        if links.head(1):
+            edges = scratch.table(edges.union(links))
+            comp = components(edges, scratch)
+        seen = scratch.table(seen.union(more))
+        rest = placed.where("not chosen").select("key", "id", "lo", "hi")
