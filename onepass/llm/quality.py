@@ -13,7 +13,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from onepass.llm.common import slices, text_bytes, words_of
@@ -172,9 +172,13 @@ def fit_quality(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS, po
     return pickle.loads(got[0].model)
 
 
-def score_quality(docs: DataFrame, model: dict | float, key: Column | None = None) -> DataFrame:
-    """doc_id, p_content, p_metadata, score: one row per row of `docs`. (`key`: another long to carry as doc_id.)"""
+def score_quality(docs: DataFrame, model: dict | float, carry: list[str] | None = None) -> DataFrame:
+    """doc_id, p_content, p_metadata, score: one row per row of `docs`. `carry`: columns of `docs` to bring instead of doc_id alone."""
+    from pyspark.sql.types import DoubleType, StructField, StructType
+
     shared = docs.sparkSession.sparkContext.broadcast(model)
+    carry = ["doc_id"] if carry is None else carry
+    extra = len(carry)
 
     def run(batches):
         m = shared.value
@@ -182,18 +186,19 @@ def score_quality(docs: DataFrame, model: dict | float, key: Column | None = Non
             for part in slices(batch):
                 n = part.num_rows
                 if isinstance(m, float):
-                    pa_, pb, p = (np.full(n, m) for _ in range(3))
+                    p_content, p_metadata, p = (np.full(n, m) for _ in range(3))
                 else:
-                    stats = np.array([content_stats(t) for t in text_bytes(part.column(1))]).reshape(n, _STATS)
+                    stats = np.array([content_stats(t) for t in text_bytes(part.column(extra))]).reshape(n, _STATS)
                     ma = m["aw"][binned(stats, m["edges"])].sum(axis=1) + m["ab"]
-                    mb = np.array([m["bw"][meta_features(*r)].sum() for r in zip(*(part.column(i).to_pylist() for i in (2, 3, 4)))]) + m["bb"]
+                    mb = np.array([m["bw"][meta_features(*r)].sum() for r in zip(*(part.column(extra + i).to_pylist() for i in (1, 2, 3)))]) + m["bb"]
                     la, lb = (c[0] * np.clip(x, -30, 30) + c[1] for c, x in ((m["ca"], ma), (m["cb"], mb)))
-                    pa_, pb, p = sigmoid(la), sigmoid(lb), sigmoid(m["c"][0] * np.clip(la, -30, 30) + m["c"][1] * np.clip(lb, -30, 30) + m["c"][2])
-                yield pa.RecordBatch.from_arrays([part.column(0), *(pa.array(x, pa.float64()) for x in (pa_, pb, p))], ["doc_id", "p_content", "p_metadata", "score"])
+                    p_content, p_metadata = sigmoid(la), sigmoid(lb)
+                    p = sigmoid(m["c"][0] * np.clip(la, -30, 30) + m["c"][1] * np.clip(lb, -30, 30) + m["c"][2])
+                yield pa.RecordBatch.from_arrays([*part.columns[:extra], *(pa.array(x, pa.float64()) for x in (p_content, p_metadata, p))], [*carry, "p_content", "p_metadata", "score"])
 
-    key = docs["doc_id"].cast("long") if key is None else key
-    slim = docs.select(key.alias("doc_id"), docs["text"].cast("string").alias("text"), docs["source"].cast("string").alias("source"), docs["lang"].cast("string").alias("lang"), docs["n_chars"].cast("long").alias("n_chars"))
-    return slim.mapInArrow(run, "doc_id long, p_content double, p_metadata double, score double")
+    schema = StructType([docs.schema[c] for c in carry] + [StructField(c, DoubleType()) for c in ("p_content", "p_metadata", "score")])
+    used = [docs[c].cast(kind).alias(f"_{c}") for c, kind in (("text", "string"), ("source", "string"), ("lang", "string"), ("n_chars", "long"))]
+    return docs.select(*[docs[c] for c in carry], *used).mapInArrow(run, schema)
 
 
 def op10_quality_classifier(spark, sf_dir: str) -> DataFrame:
