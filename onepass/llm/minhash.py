@@ -6,12 +6,11 @@ share a band key are candidates. Instead of all pairs of a bucket:
 
 * each member is tested against one pivot of its bucket. The collision-corrected similarity of the packed signatures
   (bit counts) drops pairs that are `SIGMAS` standard errors below the threshold; the rest are confirmed on full sets;
-* members that are connected by now need no more tests. The members outside a bucket's largest component, about `TESTS`
-  of them in a round, are tested against the members of other components, and then leave the bucket. Jaccard distance
-  is a metric, so pairs whose distances to the pivot differ by more than the linking distance need no test either.
+* members that are connected by now need no more tests. Those outside a bucket's largest component are compared with all
+  members of other components in blocks, by products of 0/1 rows over the blocks' shingles; only links come out.
 
-So a bucket of one group of copies costs one test per member, and no link between different texts is lost within a
-bucket. What banding itself can miss is bounded by the bands: (1 - s^rows)^bands at similarity s.
+So no link between different texts is lost within a bucket, and a bucket of one group of copies costs one test per
+member. What banding itself can miss is bounded by the bands: (1 - s^rows)^bands at similarity s.
 """
 
 from __future__ import annotations
@@ -25,7 +24,7 @@ from onepass.llm.common import Scratch, WordIds, components, list_array, mix, sh
 
 SIGMAS = 6.0
 BITMAP_BITS = 24
-TESTS = 64  # members of a bucket that are tested against the others in one round
+OUTSIDE_BLOCK, MEMBER_BLOCK = 256, 2048  # members of a bucket that meet in one task
 
 
 def tune_bands(threshold: float, miss: float, rows: int) -> int:
@@ -171,7 +170,7 @@ def link_classes(classes: DataFrame, sets_of, num: int, den: int, k: int, scratc
     A link is den * |intersection| >= num * |union|, confirmed on the sets that `sets_of(wanted)` returns.
     """
     spark = classes.sparkSession
-    threshold, width = num / den, 1 - num / den
+    threshold = num / den
     slack = margin(threshold, k)
     rows = classes.where("n > 0").select("id", F.explode("bands").alias("key"))
     shared = rows.groupBy("key").agg(F.count("*").alias("m")).where("m > 1")
@@ -182,7 +181,7 @@ def link_classes(classes: DataFrame, sets_of, num: int, den: int, k: int, scratc
     sig = slim.select("id", "n", "bits")
 
     def judge(pairs: DataFrame) -> DataFrame:
-        """(a, b, linked, lo, hi): the verdict on each pair, and what is certain of its distance."""
+        """(a, b, linked): the verdict on each pair."""
         est = (
             pairs.join(sig.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("bits").alias("ba")), "a")
             .join(sig.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("bits").alias("bb")), "b")
@@ -197,14 +196,7 @@ def link_classes(classes: DataFrame, sets_of, num: int, den: int, k: int, scratc
             .select("a", "b", F.size(F.array_intersect("sa", "sb")).cast("long").alias("inter"))
         )
         union = F.col("na") + F.col("nb") - F.col("inter")
-        judged = est.join(exact, ["a", "b"], "left").select(
-            "a", "b", (F.col("inter") * den >= union * num).alias("linked"), (1 - F.col("inter") / union).alias("d"), "est", (1 - F.least("na", "nb") / F.greatest("na", "nb")).alias("least_d")
-        )
-        lo = F.coalesce("d", F.greatest(F.lit(width * 1.000001), F.least(F.lit(1.0), F.greatest(1 - F.col("est") - slack, F.col("least_d")))))
-        hi = F.coalesce("d", F.least(F.lit(1.0), F.greatest(1 - F.col("est") + slack, lo)))
-        out = scratch.table(judged.select("a", "b", F.coalesce("linked", F.lit(False)).alias("linked"), lo.alias("lo"), hi.alias("hi")))
-        scratch.drop(est)
-        return out
+        return scratch.table(est.join(exact, ["a", "b"], "left").select("a", "b", F.coalesce(F.col("inter") * den >= union * num, F.lit(False)).alias("linked")))
 
     # One pivot for each bucket, the member that shares most buckets.
     pivots = live.join(slim.select("id", "mass"), "id").groupBy("key").agg(F.max(F.struct("mass", (-F.col("id")).alias("neg"))).alias("p")).select("key", (-F.col("p.neg")).alias("pivot"))
@@ -212,30 +204,54 @@ def link_classes(classes: DataFrame, sets_of, num: int, den: int, k: int, scratc
     seen = judge(dealt.select("a", "b").distinct())
     edges = scratch.table(seen.where("linked").select(F.col("a").alias("src"), F.col("b").alias("dst")))
     comp = components(edges, scratch)
-    rest = dealt.join(seen, ["a", "b"]).select("key", "id", "lo", "hi")
+    rest = dealt.join(seen, ["a", "b"]).select("key", "id")
     # Bands repeat each other's buckets: one of each set of members is enough.
     same = rest.groupBy("key").agg(F.count("*").alias("m"), F.min("id").alias("i"), F.max("id").alias("j"), F.expr("bit_xor(xxhash64(id))").alias("h"))
     rest = scratch.table(rest.join(same.groupBy("m", "i", "j", "h").agg(F.min("key").alias("key")).where("m > 1").select("key"), "key"))
     scratch.drop(live, dealt)
-    while True:
-        named = rest.join(comp, "id", "left").select("key", "id", F.coalesce("component", "id").alias("component"), "lo", "hi")
-        parts = named.groupBy("key", "component").agg(F.count("*").alias("n"))
-        most = parts.groupBy("key").agg(F.max(F.struct("n", "component")).alias("t"), F.sum("n").alias("m"), F.count("*").alias("c")).where("c > 1")
-        outside = F.col("m") - F.col("t.n")
-        chosen = (F.col("component") != F.col("t.component")) & (F.pmod(F.xxhash64("key", "id"), outside) < TESTS)
-        placed = scratch.table(named.join(most, "key").select("key", "id", "component", "lo", "hi", chosen.alias("chosen")))
-        scratch.drop(rest)
-        if not placed.head(1):
-            return comp
-        one, two = (placed.select("key", *[F.col(c).alias(f"{c}{t}") for c in ("id", "component", "lo", "hi", "chosen")]) for t in "12")
-        near = (F.col("lo1") - F.col("hi2") <= width + 1e-9) & (F.col("lo2") - F.col("hi1") <= width + 1e-9)
-        once = ~F.col("chosen2") | (F.col("id1") < F.col("id2"))
-        pairs = one.where("chosen1").join(two, "key").where((F.col("component1") != F.col("component2")) & near & once)
-        pairs = pairs.select(F.least("id1", "id2").alias("a"), F.greatest("id1", "id2").alias("b")).distinct()
-        more = judge(pairs.join(seen.select("a", "b"), ["a", "b"], "left_anti"))
-        links = more.where("linked").select("a", "b")
-        if links.head(1):
-            edges = scratch.table(edges.union(links))
-            comp = components(edges, scratch)
-        seen = scratch.table(seen.union(more))
-        rest = placed.where("not chosen").select("key", "id", "lo", "hi")
+    # What is open in a bucket: members outside its largest component, against all others. In blocks, inside a task,
+    # so that only links come out; sets travel once for each block that they meet.
+    named = rest.join(comp, "id", "left").select("key", "id", F.coalesce("component", "id").alias("component"))
+    parts = named.groupBy("key", "component").agg(F.count("*").alias("n"))
+    most = parts.groupBy("key").agg(F.max(F.struct("n", "component")).alias("t"), F.sum("n").alias("m"), F.count("*").alias("c")).where("c > 1")
+    most = most.select("key", F.col("t.component").alias("top"), F.ceil((F.col("m") - F.col("t.n")) / OUTSIDE_BLOCK).cast("int").alias("obs"), F.ceil(F.col("m") / MEMBER_BLOCK).cast("int").alias("mbs"))
+    placed = scratch.table(named.join(most, "key"))
+    scratch.drop(rest)
+    mine = lambda blocks: F.pmod(F.xxhash64("id"), F.col(blocks)).cast("int")
+    every = lambda blocks: F.explode(F.sequence(F.lit(0), F.col(blocks) - 1))
+    outside = placed.where("component <> top").select("key", "id", "component", mine("obs").alias("ob"), every("mbs").alias("mb"), F.lit(True).alias("asks"))
+    members = placed.select("key", "id", "component", every("obs").alias("ob"), mine("mbs").alias("mb"), F.lit(False).alias("asks"))
+    met = outside.union(members).join(sets, "id")
+
+    def compare(key, table):
+        asks = table.column("asks").to_numpy()
+        ids, comps = table.column("id").to_numpy(), table.column("component").to_numpy()
+        tokens = table.column("shingles").combine_chunks()
+        flat, ends = tokens.values.to_numpy(), tokens.offsets.to_numpy()
+        size = np.diff(ends)
+        us, vs = np.flatnonzero(asks), np.flatnonzero(~asks)
+        us, vs = us[np.argsort(ids[us], kind="stable")], vs[np.argsort(ids[vs], kind="stable")]
+        found: dict[tuple[int, int], int] = {}
+        for at in range(0, len(us), 64):
+            rows = us[at : at + 64]
+            vocabulary, where = np.unique(np.concatenate([flat[ends[r] : ends[r + 1]] for r in rows]), return_inverse=True)
+            a = np.zeros((len(rows), len(vocabulary)), np.float32)
+            a[np.repeat(np.arange(len(rows)), size[rows]), where] = 1
+            step = max(1, 4_000_000 // max(1, len(vocabulary)))
+            for lo in range(0, len(vs), step):
+                cols = vs[lo : lo + step]
+                t = np.concatenate([flat[ends[c] : ends[c + 1]] for c in cols])
+                at_t = np.minimum(np.searchsorted(vocabulary, t), len(vocabulary) - 1)
+                hit = vocabulary[at_t] == t
+                b = np.zeros((len(cols), len(vocabulary)), np.float32)
+                b[np.repeat(np.arange(len(cols)), size[cols])[hit], at_t[hit]] = 1
+                inter = np.rint(a @ b.T).astype(np.int64)
+                union = size[rows][:, None] + size[cols][None, :] - inter
+                link = (den * inter >= num * union) & (comps[rows][:, None] != comps[cols][None, :])
+                for i, j in np.argwhere(link):
+                    found.setdefault((int(ids[rows[i]]), int(comps[cols[j]])), int(ids[cols[j]]))
+        return pa.table({"src": pa.array([k[0] for k in found], pa.int64()), "dst": pa.array(list(found.values()), pa.int64())})
+
+    more = scratch.table(met.groupBy("key", "ob", "mb").applyInArrow(compare, "src long, dst long"))
+    scratch.drop(placed)
+    return components(edges.union(more), scratch) if more.head(1) else comp

@@ -8,11 +8,11 @@ from pyspark.sql import functions as F
 from onepass.llm.common import Scratch
 from onepass.llm.minhash import Signer, candidate_sets, link_classes, sign_items, tune_bands, whole_text
 
-ROWS = 6
+ROWS = 6  # of a band, up to 10 million documents
 MISS = 1e-5  # a pair at exactly the threshold shares no band with at most this probability
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, num: int = 80, den: int = 100, rows: int = ROWS, miss: float = MISS, scratch: Scratch | None = None) -> DataFrame:
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, num: int = 80, den: int = 100, rows: int | None = None, miss: float = MISS, scratch: Scratch | None = None) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row per row of `docs`.
 
     Words are runs of anything but the six ASCII white-space bytes, A-Z lowered; a text with fewer words than a shingle is
@@ -20,6 +20,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     Ids must identify rows; rows that share an id and a text come out alike. Null ids come out with a null component.
     """
     scratch = scratch or Scratch(docs.sparkSession)
+    if rows is None:
+        rows = ROWS + 2 * max(0, len(str(docs.count())) - 7)  # longer bands for more documents, so chance collisions stay rare
     signer = Signer(tune_bands(num / den, miss, rows), rows)
     slim = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text"))
     signed = scratch.table(sign_items(slim, whole_text, shingle, signer))
