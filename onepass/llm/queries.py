@@ -9,6 +9,7 @@ from onepass.llm.neardup import OP1_SQL, op1_near_duplicates
 from onepass.llm.packing import op2_packing
 from onepass.llm.paragraphs import OP4_SQL, op4_paragraph_dedup
 from onepass.llm.quality import op10_quality_classifier
+from onepass.llm.substrings import op7_suffix_array_dedup
 from onepass.llm.toxicity import op3_toxicity
 from onepass.llm.urlrules import op5_url_filters
 
@@ -21,6 +22,7 @@ def queries():
         "op4_paragraph_dedup": op4_paragraph_dedup,
         "op5_url_filters": op5_url_filters,
         "op6_decontamination": op6_decontamination,
+        "op7_suffix_array_dedup": op7_suffix_array_dedup,
         "op8_embedding_duplicates": op8_embedding_duplicates,
         "op9_line_dedup": op9_line_dedup,
         "op10_quality_classifier": op10_quality_classifier,
