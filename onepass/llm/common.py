@@ -119,6 +119,36 @@ def shingle_set(words: np.ndarray, k: int) -> np.ndarray:
     return np.unique(shingle_hashes(words, k))
 
 
+def shingle_sets(texts: list[bytes], k: int, ids: WordIds, min_words: int = 0) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(kept, flat, ends): which texts have at least `min_words` words, and their sets, one behind the other: the set of
+    the i-th kept text is flat[ends[i]:ends[i + 1]]. As `shingle_set` of each, without its cost for each."""
+    from itertools import chain
+
+    words = [words_of(t) for t in texts]
+    kept = np.array([i for i, w in enumerate(words) if len(w) >= min_words], np.int64)
+    words = [words[i] for i in kept]
+    counts = np.array([len(w) for w in words], np.int64)
+    total = int(counts.sum())
+    flat = np.fromiter(map(ids.__getitem__, chain.from_iterable(words)), np.uint64, total)
+    owner = np.repeat(np.arange(len(words)), counts)
+    hashes, owners = [], []
+    if total >= k:
+        out = shingle_hashes(flat, k)
+        inside = owner[: total - k + 1] == owner[k - 1 :]
+        hashes.append(out[inside]), owners.append(owner[: total - k + 1][inside])
+    begins = np.cumsum(counts) - counts
+    for i in np.flatnonzero((counts > 0) & (counts < k)).tolist():
+        hashes.append(shingle_hashes(flat[begins[i] : begins[i] + counts[i]], k)), owners.append(np.array([i]))
+    if not hashes:
+        return kept, np.empty(0, np.uint64), np.zeros(len(words) + 1, np.int64)
+    h, o = np.concatenate(hashes), np.concatenate(owners)
+    order = np.lexsort((h, o))
+    h, o = h[order], o[order]
+    new = np.concatenate([[True], (h[1:] != h[:-1]) | (o[1:] != o[:-1])])
+    h, o = h[new], o[new]
+    return kept, h, np.searchsorted(o, np.arange(len(words) + 1))
+
+
 def text_bytes(column) -> list[bytes]:
     """Texts of an Arrow column as UTF-8 bytes; null counts as empty."""
     if isinstance(column, pa.ChunkedArray):

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from onepass.llm.common import Scratch, WordIds, components, list_array, mix, shingle_set, slices, text_bytes, word_hashes, worker_cache
+from onepass.llm.common import Scratch, WordIds, components, list_array, mix, shingle_sets, slices, text_bytes, worker_cache
 
 SIGMAS = 6.0
 BITMAP_BITS = 24
@@ -43,14 +43,17 @@ class Signer:
         self.b = rng.integers(0, 1 << 32, k, dtype=np.uint64).astype(np.uint32)
         self.longs = -(-k // 64)
 
-    def minima(self, shingles: np.ndarray) -> np.ndarray:
-        x, least = (shingles >> np.uint64(32)).astype(np.uint32), None
-        for at in range(0, len(x), 1024):
-            h = self.a[:, None] * x[None, at : at + 1024]
-            h += self.b[:, None]
-            m = h.min(axis=1)
-            least = m if least is None else np.minimum(least, m)
-        return least
+    def minima(self, flat: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        """Row by row, of the sets flat[ends[i]:ends[i + 1]]; the largest number for an empty one."""
+        out = np.full((len(ends) - 1, len(self.a)), 0xFFFFFFFF, np.uint32)
+        some = np.flatnonzero(np.diff(ends))
+        if len(some):
+            x, at = (flat >> np.uint64(32)).astype(np.uint32), ends[:-1][some]
+            for j in range(len(self.a)):
+                h = x * self.a[j]
+                h += self.b[j]
+                out[some, j] = np.minimum.reduceat(h, at)
+        return out
 
     def keys_and_bits(self, minima: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Row by row: band keys [n, bands] and the two planes [n, 2 * longs], as int64."""
@@ -97,19 +100,17 @@ def sign_items(docs: DataFrame, split, shingle: int, signer: Signer, min_words:
 
         for batch in batches:
             for part in slices(batch):
-                doc, item, n, c, least = [], [], [], [], []
-                for key, text in zip(part.column(0).to_pylist(), text_bytes(part.column(1))):
-                    for number, piece in split(text):
-                        words = word_hashes(piece, ids)
-                        if len(words) < min_words:
-                            continue
-                        s = shingle_set(words, shingle)
-                        doc.append(key), item.append(number), n.append(len(s))
-                        c.append(xxhash.xxh3_128_digest(s.tobytes() if len(s) else f"empty {key} {number}".encode()))
-                        least.append(signer.minima(s) if len(s) else np.full(signer.bands * signer.rows, 0xFFFFFFFF, np.uint32))
-                if not doc:
+                doc, item, n, c = [], [], [], []
+                pieces = [(key, number, piece) for key, text in zip(part.column(0).to_pylist(), text_bytes(part.column(1))) for number, piece in split(text)]
+                kept, flat, ends = shingle_sets([p[2] for p in pieces], shingle, ids, min_words)
+                if not len(kept):
                     continue
-                keys, bits = signer.keys_and_bits(np.stack(least))
+                raw, at = flat.tobytes(), (8 * ends).tolist()
+                for i, k in enumerate(kept.tolist()):
+                    key, number, _ = pieces[k]
+                    doc.append(key), item.append(number), n.append((at[i + 1] - at[i]) // 8)
+                    c.append(xxhash.xxh3_128_digest(raw[at[i] : at[i + 1]] if at[i + 1] > at[i] else f"empty {key} {number}".encode()))
+                keys, bits = signer.keys_and_bits(signer.minima(flat, ends))
                 cc = np.frombuffer(b"".join(c), np.int64).reshape(-1, 2)
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(doc, pa.int64()), pa.array(item, pa.int64()), pa.array(n, pa.int64()), pa.array(cc[:, 0].copy()), pa.array(cc[:, 1].copy()), list_array(list(keys)), list_array(list(bits))],
@@ -120,7 +121,7 @@ def sign_items(docs: DataFrame, split, shingle: int, signer: Signer, min_words:
 
 
 def id_bitmap(ids: DataFrame, column: str, bits: int = BITMAP_BITS) -> np.ndarray:
-    """Bits of the top of a mixed 64-bit hash; at most 2^bits / 64 rows reach the driver, whatever the table's size."""
+    """Bits of the top of Spark's xxhash64 (of a long: xxHash64 of its eight bytes with seed 42); at most 2^bits / 64 rows reach the driver, whatever the table's size."""
     words = ids.select(F.xxhash64(column).alias("h")).groupBy(F.shiftrightunsigned("h", 64 - bits + 6).cast("int").alias("w")).agg(F.expr(f"bit_or(shiftleft(1L, cast(shiftrightunsigned(h, {64 - bits}) & 63 as int)))").alias("b")).collect()
     out = np.zeros(1 << (bits - 6), np.int64)
     for r in words:
@@ -136,20 +137,18 @@ def candidate_sets(docs: DataFrame, split, shingle: int, wanted: DataFrame, min_
     def run(batches):
         import xxhash
 
-        ids, bitmap = worker_cache("words", WordIds), shared.value
+        ids, bitmap = worker_cache("words", WordIds), shared.value.tolist()
         for batch in batches:
             for part in slices(batch):
                 c, sets = [], []
-                for key, text in zip(part.column(0).to_pylist(), text_bytes(part.column(1))):
-                    for number, piece in split(text):
-                        words = word_hashes(piece, ids)
-                        if len(words) < max(1, min_words):
-                            continue
-                        s = shingle_set(words, shingle)
-                        digest = xxhash.xxh3_128_digest(s.tobytes())
-                        slot = spark_xxhash64(int.from_bytes(digest[:8], "little")) >> shift
-                        if (int(bitmap[slot >> 6]) >> (slot & 63)) & 1:
-                            c.append(digest), sets.append(s)
+                pieces = [piece for text in text_bytes(part.column(1)) for _, piece in split(text)]
+                kept, flat, ends = shingle_sets(pieces, shingle, ids, max(1, min_words))
+                raw, at = flat.tobytes(), ends.tolist()
+                for i in range(len(kept)):
+                    digest = xxhash.xxh3_128_digest(raw[8 * at[i] : 8 * at[i + 1]])
+                    slot = xxhash.xxh64_intdigest(digest[:8], 42) >> shift
+                    if (bitmap[slot >> 6] >> (slot & 63)) & 1:
+                        c.append(digest), sets.append(flat[at[i] : at[i + 1]])
                 cc = np.frombuffer(b"".join(c), np.int64).reshape(-1, 2)
                 yield pa.RecordBatch.from_arrays([pa.array(cc[:, 0].copy()), pa.array(cc[:, 1].copy()), list_array(sets)], ["c1", "c2", "shingles"])
 
@@ -157,13 +156,6 @@ def candidate_sets(docs: DataFrame, split, shingle: int, wanted: DataFrame, min_
     return found.join(wanted.select("c1", "c2"), ["c1", "c2"], "left_semi").dropDuplicates(["c1", "c2"])
 
 
-def spark_xxhash64(value: int) -> int:
-    """Spark's xxhash64 of one long, unsigned: xxHash64 of its eight bytes with seed 42."""
-    import xxhash
-
-    return xxhash.xxh64_intdigest(value.to_bytes(8, "little"), 42)
-
-
 def link_classes(classes: DataFrame, sets_of, num: int, den: int, k: int, scratch: Scratch) -> DataFrame:
     """(id, component) for the ids of `classes(id, c1, c2, n, bands, bits)` that have a link; k minima were kept.
 
