@@ -103,7 +103,7 @@ def summarize_by_grouped_map(df: DataFrame, spec: DesignSpec, keys: list[str]) -
         for batch in table.to_batches():
             z, w, _ = folds.block_of(batch, *args)
             total += folds.product(z, w)
-        return pa.table({**{k: [v.as_py()] for k, v in zip(keys, key)}, "packed": pa.array([total[np.triu_indices(p)].tolist()], pa.list_(pa.float64()))})
+        return pa.table({**{k: pa.array([v.as_py()], v.type) for k, v in zip(keys, key)}, "packed": pa.array([total[np.triu_indices(p)].tolist()], pa.list_(pa.float64()))})
 
     schema = ", ".join([f"`{k}` {df.schema[k].dataType.simpleString()}" for k in keys] + ["packed array<double>"])
     return spec.project(df, keys).groupBy(*keys).applyInArrow(one, schema)

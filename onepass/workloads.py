@@ -555,7 +555,7 @@ EV_SPEC = DesignSpec("value")
 def _stream(kind, size, slide=None, keys=()):
     def run(spark, d):
         out = summarize_stream(table(spark, d, "events"), EV_SPEC, "ts", kind=kind, size=size, slide=slide, keys=keys)
-        return out.select(*keys, F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), F.col("m0_0").alias("n"), sig("m0_1").alias("s"), sig("m1_1").alias("q"))
+        return out.select(*keys, F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), F.col("m0_0").alias("n"), F.round("m0_1", 2).alias("s"), F.round("m1_1", 4).alias("q"))
 
     return run
 
@@ -565,11 +565,11 @@ def stream_micro_batches(spark, d):
     source = table(spark, d, "events")
     sdf = spark.readStream.schema(source.schema).parquet(f"{d}/events.parque[t]")
     got = run_to_memory(summarize_stream(sdf, EV_SPEC, "ts", size="1 day"), f"windows_{uuid.uuid4().hex}")
-    return got.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), F.col("m0_0").alias("n"), sig("m0_1").alias("s"), sig("m1_1").alias("q"))
+    return got.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), F.col("m0_0").alias("n"), F.round("m0_1", 2).alias("s"), F.round("m1_1", 4).alias("q"))
 
 
 def window_sql(slide_days: int = 1) -> str:
-    sums = f"CAST(count(*) AS DOUBLE) AS n, {sig_sql('sum(value)')} AS s, {sig_sql('sum(value * value)')} AS q"
+    sums = f"CAST(count(*) AS DOUBLE) AS n, round(sum(value), 2) AS s, round(sum(value * value), 4) AS q"
     days = " UNION ALL ".join(f"SELECT date_trunc('day', ts) - INTERVAL {k} DAY AS start, value FROM events" for k in range(slide_days))
     return f"SELECT strftime(start, '%Y-%m-%d %H:%M:%S') AS start, {sums} FROM ({days}) GROUP BY 1"
 
@@ -577,7 +577,7 @@ def window_sql(slide_days: int = 1) -> str:
 SESSION_SQL = f"""
 WITH e AS (SELECT user_id, ts, value, CASE WHEN ts - lag(ts) OVER w < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS cut FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
 s AS (SELECT user_id, ts, value, sum(cut) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e)
-SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, CAST(count(*) AS DOUBLE) AS n, {sig_sql('sum(value)')} AS s, {sig_sql('sum(value * value)')} AS q FROM s GROUP BY user_id, k
+SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, CAST(count(*) AS DOUBLE) AS n, round(sum(value), 2) AS s, round(sum(value * value), 4) AS q FROM s GROUP BY user_id, k
 """
 
 
