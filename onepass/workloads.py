@@ -34,14 +34,21 @@ CENTS = [(f"c{i}", f"cast(round({c} * 100) as bigint)", f"CAST(round({c} * 100)
 NOISE = "((l_orderkey * 7919 + l_linenumber * 104729 + l_partkey * 31) % 1000) / 1000.0 - 0.4995"
 PLANTED = ("y", f"3 + 2 * l_quantity - 50 * l_discount + 0.01 * {SHIP[1]} + {NOISE}", f"3 + 2 * l_quantity - 50 * l_discount + 0.01 * {SHIP[2]} + {NOISE}")
 POINT = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice", "l_shipdate"]
-LETTERS = "A-ZÀ-Þ"
+LETTERS = "".join(map(chr, [*range(ord("A"), ord("Z") + 1), *range(ord("À"), ord("Þ") + 1)]))
+
+
+def _count(characters: str) -> str:
+    """SQL of how many of the characters a text has; a plain mapping is much cheaper than a pattern."""
+    return f"(length(text) - length(translate(text, '{characters}', '')))"
+
+
 DOC = [
     ("chars", "ln(1 + n_chars)", "ln(1 + n_chars)"),
     ("spaces", "ln(1 + length(text) - length(replace(text, ' ', '')))", "ln(1 + length(text) - length(replace(text, ' ', '')))"),
-    ("digit", "length(regexp_replace(text, '[^0-9]', '')) / n_chars", "length(regexp_replace(text, '[^0-9]', '', 'g')) / n_chars"),
-    ("punct", "length(regexp_replace(text, '[^.,;:!?]', '')) / n_chars", "length(regexp_replace(text, '[^.,;:!?]', '', 'g')) / n_chars"),
+    ("digit", f"{_count('0123456789')} / n_chars", f"{_count('0123456789')} / n_chars"),
+    ("punct", f"{_count('.,;:!?')} / n_chars", f"{_count('.,;:!?')} / n_chars"),
     ("newline", "(length(text) - length(replace(text, '\\n', ''))) / n_chars", "(length(text) - length(replace(text, chr(10), ''))) / n_chars"),
-    ("upper", f"length(regexp_replace(text, '[^{LETTERS}]', '')) / n_chars", f"length(regexp_replace(text, '[^{LETTERS}]', '', 'g')) / n_chars"),
+    ("upper", f"{_count(LETTERS)} / n_chars", f"{_count(LETTERS)} / n_chars"),
 ]
 WIDE = [*LI, ("p_size",) * 3, ("p_retailprice",) * 3, ("c_acctbal",) * 3, ("s_acctbal",) * 3, ("o_totalprice",) * 3]
 WIDE_SQL = "lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey"
