@@ -123,9 +123,9 @@ def contaminated_spans(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc
     found = scratch.table(slim.mapInArrow(scan, "doc_id long, lo int, stretch array<long>, hits array<struct<pos:int,mask:int,seed:long>>"))
     each = found.select("doc_id", "lo", F.xxhash64("stretch").alias("sid"), F.inline("hits"))
     aligned = each.join(seeded.drop("words"), ["mask", "seed"]).select("doc_id", "lo", "sid", "item_id", (F.col("pos") - F.col("item_at")).alias("diagonal")).distinct()
-    items = seeded.groupBy("item_id").agg(F.first("words").alias("words"))
+    items = seeded.groupBy(F.col("item_id").alias("i")).agg(F.first("words").alias("words"))
     stretches = found.select(F.col("doc_id").alias("d"), F.col("lo").alias("l"), F.xxhash64("stretch").alias("s"), "stretch").dropDuplicates(["d", "l", "s"])
-    pairs = aligned.join(stretches, F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("lo") == F.col("l")) & (F.col("sid") == F.col("s"))).join(items, "item_id").select("doc_id", "item_id", "lo", "diagonal", "stretch", "words")
+    pairs = aligned.join(stretches, F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("lo") == F.col("l")) & (F.col("sid") == F.col("s"))).join(items, F.col("item_id").eqNullSafe(F.col("i"))).select("doc_id", "item_id", "lo", "diagonal", "stretch", "words")
 
     def verify(batches):
         for batch in batches:

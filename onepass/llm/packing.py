@@ -168,7 +168,7 @@ def pack_lengths(tokenized: DataFrame, sequence: int = SEQUENCE, group_docs: int
     groups = max(1, -(-tokenized.count() // group_docs))
     keyed = tokenized.select("doc_id", "doc_tokens", "crcs", F.pmod(F.xxhash64("doc_id", "doc_tokens", F.element_at("crcs", 1), F.lit(seed)), F.lit(groups)).alias("pack_group"))
 
-    def pack(key, pdf: pd.DataFrame) -> pd.DataFrame:
+    def pack(key, pdf):
         pdf = pdf.sort_values(["doc_id", "doc_tokens"], kind="stable")
         ids, counts, crcs = pdf["doc_id"].tolist(), pdf["doc_tokens"].tolist(), pdf["crcs"].tolist()
         rests = [c % sequence for c in counts]
