@@ -23,13 +23,32 @@ def shared_dir(spark: SparkSession) -> str:
     return root.rstrip("/")
 
 
+_FOLDERS: list = []
+
+
+def _sweep() -> None:
+    """Removes what Scratch made, when the driver's Python ends in good order and its session still answers."""
+    for spark, root in _FOLDERS:
+        try:
+            path = spark._jvm.org.apache.hadoop.fs.Path(root)
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        except Exception:  # the session is gone, and with it the way to its folders
+            return
+
+
 class Scratch:
-    """Tables written as Parquet below the shared folder. They cut lineage and survive a lost executor."""
+    """Tables written as Parquet below the shared folder. They cut lineage and survive a lost executor. What a result
+    still reads stays until the driver ends; tables that are no longer read are dropped on the way."""
 
     def __init__(self, spark: SparkSession):
+        import atexit
+
         self.spark = spark
         self.root = f"{shared_dir(spark)}/scratch-{uuid.uuid4().hex}"
         self.made = 0
+        if not _FOLDERS:
+            atexit.register(_sweep)
+        _FOLDERS.append((spark, self.root))
 
     def table(self, df: DataFrame) -> DataFrame:
         path = f"{self.root}/{self.made}"
