@@ -40,7 +40,7 @@ def window_minima(h: np.ndarray, w: int) -> np.ndarray:
     return np.minimum(low[:n], low[w - width : w - width + n])
 
 
-def stretches(text: bytes, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def stretches(text: bytes, length: int = LENGTH, gram: int = GRAM, count: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(key, first, last, grams): the starts of `length`-byte strings in runs of equal key. Equal strings have equal
     keys: the key is the smallest hash of the grams that a string holds. grams: how often that gram stands in the
     stretch; with two or more, the stretch may repeat itself."""
@@ -53,6 +53,8 @@ def stretches(text: bytes, length: int = LENGTH, gram: int = GRAM) -> tuple[np.n
     first = np.flatnonzero(np.concatenate([[True], least[1:] != least[:-1]]))
     last = np.append(first[1:], len(least)) - 1
     key = least[first]
+    if not count:
+        return key.view(np.int64), first, last, first
     # A gram is the smallest of some string where its hash equals the largest of the minima around it.
     edge = np.zeros(w - 1, np.uint64)
     around = ~window_minima(~np.concatenate([edge, least, edge]), w)
@@ -110,7 +112,9 @@ class BucketQueue:
     def blocks(self, symbol: int, last_first: bool = False):
         """The symbol's tuples in order (or from the last), while more may still be put."""
         if last_first:
-            for at, common in reversed(self.ram[symbol]):
+            chunks = self.ram[symbol]
+            if chunks:
+                at, common = np.concatenate([c[0] for c in chunks]), np.concatenate([c[1] for c in chunks])
                 for hi in range(len(at), 0, -BLOCK):
                     yield at[max(0, hi - BLOCK) : hi], common[max(0, hi - BLOCK) : hi]
             sizes = self.files.get(symbol, [])
@@ -125,8 +129,10 @@ class BucketQueue:
             yield self._read(symbol, start, n)
             start += 9 * n
         done = 0
-        while done < len(self.ram[symbol]):
-            at, common = self.ram[symbol][done]
+        while done < len(chunks := self.ram[symbol]):
+            # Many small chunks are read as one; the queue keeps the whole in their place.
+            at, common = chunks[done] if len(chunks) == done + 1 else (np.concatenate([c[0] for c in chunks[done:]]), np.concatenate([c[1] for c in chunks[done:]]))
+            chunks[done:] = [(at, common)]
             done += 1
             for lo in range(0, len(at), BLOCK):
                 yield at[lo : lo + BLOCK], common[lo : lo + BLOCK]
@@ -160,7 +166,7 @@ class Inducer:
         if not n:
             return
         before = at - 1
-        ok = np.flatnonzero((at > 0) & self.wanted[before])
+        ok = ((at > 0) & self.wanted[before]).nonzero()[0]
         least = int(common.min())
         if not len(ok):
             np.minimum(self.low, least, out=self.low)
@@ -179,11 +185,11 @@ class Inducer:
         level = self.log[width]
         low = np.empty(len(ok), np.uint8)
         for k in range(len(table)):
-            sel = np.flatnonzero(level == k)
+            sel = (level == k).nonzero()[0]
             if len(sel):
                 t = table[k]
                 low[sel] = np.minimum(t[start[sel]], t[ok[sel] - (1 << k) + 1])
-        first = np.flatnonzero(head)
+        first = head.nonzero()[0]
         low[first] = np.minimum(low[first], self.low[target[first]])
         shared = np.minimum(low.astype(np.int16) + 1, self.cap).astype(np.uint8)
         shared[first] = np.where(self.seen[target[first]], shared[first], 0)
@@ -276,7 +282,7 @@ def repeated_starts(pieces: list[bytes], length: int = LENGTH, limit: int = QUEU
     repeated = np.zeros(n, bool)
 
     def mark(at, common, previous):
-        hit = np.flatnonzero(common >= cap)
+        hit = (common >= cap).nonzero()[0]
         if len(hit):
             repeated[at[hit]] = True
             repeated[at[hit[hit > 0] - 1]] = True
@@ -408,7 +414,7 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, scra
             for part in slices(batch):
                 out = [[], [], []]
                 for row, text in zip(part.column(0).to_pylist(), text_bytes(part.column(1))):
-                    key, first, last, _ = stretches(text, length, gram)
+                    key, first, last, _ = stretches(text, length, gram, False)
                     sel = np.flatnonzero(_in_bitmap(bitmap, key))
                     sel = sel[_in_bitmap(members, _place_hash(row, first[sel]))]
                     for i in sel.tolist():
