@@ -453,10 +453,10 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, scra
     sent = docs.mapInArrow(content, "h long, c1 long, c2 long, piece binary")
     shards = sent.join(several, "h", "left_semi").repartition(F.col("h")).sortWithinPartitions("h", "c1", "c2")
     judged = scratch.table(shards.mapInArrow(sort_shard, "c1 long, c2 long, runs array<struct<a:long,b:long>>"))
-    whole = classes.where("n > 1").select("c1", "c2", "h", F.lit(None).cast("array<struct<a:bigint,b:bigint>>").alias("runs"), F.lit(True).alias("whole"))
-    partly = judged.join(classes.where("n = 1").select("c1", "c2", "h"), ["c1", "c2"]).select("c1", "c2", "h", "runs", F.lit(False).alias("whole"))
+    whole = classes.where("n > 1").select("c1", "c2", F.lit(None).cast("array<struct<a:bigint,b:bigint>>").alias("runs"), F.lit(True).alias("whole"))
+    partly = judged.join(classes.where("n = 1").select("c1", "c2"), ["c1", "c2"]).select("c1", "c2", "runs", F.lit(False).alias("whole"))
     verdict = whole.union(partly)
-    hits = placed.join(verdict, ["h", "c1", "c2"]).select("row_key", "first", "last", "runs", "whole")
+    hits = placed.select("c1", "c2", "row_key", "first", "last").join(verdict, ["c1", "c2"]).select("row_key", "first", "last", "runs", "whole")
     every = hits.where("whole").select("row_key", F.col("first").alias("lo"), (F.col("last") + length).alias("hi"))
     some = hits.where("not whole").select("row_key", "first", F.explode("runs").alias("r")).select("row_key", (F.col("first") + F.col("r.a")).alias("lo"), (F.col("first") + F.col("r.b") + length).alias("hi"))
     return every.union(some).groupBy("row_key").agg(F.collect_list(F.struct("lo", "hi")).alias("spans"))
@@ -481,8 +481,22 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     scratch = scratch or Scratch(docs.sparkSession)
     base = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text"))
     keyed = base.select("doc_id", F.xxhash64("doc_id", "text").alias("row_key"), "text")
-    spans = repeated_spans(keyed.select("row_key", "text"), length, scratch=scratch, limit=limit)
-    joined = keyed.join(spans, "row_key", "left").select("doc_id", "text", F.col("spans.lo").alias("lo"), F.col("spans.hi").alias("hi"))
+    spans = scratch.table(repeated_spans(keyed.select("row_key", "text"), length, scratch=scratch, limit=limit))
+    touched = keyed.sparkSession.sparkContext.broadcast(_bitmap(spans.select(F.col("row_key").alias("h")), bitmap_bits(spans.count())))
+
+    # Only rows that may have spans are sent to meet them; the others are finished where they are read.
+    def send(batches):
+        for batch in batches:
+            for part in slices(batch):
+                yield part.filter(pa.array(_in_bitmap(touched.value, part.column(1).to_numpy())))
+
+    def stay(batches):
+        none = pa.list_(pa.int64())
+        for batch in batches:
+            for part in slices(batch):
+                own = part.filter(pa.array(~_in_bitmap(touched.value, part.column(1).to_numpy())))
+                nothing = pa.nulls(own.num_rows, none)
+                yield from cut([pa.RecordBatch.from_arrays([own.column(0), own.column(2), nothing, nothing], ["doc_id", "text", "lo", "hi"])])
 
     def cut(batches):
         import hashlib
@@ -506,7 +520,9 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
                     names.append("kept")
                 yield pa.RecordBatch.from_arrays(arrays, names)
 
-    return joined.mapInArrow(cut, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + (", kept binary" if keep_bytes else ""))
+    kinds = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + (", kept binary" if keep_bytes else "")
+    sent = keyed.mapInArrow(send, "doc_id long, row_key long, text string").join(spans, "row_key", "left").select("doc_id", "text", F.col("spans.lo").alias("lo"), F.col("spans.hi").alias("hi"))
+    return keyed.mapInArrow(stay, kinds).union(sent.mapInArrow(cut, kinds))
 
 
 def op7_suffix_array_dedup(spark, sf_dir: str) -> DataFrame:
