@@ -1,13 +1,16 @@
 """Substring dedup of paragraphs: MinHash banding tuned for recall, exact Jaccard on colliding paragraphs, components.
 
-A paragraph is a line of the text (split at line feeds) of at least `MIN_WORDS` words; shorter ones are left alone.
-Paragraphs whose five-word shingle sets have a Jaccard similarity of 0.8 or more are linked; of each component the first
+A paragraph is a line of the text (split at line feeds) of at least `MIN_WORDS` words; shorter ones are left alone. A
+line of more than `LONG_WORDS` words is cut at the ends of its sentences, and each sentence of at least `SENTENCE_WORDS`
+words stands for itself, so that a passage is found, too, where it is a part of a line. Paragraphs whose five-word shingle sets have a Jaccard similarity of 0.8 or more are linked; of each component the first
 paragraph, in the order of (doc_id, place), stays and the others are removed. Null and empty texts have no paragraph.
 A null doc_id comes before all others.
 """
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -15,45 +18,88 @@ from onepass.llm.common import Scratch
 from onepass.llm.minhash import Signer, candidate_sets, link_classes, sign_items, tune_bands
 
 MIN_WORDS = 20
+LONG_WORDS = 50
+SENTENCE_WORDS = 10
 SHINGLE = 5
 ROWS = 3
 MISS = 5e-4
 
 
+PLACES = 1 << 20  # sentence numbers of a line; an item is line * PLACES + sentence, 0 being the whole line
+_SENTENCE = re.compile(rb".+?(?:[.!?]+[ \t]+|$)")
+
+
+def sentences(line: bytes) -> list[bytes]:
+    return _SENTENCE.findall(line)
+
+
 def lines_of(text: bytes):
-    yield from enumerate(text.split(b"\n"))
+    """(item, piece): whole lines of some length, and the sentences of long ones."""
+    for i, line in enumerate(text.split(b"\n")):
+        n = len(line.split())
+        if n > LONG_WORDS:
+            for k, part in enumerate(sentences(line)):
+                if len(part.split()) >= SENTENCE_WORDS:
+                    yield i * PLACES + k + 1, part
+        elif n >= MIN_WORDS:
+            yield i * PLACES, line
 
 
-def repeated_paragraphs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", num: int = 80, den: int = 100, shingle: int = SHINGLE, min_words: int = MIN_WORDS, scratch: Scratch | None = None) -> DataFrame:
-    """doc_id, paragraph (line number from 0), n_shingles, cluster_id, kept, keeper_doc_id, keeper_paragraph: one row for
-    each paragraph that has a near copy. Those that are not kept are the removals."""
+def repeated_paragraphs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", num: int = 80, den: int = 100, shingle: int = SHINGLE, scratch: Scratch | None = None) -> DataFrame:
+    """doc_id, paragraph (line number from 0), sentence (from 1, or 0 for the whole line), n_shingles, cluster_id, kept,
+    keeper_doc_id, keeper_paragraph, keeper_sentence: one row for each paragraph that has a near copy. Those that are not
+    kept are the removals."""
     scratch = scratch or Scratch(docs.sparkSession)
     signer = Signer(tune_bands(num / den, MISS, ROWS), ROWS)
     slim = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text"))
-    signed = scratch.table(sign_items(slim, lines_of, shingle, signer, max(1, min_words)))
+    signed = scratch.table(sign_items(slim, lines_of, shingle, signer, 1))
     # Equal sets are one class, named by half of its 128-bit hash; its signature depends on the set alone.
     classes = signed.groupBy("c1", "c2").agg(F.first("n").alias("n"), F.first("bands").alias("bands"), F.first("bits").alias("bits"))
     classes = classes.select(F.col("c1").alias("id"), "c1", "c2", "n", "bands", "bits")
-    linked = link_classes(classes, lambda wanted: candidate_sets(slim, lines_of, shingle, wanted, min_words), num, den, signer.bands * signer.rows, scratch)
-    named = signed.select("doc_id", F.col("item").alias("paragraph"), F.col("n").alias("n_shingles"), "c1").join(linked.withColumnRenamed("id", "c1"), "c1", "left").select("doc_id", "paragraph", "n_shingles", F.coalesce("component", "c1").alias("cluster"))
-    heads = named.groupBy("cluster").agg(F.min(F.struct("doc_id", "paragraph")).alias("head"), F.count("*").alias("m")).where("m > 1")
+    linked = link_classes(classes, lambda wanted: candidate_sets(slim, lines_of, shingle, wanted, 1), num, den, signer.bands * signer.rows, scratch)
+    named = signed.select("doc_id", "item", F.col("n").alias("n_shingles"), "c1").join(linked.withColumnRenamed("id", "c1"), "c1", "left").select("doc_id", "item", "n_shingles", F.coalesce("component", "c1").alias("cluster"))
+    heads = named.groupBy("cluster").agg(F.min(F.struct("doc_id", "item")).alias("head"), F.count("*").alias("m")).where("m > 1")
     out = named.join(heads, "cluster")
-    first = F.col("doc_id").eqNullSafe(F.col("head.doc_id")) & (F.col("paragraph") == F.col("head.paragraph"))
-    return out.select("doc_id", "paragraph", "n_shingles", F.col("cluster").alias("cluster_id"), first.alias("kept"), F.col("head.doc_id").alias("keeper_doc_id"), F.col("head.paragraph").alias("keeper_paragraph"))
+    first = F.col("doc_id").eqNullSafe(F.col("head.doc_id")) & (F.col("item") == F.col("head.item"))
+    line, part = (lambda c: F.floor(F.col(c) / PLACES)), (lambda c: F.col(c) % PLACES)
+    return out.select(
+        "doc_id", line("item").alias("paragraph"), part("item").alias("sentence"), "n_shingles", F.col("cluster").alias("cluster_id"), first.alias("kept"),
+        F.col("head.doc_id").alias("keeper_doc_id"), line("head.item").alias("keeper_paragraph"), part("head.item").alias("keeper_sentence"),
+    )
+
+
+def without(text: str, gone: set[int]) -> str:
+    """The text without the items in `gone`; a line whose every sentence goes, goes as a line."""
+    out = []
+    for i, line in enumerate(text.encode().split(b"\n")):
+        if i * PLACES in gone:
+            continue
+        parts = sentences(line)
+        left = [p for k, p in enumerate(parts) if i * PLACES + k + 1 not in gone]
+        if left or not parts:
+            out.append(line if len(left) == len(parts) else b"".join(left))
+    return b"\n".join(out).decode()
 
 
 def remove_paragraphs(docs: DataFrame, repeated: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """`docs` without the paragraphs that `repeated_paragraphs` does not keep; rows are matched by id."""
-    gone = repeated.where(~F.col("kept")).groupBy(F.col("doc_id").alias("_gone_id")).agg(F.collect_set("paragraph").alias("_gone"))
+    import pandas as pd
+
+    item = F.col("paragraph") * PLACES + F.col("sentence")
+    gone = repeated.where(~F.col("kept")).groupBy(F.col("doc_id").alias("_gone_id")).agg(F.collect_set(item).alias("_gone"))
     out = docs.join(gone, docs[id_col].eqNullSafe(gone["_gone_id"]), "left")
-    lines = F.filter(F.split(F.col(text_col), "\n"), lambda x, i: ~F.array_contains("_gone", i.cast("long")))
-    return out.withColumn(text_col, F.when(F.col("_gone").isNull(), F.col(text_col)).otherwise(F.array_join(lines, "\n"))).drop("_gone", "_gone_id")
+
+    def cut(text, gone):
+        return pd.Series([t if t is None or g is None else without(t, set(g)) for t, g in zip(text, gone)], dtype=object)
+
+    cut.__annotations__ = {"text": pd.Series, "gone": pd.Series, "return": pd.Series}
+    return out.withColumn(text_col, F.pandas_udf(cut, "string")(F.col(text_col), F.col("_gone"))).drop("_gone", "_gone_id")
 
 
 def op4_paragraph_dedup(spark, sf_dir: str) -> DataFrame:
     """The removals over all `documents`: paragraphs with a near copy at an earlier place."""
     found = repeated_paragraphs(spark.read.parquet(f"{sf_dir}/documents.parquet"))
-    return found.where(~F.col("kept")).select("doc_id", "paragraph", "n_shingles", "keeper_doc_id", "keeper_paragraph")
+    return found.where(~F.col("kept")).select("doc_id", "paragraph", "sentence", "n_shingles", "keeper_doc_id", "keeper_paragraph", "keeper_sentence")
 
 
 OP4_SQL = f"""
@@ -61,12 +107,18 @@ WITH RECURSIVE p AS (
   SELECT doc_id, unnest(range(0, len(ls))) AS paragraph, unnest(ls) AS t
   FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents)
 ), w AS (
-  SELECT doc_id, paragraph, regexp_extract_all(translate(t, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS ws FROM p
+  SELECT doc_id, paragraph, t, len(regexp_extract_all(t, '[^\\x20\\x09-\\x0D]+')) AS nw FROM p
+), u AS (
+  SELECT doc_id, paragraph, CAST(0 AS BIGINT) AS sentence, t FROM w WHERE nw BETWEEN {MIN_WORDS} AND {LONG_WORDS}
+  UNION ALL
+  SELECT doc_id, paragraph, unnest(range(1, len(ps) + 1)), unnest(ps) FROM (SELECT doc_id, paragraph, regexp_extract_all(t, '.+?(?:[.!?]+[ \\t]+|$)') AS ps FROM w WHERE nw > {LONG_WORDS})
+), v AS (
+  SELECT doc_id, paragraph, sentence, regexp_extract_all(translate(t, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS ws FROM u
 ), s AS (
-  SELECT doc_id, paragraph, list_sort(list_distinct(list_transform(range(1, len(ws) - {SHINGLE - 2}), lambda i: array_to_string(ws[i : i + {SHINGLE - 1}], ' ')))) AS ss
-  FROM w WHERE len(ws) >= {MIN_WORDS}
+  SELECT doc_id, paragraph, sentence, list_sort(list_distinct(list_transform(range(1, len(ws) - {SHINGLE - 2}), lambda i: array_to_string(ws[i : i + {SHINGLE - 1}], ' ')))) AS ss
+  FROM v WHERE len(ws) >= CASE WHEN sentence = 0 THEN {MIN_WORDS} ELSE {SENTENCE_WORDS} END
 ), k AS (
-  SELECT ss, len(ss) AS n, row_number() OVER (ORDER BY min(doc_id * 100000 + paragraph)) AS c FROM s GROUP BY ss
+  SELECT ss, len(ss) AS n, row_number() OVER (ORDER BY min(doc_id * 100000 + paragraph), ss) AS c FROM s GROUP BY ss
 ), e AS (
   SELECT c, n, unnest(ss) AS sh FROM k
 ), links AS (
@@ -79,8 +131,9 @@ WITH RECURSIVE p AS (
 ), comp AS (
   SELECT id AS c, min(r) AS cluster FROM reach GROUP BY id
 ), m AS (
-  SELECT doc_id, paragraph, n, first_value(doc_id) OVER w1 AS kd, first_value(paragraph) OVER w1 AS kp
-  FROM s JOIN k USING (ss) JOIN comp USING (c) WINDOW w1 AS (PARTITION BY cluster ORDER BY doc_id, paragraph)
+  SELECT doc_id, paragraph, sentence, n, first_value(doc_id) OVER w1 AS kd, first_value(paragraph) OVER w1 AS kp, first_value(sentence) OVER w1 AS ks
+  FROM s JOIN k USING (ss) JOIN comp USING (c) WINDOW w1 AS (PARTITION BY cluster ORDER BY doc_id, paragraph, sentence)
 )
-SELECT doc_id, paragraph, n AS n_shingles, kd AS keeper_doc_id, kp AS keeper_paragraph FROM m WHERE doc_id <> kd OR paragraph <> kp
+SELECT doc_id, paragraph, sentence, n AS n_shingles, kd AS keeper_doc_id, kp AS keeper_paragraph, ks AS keeper_sentence
+FROM m WHERE doc_id <> kd OR paragraph <> kp OR sentence <> ks
 """

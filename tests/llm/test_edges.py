@@ -73,6 +73,17 @@ def test_paragraphs(odd, none):
     assert repeated_paragraphs(none).count() == 0
 
 
+def test_passages_within_lines(spark):
+    passage = "The quick brown fox jumps over the lazy dog near the river bank at noon. Then it sleeps until the moon is high above the old tower and the bells ring. " * 1
+    fill = lambda k: " ".join(f"f{k}w{i}" for i in range(40)) + ". "
+    docs = spark.createDataFrame([(k, fill(k) + passage + fill(k + 100)) for k in range(5)] + [(9, fill(9) * 2)], "doc_id long, text string")
+    found = repeated_paragraphs(docs)
+    gone = found.where("not kept").collect()
+    assert {(r.doc_id, r.sentence) for r in gone} == {(k, j) for k in range(1, 5) for j in (2, 3)} | {(9, 2)}
+    left = {r.doc_id: r.text for r in remove_paragraphs(docs, found).collect()}
+    assert left[0] == fill(0) + passage + fill(100) and left[3] == fill(3) + fill(103)
+
+
 def test_substrings(odd, none):
     got = {r.doc_id: r for r in remove_repeats(odd).collect()}
     n = len(LINES)
