@@ -26,7 +26,7 @@ def gram_hashes(x: np.ndarray, k: int) -> np.ndarray:
                 out = have if out is None else out[: len(have) - done] * power + have[done:]
                 done += width
                 if done == k:
-                    return mix(out)
+                    return out
             have = have[:-width] * power + have[width:]
             width, power = 2 * width, power * power
 
@@ -42,7 +42,7 @@ def window_minima(h: np.ndarray, w: int) -> np.ndarray:
 
 def stretches(text: bytes, length: int = LENGTH, gram: int = GRAM, count: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """(key, first, last, grams): the starts of `length`-byte strings in runs of equal key. Equal strings have equal
-    keys: the key is the smallest hash of the grams that a string holds. grams: how often that gram stands in the
+    keys: the key stands for the smallest hash of the grams that a string holds. grams: how often that gram stands in the
     stretch; with two or more, the stretch may repeat itself."""
     x = np.frombuffer(text, np.uint8)
     if len(x) < length:
@@ -53,8 +53,9 @@ def stretches(text: bytes, length: int = LENGTH, gram: int = GRAM, count: bool =
     first = np.flatnonzero(np.concatenate([[True], least[1:] != least[:-1]]))
     last = np.append(first[1:], len(least)) - 1
     key = least[first]
+    spread = mix(key).view(np.int64)  # minima are small numbers; bitmaps and shuffles want even ones
     if not count:
-        return key.view(np.int64), first, last, first
+        return spread, first, last, first
     # A gram is the smallest of some string where its hash equals the largest of the minima around it.
     edge = np.zeros(w - 1, np.uint64)
     around = ~window_minima(~np.concatenate([edge, least, edge]), w)
@@ -64,7 +65,7 @@ def stretches(text: bytes, length: int = LENGTH, gram: int = GRAM, count: bool =
     order = np.sort(which * big + at)
     mine = np.searchsorted(names, key) * big
     grams = np.searchsorted(order, mine + last + w) - np.searchsorted(order, mine + first)
-    return key.view(np.int64), first, last, grams
+    return spread, first, last, grams
 
 
 # ---- external induced sorting of one shard ----------------------------------------------------------------------
@@ -213,36 +214,43 @@ def _words(padded: np.ndarray, at: np.ndarray) -> np.ndarray:
 def sort_starred(symbols: np.ndarray, starred: np.ndarray, room: np.ndarray, cap: int) -> tuple[np.ndarray, np.ndarray]:
     """The suffixes at `starred` in order, up to `cap` symbols or their separator, and the prefix each shares with the
     one before it. Words of eight symbols refine the order; only suffixes that are still equal go on."""
-    padded = np.concatenate([symbols, np.zeros(cap + 16, np.uint8)])
+    padded = np.concatenate([symbols, np.zeros(cap + 24, np.uint8)])
     at = starred.copy()
     common = np.zeros(len(at), np.int16)
     active = np.arange(len(at))
     group = np.zeros(len(at), np.int64)
-    mask = np.array([0] + [((1 << (8 * r)) - 1) << (64 - 8 * r) for r in range(1, 9)], np.uint64)
-    for off in range(0, cap, 8):
-        if len(active) < 2:
-            break
+    off, groups = 0, 1
+    while off < cap and len(active) > 1:
+        # As many symbols as fit beside the group's number in one 64-bit key, so that one plain sort does.
+        b = 8 if groups == 1 else (64 - (groups - 1).bit_length()) // 8
         p = at[active]
-        left = np.clip(room[p] - off, 0, 8)
-        w = _words(padded, p + off) & mask[left]
-        order = np.lexsort((w, group))
-        p, w, left = p[order], w[order], left[order]
+        left = np.clip(room[p] - off, 0, b)
+        w = _words(padded, p + off) >> np.uint64(64 - 8 * b)
+        short = (left < b).nonzero()[0]
+        if len(short):
+            cut = ((b - left[short]) * 8).astype(np.uint64)
+            w[short] = np.where(left[short] > 0, (w[short] >> np.minimum(cut, np.uint64(63))) << np.minimum(cut, np.uint64(63)), np.uint64(0))
+        order = np.argsort(w if groups == 1 else (group.astype(np.uint64) << np.uint64(8 * b)) | w)
+        p, w, left, group = p[order], w[order], left[order], group[order]
         at[active] = p
         same = group[1:] == group[:-1]
         x = w[1:] ^ w[:-1]
-        lead = np.zeros(len(x), np.int16)
-        for k in range(1, 8):
-            lead += x < np.uint64(1 << (8 * k))
-        lead[x == 0] = 8
         ended = np.minimum(left[1:], left[:-1])
-        shared = off + np.minimum(lead, ended)
-        tie = same & (x == 0) & (ended == 8) & (off + 8 < cap)
-        split = same & ~tie
-        common[active[1:][split]] = np.minimum(shared[split], cap)
+        tie = same & (x == 0) & (ended == b) & (off + b < cap)
+        split = (same & ~tie).nonzero()[0]
+        xs = x[split]
+        lead = np.zeros(len(xs), np.int16)
+        for k in range(1, b):
+            lead += xs < np.uint64(1 << (8 * k))
+        lead[xs == 0] = b
+        common[active[1:][split]] = np.minimum(off + np.minimum(lead, ended[split]), cap)
+        off += b
         # Those in a tie with a neighbour go on; a new group starts at each that does not tie with the one before.
         stays = np.concatenate([tie, [False]]) | np.concatenate([[False], tie])
-        new = np.cumsum(~np.concatenate([[False], tie]))
-        active, group = active[stays], new[stays]
+        new = np.cumsum(~np.concatenate([[False], tie]))[stays]
+        active = active[stays]
+        group = np.cumsum(np.concatenate([[0], new[1:] != new[:-1]])) if len(new) else new
+        groups = int(group[-1]) + 1 if len(group) else 0
     return at, common.astype(np.uint8)
 
 
