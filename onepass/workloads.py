@@ -21,6 +21,7 @@ from onepass.models.varsel import GPrior, average_beta, diagnose_chain, enumerat
 from onepass.operators import baselines as B
 from onepass.operators.grouped import increments, rolling, rollup, summarize_by, to_long
 from onepass.operators.layout import replicate_columns, replicate_rows
+from onepass.operators.relational import anti, as_of_join, band_join, interval_join, salted_sum, semi, top_k
 from onepass.operators.summarize import exact_long, summarize, summarize_progressive, summarize_sample, tiled_long
 from onepass.sources.tables import table
 from onepass.streaming.windows import run_to_memory, summarize_stream
@@ -634,7 +635,102 @@ def moments_udtf(spark, d):
     return rounded(spark.sql("SELECT a, b, SUM(v) AS v FROM fold_moments(TABLE(fold_input)) GROUP BY a, b"))
 
 
-_E, _R = "exact", "rounded"
+# ---- operators around the summary -----------------------------------------------------------------------------------
+
+
+def join_as_of(spark, d):
+    """Each purchase with the value of the user's latest view before it."""
+    e = table(spark, d, "events").select("event_id", "user_id", "ts", "event_type", "value")
+    left, right = e.where("event_type = 'purchase'"), e.where("event_type = 'view'").select("event_id", "user_id", "ts", "value")
+    return as_of_join(left, right, "user_id", "ts", ["value"], "event_id").select("event_id", F.col("asof_value").alias("seen"))
+
+
+JOIN_AS_OF_SQL = """
+SELECT event_id, (SELECT value FROM events v WHERE v.event_type = 'view' AND v.user_id = p.user_id AND v.ts <= p.ts ORDER BY v.ts DESC, v.event_id DESC LIMIT 1) AS seen
+FROM events p WHERE event_type = 'purchase'
+"""
+
+
+def join_interval(spark, d):
+    e = table(spark, d, "events").select("event_id", "user_id", "ts", "event_type")
+    return interval_join(e.where("event_type = 'view'"), e.where("event_type = 'purchase'"), "user_id", "ts", 6 * 3600).select("l_event_id", "r_event_id")
+
+
+JOIN_INTERVAL_SQL = """
+SELECT l.event_id AS l_event_id, r.event_id AS r_event_id FROM events l JOIN events r ON l.user_id = r.user_id AND r.ts >= l.ts AND r.ts < l.ts + INTERVAL 6 HOUR
+WHERE l.event_type = 'view' AND r.event_type = 'purchase'
+"""
+BANDS = [("small", 1, 10), ("middle", 8, 30), ("large", 31, 50)]
+
+
+def join_band(spark, d):
+    return band_join(table(spark, d, "part").select("p_partkey", "p_size"), "p_size", BANDS).groupBy("band").agg(F.count("*").alias("n"), F.sum("p_size").alias("total"))
+
+
+JOIN_BAND_SQL = "SELECT band, count(*) AS n, CAST(sum(p_size) AS BIGINT) AS total FROM part JOIN (VALUES ('small', 1, 10), ('middle', 8, 30), ('large', 31, 50)) AS b(band, lo, hi) ON p_size BETWEEN lo AND hi GROUP BY band"
+
+
+def join_semi_anti(spark, d):
+    docs, known = table(spark, d, "documents"), table(spark, d, "labels")
+    count = lambda df, kind: df.agg(F.lit(kind).alias("kind"), F.count("*").alias("n"), F.sum("n_chars").alias("chars"))
+    return count(semi(docs, known, "doc_id"), "labelled").union(count(anti(docs, known, "doc_id"), "unlabelled"))
+
+
+JOIN_SEMI_SQL = """
+SELECT 'labelled' AS kind, count(*) AS n, CAST(sum(n_chars) AS BIGINT) AS chars FROM documents WHERE doc_id IN (SELECT doc_id FROM labels)
+UNION ALL SELECT 'unlabelled', count(*), CAST(sum(n_chars) AS BIGINT) FROM documents WHERE doc_id NOT IN (SELECT doc_id FROM labels)
+"""
+
+
+def set_operations(spark, d):
+    o = table(spark, d, "orders")
+    a, b = (o.where(f"o_orderpriority like '{p}%'").select("o_custkey") for p in "12")
+    count = lambda df, kind: df.agg(F.lit(kind).alias("kind"), F.count("*").alias("n"))
+    return count(a.union(b), "union all").union(count(a.union(b).distinct(), "union")).union(count(a.intersect(b), "intersect")).union(count(a.exceptAll(b), "except all")).union(count(a.subtract(b), "except"))
+
+
+SET_SQL = """
+WITH a AS (SELECT o_custkey FROM orders WHERE o_orderpriority LIKE '1%'), b AS (SELECT o_custkey FROM orders WHERE o_orderpriority LIKE '2%')
+SELECT 'union all' AS kind, count(*) AS n FROM (SELECT * FROM a UNION ALL SELECT * FROM b) UNION ALL SELECT 'union', count(*) FROM (SELECT * FROM a UNION SELECT * FROM b)
+UNION ALL SELECT 'intersect', count(*) FROM (SELECT * FROM a INTERSECT SELECT * FROM b) UNION ALL SELECT 'except all', count(*) FROM (SELECT * FROM a EXCEPT ALL SELECT * FROM b)
+UNION ALL SELECT 'except', count(*) FROM (SELECT * FROM a EXCEPT SELECT * FROM b)
+"""
+
+
+def top_parts(spark, d):
+    p = table(spark, d, "part").select("p_partkey", "p_brand", "p_retailprice")
+    return top_k(p, 3, [F.desc("p_retailprice"), F.col("p_partkey")], ["p_brand"])
+
+
+TOP_SQL = "SELECT * FROM (SELECT p_partkey, p_brand, p_retailprice, CAST(row_number() OVER (PARTITION BY p_brand ORDER BY p_retailprice DESC, p_partkey) AS INTEGER) AS rank FROM part) WHERE rank <= 3"
+
+
+def aggregates(spark, d):
+    """The built-in aggregates that a summary is checked against."""
+    q, p = F.col("l_quantity"), F.col("l_extendedprice")
+    return table(spark, d, "lineitem").groupBy("l_returnflag").agg(
+        F.count("*").alias("n"), F.countDistinct("l_suppkey").alias("suppliers"), F.min(q).alias("low"), F.max(q).alias("high"),
+        F.round(F.avg(q), 8).alias("mean"), F.round(F.stddev_pop(q), 8).alias("sd"), F.round(F.var_samp(q), 7).alias("var"), F.round(F.corr(q, p), 9).alias("rho"),
+        F.round(F.covar_pop(q, p), 3).alias("cov"), F.round(F.regr_slope(p, q), 6).alias("slope"),
+    )
+
+
+AGG_SQL = """
+SELECT l_returnflag, count(*) AS n, count(DISTINCT l_suppkey) AS suppliers, min(l_quantity) AS low, max(l_quantity) AS high, round(avg(l_quantity), 8) AS mean, round(stddev_pop(l_quantity), 8) AS sd,
+round(var_samp(l_quantity), 7) AS var, round(corr(l_quantity, l_extendedprice), 9) AS rho, round(covar_pop(l_quantity, l_extendedprice), 3) AS cov, round(regr_slope(l_extendedprice, l_quantity), 6) AS slope
+FROM lineitem GROUP BY l_returnflag
+"""
+
+
+def aggregates_salted(spark, d):
+    return salted_sum(table(spark, d, "lineitem"), ["l_returnflag"], {"quantity": F.col("l_quantity").cast("decimal(18,0)"), "n": F.lit(1)}).select("l_returnflag", F.col("quantity").cast("double").alias("quantity"), "n")
+
+
+def pivot_flags(spark, d):
+    return table(spark, d, "lineitem").groupBy("l_linenumber").pivot("l_returnflag", ["A", "N", "R"]).count()
+
+
+PIVOT_SQL = "SELECT l_linenumber, count(*) FILTER (l_returnflag = 'A') AS \"A\", count(*) FILTER (l_returnflag = 'N') AS \"N\", count(*) FILTER (l_returnflag = 'R') AS \"R\" FROM lineitem GROUP BY 1"
 
 
 def _catalog():
@@ -712,6 +808,15 @@ def _catalog():
         "varsel_planted": (varsel_planted, VARSEL_PLANTED_SQL),
         "stepwise_documents": (stepwise_documents, None),
         "classify_embeddings": (classify_embeddings, None),
+        "join_as_of": (join_as_of, JOIN_AS_OF_SQL),
+        "join_interval": (join_interval, JOIN_INTERVAL_SQL),
+        "join_band": (join_band, JOIN_BAND_SQL),
+        "join_semi_anti": (join_semi_anti, JOIN_SEMI_SQL),
+        "set_operations": (set_operations, SET_SQL),
+        "top_parts": (top_parts, TOP_SQL),
+        "aggregates": (aggregates, AGG_SQL),
+        "aggregates_salted": (aggregates_salted, "SELECT l_returnflag, CAST(sum(l_quantity) AS DOUBLE) AS quantity, count(*) AS n FROM lineitem GROUP BY 1"),
+        "pivot_flags": (pivot_flags, PIVOT_SQL),
         "stream_window_tumbling": (_stream("tumbling", "1 day"), window_sql()),
         "stream_window_sliding": (_stream("sliding", "2 days", "1 day"), window_sql(2)),
         "stream_window_session": (_stream("session", "30 minutes", keys=("user_id",)), SESSION_SQL),
