@@ -73,7 +73,7 @@ def stretches(text: bytes, length: int = LENGTH, gram: int = GRAM, count: bool =
 # Symbols of a shard. Bytes 0xFE and 0xFF never occur in UTF-8, so bytes move up by two.
 END, SEPARATOR, BYTE0 = 0, 1, 2
 BLOCK = 1 << 16  # tuples that are induced from at once
-QUEUE_BYTES = 128 << 20  # tuples of a queue kept in memory; what comes beyond goes to files
+QUEUE_BYTES = 64 << 20  # tuples of a queue kept in memory; what comes beyond goes to files
 
 
 class BucketQueue:
@@ -341,7 +341,7 @@ def repeated_starts(pieces: list[bytes], length: int = LENGTH, limit: int = QUEU
 
 # ---- a corpus as shards -----------------------------------------------------------------------------------------
 
-SHARD_BYTES = 16 << 20  # whole keys are sorted together up to about so many bytes; a larger key is a shard of its own
+SHARD_BYTES = 4 << 20  # whole keys are sorted together up to about so many bytes; a larger key is a shard of its own
 
 
 def _bitmap(hashes: DataFrame, bits: int) -> np.ndarray:
