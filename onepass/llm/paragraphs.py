@@ -19,10 +19,10 @@ from onepass.llm.minhash import Signer, candidate_sets, link_classes, sign_items
 
 MIN_WORDS = 20
 LONG_WORDS = 50
-SENTENCE_WORDS = 10
+SENTENCE_WORDS = 15
 SHINGLE = 5
-ROWS = 3
-MISS = 5e-4
+ROWS = 2
+MISS = 3e-4
 
 
 PLACES = 1 << 20  # sentence numbers of a line; an item is line * PLACES + sentence, 0 being the whole line
