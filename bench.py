@@ -68,7 +68,7 @@ def tables(spark) -> dict:
     from onepass.models.varsel import sample_masks
     from onepass.operators.layout import replicate_rows
     from onepass.operators.summarize import summarize
-    from onepass.plans.costs import linearity
+    from onepass.plans.costs import linearity, speedup
     from onepass.sources.tables import table
 
     spec = DesignSpec(ArrayColumn("embedding", 64), "label")
@@ -79,12 +79,17 @@ def tables(spark) -> dict:
         n = n0 * r
         by_n[n] = timed(lambda r=r: summarize(replicate_rows(base, r), spec, "arrow"), warm=r in (64, 256))
         rates[n] = round(n / by_n[n])
+    n, by_tasks = n0 * 256, {}
+    for k in (1, 2, 4, 8):  # as many tasks at once as there would be instances
+        if k <= CPUS:
+            some = base.coalesce(k)
+            by_tasks[k] = timed(lambda some=some: summarize(replicate_rows(some, 256), spec, "arrow"), warm=k == 1)
     m = summarize(base, spec)
     solve = {"pca": timed(lambda: fit_pca(m)), "linear": timed(lambda: fit_linear(m))}
     few = m.select(list(m.names[:62]))
     sweeps = 100
     solve["sampler_sweeps_per_s"] = round(sweeps / timed(lambda: sample_masks(spark, few, iters=sweeps, seed=1, update="rank1").count(), warm=False), 1)
-    return {"d": 64, "seconds_by_n": by_n, "rows_per_s": rates, "slope": round(linearity(by_n), 2), "phase_2": solve}
+    return {"d": 64, "seconds_by_n": by_n, "rows_per_s": rates, "slope": round(linearity(by_n), 2), "seconds_by_tasks": by_tasks, "speedup": {k: round(v, 2) for k, v in speedup(by_tasks).items()}, "phase_2": solve}
 
 
 def main() -> None:
