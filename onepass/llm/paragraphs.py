@@ -22,7 +22,7 @@ LONG_WORDS = 50
 SENTENCE_WORDS = 15
 SHINGLE = 5
 ROWS = 2
-MISS = 3e-4
+MISS = 1e-5
 
 
 PLACES = 1 << 20  # sentence numbers of a line; an item is line * PLACES + sentence, 0 being the whole line
