@@ -20,7 +20,7 @@ from onepass.llm.common import Scratch, slices, worker_cache
 SEQUENCE = 2048
 END_ID = 1
 GROUP_DOCS = 4096
-TOKEN_CACHE = 800_000  # chunks in each of the two generations that a worker remembers; bounds memory, not results
+TOKEN_CACHE = 1_100_000  # chunks in each of the two generations that a worker remembers; bounds memory, not results
 TOKENIZER = "word_bpe_49k.json"
 
 
