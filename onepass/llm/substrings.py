@@ -341,7 +341,7 @@ def repeated_starts(pieces: list[bytes], length: int = LENGTH, limit: int = QUEU
 
 # ---- a corpus as shards -----------------------------------------------------------------------------------------
 
-SHARD_BYTES = 4 << 20  # whole keys are sorted together up to about so many bytes; a larger key is a shard of its own
+SHARD_BYTES = 2 << 20  # whole keys are sorted together up to about so many bytes; a larger key is a shard of its own
 
 
 def _bitmap(hashes: DataFrame, bits: int) -> np.ndarray:
