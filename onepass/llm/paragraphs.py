@@ -2,7 +2,10 @@
 
 A paragraph is a line of the text (split at line feeds) of at least `MIN_WORDS` words; shorter ones are left alone. A
 line of more than `LONG_WORDS` words is cut at the ends of its sentences, and each sentence of at least `SENTENCE_WORDS`
-words stands for itself, so that a passage is found, too, where it is a part of a line. Paragraphs whose five-word shingle sets have a Jaccard similarity of 0.8 or more are linked; of each component the first
+words stands for itself, so that a passage is found, too, where it is a part of a line. Neighbouring shorter sentences
+are put together, in order, until they have as many words. What is then left over (fewer words, before a longer sentence
+or the line's end) goes when it and the piece before it (at the line's start, after it) have the shingle set of such a
+pair at an earlier place; the neighbour is judged by itself. Paragraphs whose five-word shingle sets have a Jaccard similarity of 0.8 or more are linked; of each component the first
 paragraph, in the order of (doc_id, place), stays and the others are removed. Null and empty texts have no paragraph.
 A null doc_id comes before all others.
 """
@@ -19,13 +22,14 @@ from onepass.llm.minhash import Signer, candidate_sets, link_classes, sign_items
 
 MIN_WORDS = 20
 LONG_WORDS = 50
-SENTENCE_WORDS = 15
+SENTENCE_WORDS = 10
 SHINGLE = 5
 ROWS = 2
 MISS = 1e-5
 
 
-PLACES = 1 << 20  # sentence numbers of a line; an item is line * PLACES + sentence, 0 being the whole line
+PLACES = 1 << 20  # sentence numbers of a line; an item is line * PLACES + its first sentence's number, 0 for a whole line
+BESIDE = 1 << 19  # added to the numbers of left-over sentences, which are compared with one another only
 _SENTENCE = re.compile(rb".+?(?:[.!?]+[ \t]+|$)")
 
 
@@ -33,20 +37,42 @@ def sentences(line: bytes) -> list[bytes]:
     return _SENTENCE.findall(line)
 
 
+def pieces(line: bytes) -> list[tuple[int, bytes, bool]]:
+    """(number of the first sentence from 1, piece, whether it has `SENTENCE_WORDS` words); together they are the line."""
+    out, start, run, words = [], 0, b"", 0
+    for k, part in enumerate(sentences(line)):
+        n = len(part.split())
+        if n >= SENTENCE_WORDS:
+            if run:
+                out.append((start, run, False))
+            out.append((k + 1, part, True))
+            run, words = b"", 0
+            continue
+        start = start if run else k + 1
+        run, words = run + part, words + n
+        if words >= SENTENCE_WORDS:
+            out.append((start, run, True))
+            run, words = b"", 0
+    return out + [(start, run, False)] if run else out
+
+
 def lines_of(text: bytes):
-    """(item, piece): whole lines of some length, and the sentences of long ones."""
+    """(item, piece): whole lines of some length, and the pieces of long ones, the left-over ones with a neighbour."""
     for i, line in enumerate(text.split(b"\n")):
         n = len(line.split())
         if n > LONG_WORDS:
-            for k, part in enumerate(sentences(line)):
-                if len(part.split()) >= SENTENCE_WORDS:
-                    yield i * PLACES + k + 1, part
+            parts = pieces(line)
+            for j, (k, part, enough) in enumerate(parts):
+                if enough:
+                    yield i * PLACES + k, part
+                elif len(parts) > 1:
+                    yield i * PLACES + BESIDE + k, parts[j - 1][1] + b" " + part if j else part + b" " + parts[1][1]
         elif n >= MIN_WORDS:
             yield i * PLACES, line
 
 
 def repeated_paragraphs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", num: int = 80, den: int = 100, shingle: int = SHINGLE, scratch: Scratch | None = None) -> DataFrame:
-    """doc_id, paragraph (line number from 0), sentence (from 1, or 0 for the whole line), n_shingles, cluster_id, kept,
+    """doc_id, paragraph (line number from 0), sentence (the piece's first, from 1, or 0 for the whole line), n_shingles, cluster_id, kept,
     keeper_doc_id, keeper_paragraph, keeper_sentence: one row for each paragraph that has a near copy. Those that are not
     kept are the removals."""
     scratch = scratch or Scratch(docs.sparkSession)
@@ -54,14 +80,15 @@ def repeated_paragraphs(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     slim = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text"))
     signed = scratch.table(sign_items(slim, lines_of, shingle, signer, 1))
     # Equal sets are one class, named by half of its 128-bit hash; its signature depends on the set alone.
-    classes = signed.groupBy("c1", "c2").agg(F.first("n").alias("n"), F.first("bands").alias("bands"), F.first("bits").alias("bits"))
+    beside = F.col("item") % PLACES >= BESIDE
+    classes = signed.where(~beside).groupBy("c1", "c2").agg(F.first("n").alias("n"), F.first("bands").alias("bands"), F.first("bits").alias("bits"))
     classes = classes.select(F.col("c1").alias("id"), "c1", "c2", "n", "bands", "bits")
     linked = link_classes(classes, lambda wanted: candidate_sets(slim, lines_of, shingle, wanted, 1), num, den, signer.bands * signer.rows, scratch)
-    named = signed.select("doc_id", "item", F.col("n").alias("n_shingles"), "c1").join(linked.withColumnRenamed("id", "c1"), "c1", "left").select("doc_id", "item", "n_shingles", F.coalesce("component", "c1").alias("cluster"))
+    named = signed.select("doc_id", "item", F.col("n").alias("n_shingles"), "c1").join(linked.withColumnRenamed("id", "c1"), "c1", "left").select("doc_id", "item", "n_shingles", F.when(beside, F.xxhash64("c1", F.lit("beside"))).otherwise(F.coalesce("component", "c1")).alias("cluster"))
     heads = named.groupBy("cluster").agg(F.min(F.struct("doc_id", "item")).alias("head"), F.count("*").alias("m")).where("m > 1")
     out = named.join(heads, "cluster")
     first = F.col("doc_id").eqNullSafe(F.col("head.doc_id")) & (F.col("item") == F.col("head.item"))
-    line, part = (lambda c: F.floor(F.col(c) / PLACES)), (lambda c: F.col(c) % PLACES)
+    line, part = (lambda c: F.floor(F.col(c) / PLACES)), (lambda c: F.col(c) % BESIDE)
     return out.select(
         "doc_id", line("item").alias("paragraph"), part("item").alias("sentence"), "n_shingles", F.col("cluster").alias("cluster_id"), first.alias("kept"),
         F.col("head.doc_id").alias("keeper_doc_id"), line("head.item").alias("keeper_paragraph"), part("head.item").alias("keeper_sentence"),
@@ -69,13 +96,13 @@ def repeated_paragraphs(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
 
 def without(text: str, gone: set[int]) -> str:
-    """The text without the items in `gone`; a line whose every sentence goes, goes as a line."""
+    """The text without the items in `gone`; a line whose every piece goes, goes as a line."""
     out = []
     for i, line in enumerate(text.encode().split(b"\n")):
         if i * PLACES in gone:
             continue
-        parts = sentences(line)
-        left = [p for k, p in enumerate(parts) if i * PLACES + k + 1 not in gone]
+        parts = pieces(line)
+        left = [part for k, part, _ in parts if i * PLACES + k not in gone]
         if left or not parts:
             out.append(line if len(left) == len(parts) else b"".join(left))
     return b"\n".join(out).decode()

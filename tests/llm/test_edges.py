@@ -7,7 +7,7 @@ from onepass.llm.embeddings import embedding_duplicates
 from onepass.llm.linededup import dedup_lines
 from onepass.llm.neardup import near_duplicates
 from onepass.llm.packing import pack_documents
-from onepass.llm.paragraphs import remove_paragraphs, repeated_paragraphs
+from onepass.llm.paragraphs import pieces, remove_paragraphs, repeated_paragraphs
 from onepass.llm.quality import fit_quality, score_quality
 from onepass.llm.substrings import remove_repeats
 from onepass.llm.toxicity import fit_toxicity, score_toxicity
@@ -167,3 +167,18 @@ def test_embeddings(spark):
     for i in (3, 4, 5, 6, 7, 8, 10):
         assert (got[i].n_links, got[i].component_id, got[i].kept) == (0, i, True)
     assert embedding_duplicates(df.where("false")).count() == 0
+
+
+def test_short_sentences_of_long_lines(spark):
+    words = iter(range(10_000))
+    sentence = lambda n: " ".join(f"w{next(words)}" for _ in range(n)) + ". "
+    shared = [sentence(n) for n in (12, 4, 5, 6, 3, 14, 4, 11)]
+    texts = {1: "".join([sentence(30), *shared]).strip(), 2: "".join([sentence(40), *shared, sentence(20)]).strip()}
+    for text in texts.values():
+        assert b"".join(part for _, part, _ in pieces(text.encode())) == text.encode()
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    found = repeated_paragraphs(docs)
+    left = {r.doc_id: r.text for r in remove_paragraphs(docs, found).collect()}
+    assert left[1] == texts[1]
+    assert not set("".join(shared).split()) & set(left[2].split())
+    assert len(left[2].split()) == 60
