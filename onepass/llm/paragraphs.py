@@ -1,12 +1,15 @@
 """Substring dedup of paragraphs: MinHash banding tuned for recall, exact Jaccard on colliding paragraphs, components.
 
 A paragraph is a line of the text (split at line feeds) of at least `MIN_WORDS` words; shorter ones are left alone. A
-line of more than `LONG_WORDS` words is cut at the ends of its sentences, and each sentence of at least `SENTENCE_WORDS`
+line of more than `LONG_WORDS` words is judged as a whole and, if it stays, in parts: it is cut at the ends of its
+sentences, and each sentence of at least `SENTENCE_WORDS`
 words stands for itself, so that a passage is found, too, where it is a part of a line. Neighbouring shorter sentences
 are put together, in order, until they have as many words. What is then left over (fewer words, before a longer sentence
 or the line's end) goes when it and the piece before it (at the line's start, after it) have the shingle set of such a
 pair at an earlier place; the neighbour is judged by itself. Paragraphs whose five-word shingle sets have a Jaccard similarity of 0.8 or more are linked; of each component the first
-paragraph, in the order of (doc_id, place), stays and the others are removed. Null and empty texts have no paragraph.
+paragraph, in the order of (doc_id, place), stays and the others are removed: first whole lines among whole lines, then
+what is left among parts and short lines. A line removed as a whole has no parts, so what a part is removed for is not
+itself lost with its line. Null and empty texts have no paragraph.
 A null doc_id comes before all others.
 """
 
@@ -29,7 +32,7 @@ MISS = 1e-5
 
 
 PLACES = 1 << 20  # sentence numbers of a line; an item is line * PLACES + its first sentence's number, 0 for a whole line
-BESIDE = 1 << 19  # added to the numbers of left-over sentences, which are compared with one another only
+BESIDE = 1 << 19  # short lines have it as their number; added to those of left-over sentences, compared with one another only
 _SENTENCE = re.compile(rb".+?(?:[.!?]+[ \t]+|$)")
 
 
@@ -57,10 +60,11 @@ def pieces(line: bytes) -> list[tuple[int, bytes, bool]]:
 
 
 def lines_of(text: bytes):
-    """(item, piece): whole lines of some length, and the pieces of long ones, the left-over ones with a neighbour."""
+    """(item, piece): lines of some length, and also the pieces of long ones, the left-over ones with a neighbour."""
     for i, line in enumerate(text.split(b"\n")):
         n = len(line.split())
         if n > LONG_WORDS:
+            yield i * PLACES, line
             parts = pieces(line)
             for j, (k, part, enough) in enumerate(parts):
                 if enough:
@@ -68,7 +72,7 @@ def lines_of(text: bytes):
                 elif len(parts) > 1:
                     yield i * PLACES + BESIDE + k, parts[j - 1][1] + b" " + part if j else part + b" " + parts[1][1]
         elif n >= MIN_WORDS:
-            yield i * PLACES, line
+            yield i * PLACES + BESIDE, line
 
 
 def repeated_paragraphs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", num: int = 80, den: int = 100, shingle: int = SHINGLE, scratch: Scratch | None = None) -> DataFrame:
@@ -80,17 +84,32 @@ def repeated_paragraphs(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     slim = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text"))
     signed = scratch.table(sign_items(slim, lines_of, shingle, signer, 1))
     # Equal sets are one class, named by half of its 128-bit hash; its signature depends on the set alone.
-    beside = F.col("item") % PLACES >= BESIDE
+    beside = F.col("item") % PLACES > BESIDE
     classes = signed.where(~beside).groupBy("c1", "c2").agg(F.first("n").alias("n"), F.first("bands").alias("bands"), F.first("bits").alias("bits"))
     classes = classes.select(F.col("c1").alias("id"), "c1", "c2", "n", "bands", "bits")
     linked = link_classes(classes, lambda wanted: candidate_sets(slim, lines_of, shingle, wanted, 1), num, den, signer.bands * signer.rows, scratch)
     named = signed.select("doc_id", "item", F.col("n").alias("n_shingles"), "c1").join(linked.withColumnRenamed("id", "c1"), "c1", "left").select("doc_id", "item", "n_shingles", F.when(beside, F.xxhash64("c1", F.lit("beside"))).otherwise(F.coalesce("component", "c1")).alias("cluster"))
-    heads = named.groupBy("cluster").agg(F.min(F.struct("doc_id", "item")).alias("head"), F.count("*").alias("m")).where("m > 1")
-    out = named.join(heads, "cluster")
-    first = F.col("doc_id").eqNullSafe(F.col("head.doc_id")) & (F.col("item") == F.col("head.item"))
+    again = named.groupBy("cluster").agg(F.count("*").alias("m")).where("m > 1").select("cluster")
+    named = scratch.table(named.join(again, "cluster").withColumn("line", F.floor(F.col("item") / PLACES)))
+    place, number = F.struct("doc_id", "item"), F.col("item") % PLACES
+    first = lambda head: F.col("doc_id").eqNullSafe(F.col(f"{head}.doc_id")) & (F.col("item") == F.col(f"{head}.item"))
+    # Whole lines: all but the first go.
+    wholes = named.where(number.isin(0, BESIDE))
+    heads = wholes.groupBy("cluster").agg(F.min(place).alias("whole"), F.count("*").alias("wholes"))
+    wholes = scratch.table(wholes.join(heads, "cluster").where("wholes > 1").withColumn("kept", first("whole")))
+    gone = wholes.where("not kept").select(F.col("doc_id").alias("gone_id"), F.col("line").alias("gone_line"))
+    # Parts and short lines of the lines that stay.
+    parts = named.where(number > 0).join(gone, F.col("doc_id").eqNullSafe(F.col("gone_id")) & (F.col("line") == F.col("gone_line")), "left_anti")
+    firsts = parts.groupBy("cluster").agg(F.min(place).alias("part"), F.count("*").alias("parts"))
+    parts = parts.join(firsts, "cluster").join(heads, "cluster", "left").where("parts > 1 or wholes > 1").withColumn("kept", first("part"))
+    # A short line that whole lines are removed for may go for an earlier part, which is then what is kept.
+    wholes = wholes.where(~F.col("kept") | (number == 0)).join(firsts, "cluster", "left")
+    head = F.when(F.col("whole.item") % PLACES == 0, F.col("whole")).otherwise(F.coalesce("part", "whole"))
+    columns = ["doc_id", "item", "n_shingles", "cluster", "kept"]
+    out = wholes.select(*columns, head.alias("head")).union(parts.select(*columns, F.col("part").alias("head")))
     line, part = (lambda c: F.floor(F.col(c) / PLACES)), (lambda c: F.col(c) % BESIDE)
     return out.select(
-        "doc_id", line("item").alias("paragraph"), part("item").alias("sentence"), "n_shingles", F.col("cluster").alias("cluster_id"), first.alias("kept"),
+        "doc_id", line("item").alias("paragraph"), part("item").alias("sentence"), "n_shingles", F.col("cluster").alias("cluster_id"), "kept",
         F.col("head.doc_id").alias("keeper_doc_id"), line("head.item").alias("keeper_paragraph"), part("head.item").alias("keeper_sentence"),
     )
 

@@ -182,3 +182,20 @@ def test_short_sentences_of_long_lines(spark):
     assert left[1] == texts[1]
     assert not set("".join(shared).split()) & set(left[2].split())
     assert len(left[2].split()) == 60
+
+
+def test_long_lines_as_a_whole(spark):
+    sentences = [" ".join(f"s{i}w{j}" for j in range(18)) for i in range(6)]
+    line = ". ".join(sentences) + "."
+    near = ". ".join(s.replace(f"s{i}w9", f"x{i}") if i in (1, 4) else s for i, s in enumerate(sentences)) + "."
+    part = near.split(". ")[1]  # what only the near copy has, and a later line of its own
+    other = " ".join(f"y{j}" for j in range(25))
+    docs = spark.createDataFrame([(1, line), (2, near + "\n" + other), (3, other.replace("y24", "z") + "\n" + part + " and two")], "doc_id long, text string")
+    found = repeated_paragraphs(docs)
+    gone = {(r.doc_id, r.paragraph, r.sentence, r.keeper_doc_id, r.keeper_paragraph) for r in found.where("not kept").collect()}
+    assert gone == {(2, 0, 0, 1, 0), (3, 0, 0, 2, 1)}
+    left = {r.doc_id: r.text for r in remove_paragraphs(docs, found).collect()}
+    assert left == {1: line, 2: other, 3: part + " and two"}
+    # A line is not removed for its own part.
+    long = " ".join(f"v{j}" for j in range(60)) + ". A tail."
+    assert repeated_paragraphs(spark.createDataFrame([(1, long)], "doc_id long, text string")).where("not kept").count() == 0
