@@ -2,9 +2,11 @@
 
 Equal vectors form one class, so a very common vector is compared once and counted by its number. k-means is fitted on
 at most `FIT_ROWS` classes, picked by a hash of the values; all classes are then assigned. A class lives in the cell of
-its nearest centre and visits the `PROBES - 1` next nearest: a pair is compared when one of the two lives in a cell that
-the other lives in or visits. Within a cell the members are dealt into blocks of about `BLOCK` by a hash, and every pair
-of blocks is one task, so a cell of any size is many bounded tasks. Products are in double precision.
+its nearest centre and visits every cell whose bisecting plane with its own is within half the chord of the threshold:
+two vectors on either side of a plane are no nearer than the sum of their distances from it, so of each pair at the
+threshold one visits where the other lives, and no pair is lost, whatever the centres are. Within a cell those that
+live there and all members are dealt into blocks of about `BLOCK` by a hash, and each block of the ones with each of the
+others is one task, so a cell of any size is many bounded tasks. Products are in double precision.
 Vectors that are null, zero or hold null or non-finite values, or have another length than most of the fit's vectors, link
 with nothing and are components of their own. Rows that share an id come out alike in component and kept.
 """
@@ -21,7 +23,6 @@ from onepass.llm.common import Scratch, components, local_roots, slices
 FIT_ROWS = 20_000
 CELL_ROWS = 400
 MAX_CELLS = 4096  # bound of the centres that are sent out: 4096 x dimensions doubles
-PROBES = 4
 BLOCK = 4096
 THRESHOLD = 0.9
 
@@ -78,27 +79,35 @@ def fit_centres(classes: DataFrame, n: int, cells: int, fit_rows: int = FIT_ROWS
     return np.frombuffer(got[0].c, "<f8").reshape(-1, got[0].d) if got else np.zeros((1, 1))
 
 
-def assign_cells(classes: DataFrame, centres: np.ndarray, probes: int = PROBES) -> DataFrame:
-    """(id, unit, m, probes): the nearest cells of each class, its own first."""
+def assign_cells(classes: DataFrame, centres: np.ndarray, threshold: float = THRESHOLD) -> DataFrame:
+    """(id, unit, m, home, visits, probes): the nearest cell of each class, and its own and the cells it visits as bits
+    and as a list. A pair at the threshold is at most a chord apart, so one of the two is within half of it of the plane."""
     shared = classes.sparkSession.sparkContext.broadcast(centres)
+    half = np.sqrt(max(0.0, 2 - 2 * threshold)) / 2
 
     def run(batches):
         c = shared.value
+        norms = (c * c).sum(axis=1)
         for batch in batches:
-            for part in slices(batch, 2048):
+            for part in slices(batch, 512):
                 if not part.num_rows:
                     continue
                 s = _matrix(part.column(1).to_pylist()) @ c.T
-                k = min(probes, s.shape[1])
-                top = np.argsort(-s, axis=1, kind="stable")[:, :k] if k == s.shape[1] else np.argpartition(-s, k - 1, axis=1)[:, :k]
-                order = np.argsort(-np.take_along_axis(s, top, 1), axis=1, kind="stable")
-                top = np.take_along_axis(top, order, 1).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), part.column(2), pa.array(list(top), pa.list_(pa.int32()))], ["id", "unit", "m", "probes"])
+                home = np.argmax(s, axis=1)
+                apart = np.sqrt(np.maximum(0.0, norms[home][:, None] + norms[None, :] - 2 * (c[home] @ c.T)))
+                near = s[np.arange(len(s)), home][:, None] - s <= (half + 1e-6) * apart + 1e-6
+                near[np.arange(len(s)), home] = True
+                bits = [row.tobytes() for row in np.packbits(near, axis=1, bitorder="little")]
+                lists = [np.flatnonzero(row).astype(np.int32) for row in near]
+                yield pa.RecordBatch.from_arrays(
+                    [part.column(0), part.column(1), part.column(2), pa.array(home.astype(np.int32)), pa.array(bits, pa.binary()), pa.array(lists, pa.list_(pa.int32()))],
+                    ["id", "unit", "m", "home", "visits", "probes"],
+                )
 
-    return classes.select("id", "unit", "m").mapInArrow(run, "id long, unit binary, m long, probes array<int>")
+    return classes.select("id", "unit", "m").mapInArrow(run, "id long, unit binary, m long, home int, visits binary, probes array<int>")
 
 
-def embedding_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", threshold: float = THRESHOLD, cell_rows: int = CELL_ROWS, probes: int = PROBES, block: int = BLOCK, scratch: Scratch | None = None) -> DataFrame:
+def embedding_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", threshold: float = THRESHOLD, cell_rows: int = CELL_ROWS, block: int = BLOCK, scratch: Scratch | None = None) -> DataFrame:
     """vec_id, n_links, component_id, kept: one row per row of `vectors`."""
     spark = vectors.sparkSession
     scratch = scratch or Scratch(spark)
@@ -110,45 +119,44 @@ def embedding_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col:
     classes = scratch.table(units.where(fits).groupBy("unit").agg(F.min("vec_id").alias("id"), F.count("*").alias("m")).where("id is not null"))
     n = classes.count()
     centres = fit_centres(classes, n, int(np.clip(n // cell_rows, 1, MAX_CELLS)))
-    placed = scratch.table(assign_cells(classes, centres, probes))
-    # Blocks of a cell by hash; each unordered pair of blocks is a task of its own.
-    counts = placed.select(F.explode("probes").alias("cell")).groupBy("cell").agg(F.count("*").alias("n")).select("cell", F.ceil(F.col("n") / block).cast("int").alias("blocks"))
-    members = placed.select("id", "unit", "m", "probes", F.explode("probes").alias("cell")).join(counts, "cell")
-    mine = F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")
-    members = members.withColumn("blk", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    tiled = members.select("id", "unit", "m", "probes", "cell", "blk", F.least("blk", "other").alias("i"), F.greatest("blk", "other").alias("j"))
+    placed = scratch.table(assign_cells(classes, centres, threshold))
+    # Blocks of a cell by hash; each block of those that live there and each block of members is a task of its own.
+    columns = ["id", "unit", "m", "home", "visits"]
+    blocks = lambda n: F.ceil(n / block).cast("int")
+    counts = placed.select("home", F.explode("probes").alias("cell")).groupBy("cell").agg(blocks(F.sum((F.col("home") == F.col("cell")).cast("long"))).alias("hbs"), blocks(F.count("*")).alias("mbs")).where("hbs > 0")
+    mine = lambda n: F.pmod(F.xxhash64("id"), F.col(n)).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    asking = placed.withColumn("cell", F.col("home")).join(counts, "cell").select(*columns, "cell", mine("hbs").alias("hb"), every("mbs").alias("mb"), F.lit(True).alias("asks"))
+    members = placed.select(*columns, F.explode("probes").alias("cell")).join(counts, "cell").select(*columns, "cell", every("hbs").alias("hb"), mine("mbs").alias("mb"), F.lit(False).alias("asks"))
+    tiled = asking.union(members)
 
     def compare(key, table):
-        cell, i, j = (k.as_py() for k in key)
-        ids = table.column("id").to_numpy()
-        order = np.argsort(ids, kind="stable")
-        ids, m = ids[order], table.column("m").to_numpy()[order]
-        x = _matrix(table.column("unit").to_pylist())[order]
-        near = table.column("probes").to_pylist()
-        near = [near[o] for o in order]
-        blk = table.column("blk").to_numpy()[order]
-        home = np.array([p[0] for p in near])
-        here = home == cell
-        links, found = np.zeros(len(ids), np.int64), ([], [])
-        homes = np.flatnonzero(here)
-        for a in range(0, len(homes), 512):
-            rows = homes[a : a + 512]
-            hit = np.argwhere(x[rows] @ x.T >= threshold)
-            p, q = rows[hit[:, 0]], hit[:, 1]
-            ok = np.where(here[q], p < q, True)
-            if i != j:
-                ok &= blk[p] != blk[q]
-            # Two that live here meet here. A caller's pair belongs to the smaller of the two cells if both call on each other.
-            for p, q in zip(p[ok].tolist(), q[ok].tolist()):
-                if here[q] or home[q] > cell or home[q] not in near[p]:
-                    links[p] += m[q]
-                    links[q] += m[p]
-                    found[0].append(p), found[1].append(q)
-        roots = local_roots(len(ids), np.array(found[0], np.int64), np.array(found[1], np.int64))
+        cell = key[0].as_py()
+        ids, m, home = (table.column(c).to_numpy() for c in ("id", "m", "home"))
+        asks = table.column("asks").to_numpy(zero_copy_only=False)
+        x = _matrix(table.column("unit").to_pylist())
+        visits = np.frombuffer(b"".join(table.column("visits").to_pylist()), np.uint8).reshape(len(ids), -1)
+        names, at = np.unique(ids, return_inverse=True)
+        links, found = np.zeros(len(names), np.int64), []
+        us, vs = np.flatnonzero(asks), np.flatnonzero(~asks)
+        us, vs = us[np.argsort(ids[us], kind="stable")], vs[np.argsort(ids[vs], kind="stable")]
+        there = x[vs].T
+        for a in range(0, len(us), 512):
+            hit = np.argwhere(x[us[a : a + 512]] @ there >= threshold)
+            p, q = us[a : a + 512][hit[:, 0]], vs[hit[:, 1]]
+            # Two that live here meet here, from both sides. A caller's pair belongs to the smaller of the two cells if both call on each other.
+            called = (visits[p, home[q] >> 3] >> (home[q] & 7).astype(np.uint8)) & 1
+            ok = np.where(home[q] == cell, ids[p] < ids[q], (home[q] > cell) | (called == 0))
+            p, q = p[ok], q[ok]
+            np.add.at(links, at[p], m[q])
+            np.add.at(links, at[q], m[p])
+            found.append((at[p], at[q]))
+        p, q = (np.concatenate([f[k] for f in found]) if found else np.empty(0, np.int64) for k in (0, 1))
+        roots = local_roots(len(names), p, q)
         some = np.flatnonzero(links)
-        return pa.table({"id": ids[some], "links": links[some], "root": ids[roots[some]]})
+        return pa.table({"id": names[some], "links": links[some], "root": names[roots[some]]})
 
-    part = tiled.groupBy("cell", "i", "j").applyInArrow(compare, "id long, links long, root long")
+    part = tiled.groupBy("cell", "hb", "mb").applyInArrow(compare, "id long, links long, root long")
     part = scratch.table(part)
     linked = components(part.select(F.col("id").alias("src"), F.col("root").alias("dst")), scratch)
     sums = part.groupBy("id").agg(F.sum("links").alias("links"))

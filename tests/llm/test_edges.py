@@ -199,3 +199,23 @@ def test_long_lines_as_a_whole(spark):
     # A line is not removed for its own part.
     long = " ".join(f"v{j}" for j in range(60)) + ". A tail."
     assert repeated_paragraphs(spark.createDataFrame([(1, long)], "doc_id long, text string")).where("not kept").count() == 0
+
+
+def test_embedding_pairs_across_many_cells(spark):
+    import numpy as np
+
+    from onepass.llm.embeddings import assign_cells
+
+    rng = np.random.default_rng(3)
+    unit = lambda v: v / np.linalg.norm(v, axis=1, keepdims=True)
+    x = unit(rng.normal(size=(1500, 64)))
+    side = rng.normal(size=x.shape)
+    y = 0.9001 * x + np.sqrt(1 - 0.9001**2) * unit(side - (side * x).sum(axis=1, keepdims=True) * x)
+    centres = unit(rng.normal(size=(1000, 64)))
+    rows = [(i, bytearray(v.astype("<f8").tobytes()), 1) for i, v in enumerate(np.concatenate([x, y]))]
+    got = {r.id: (r.home, set(r.probes)) for r in assign_cells(spark.createDataFrame(rows, "id long, unit binary, m long"), centres).collect()}
+    met = [got[i][0] in got[i + len(x)][1] or got[i + len(x)][0] in got[i][1] for i in range(len(x))]
+    assert all(met)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(np.concatenate([x, y]))], "vec_id long, embedding array<double>")
+    links = {r.vec_id: r.n_links for r in embedding_duplicates(df, cell_rows=3, block=64).collect()}
+    assert links == {i: 1 for i in range(2 * len(x))}
