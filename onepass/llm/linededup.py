@@ -11,9 +11,12 @@ covers is deleted. All places are judged on the input, so the first copy of anyt
 4. extend each place both ways by the lines around it, to every run of RUN lines that selected it; equal runs meet by
    a hash of all their lines, their first place is a minimum, and the others are later copies; overlapping ones merge.
 
+Shorter runs count by their words: one line, or two consecutive ones, of `PASSAGE_WORDS` words or more (white space
+between) is a fingerprint of its own and a later copy by the same rule.
+
 Only counts and minima are taken over a fingerprint or a run, never its list of places, so one copied by a third of all
-rows costs no more than its rows. Null texts are empty; a document with fewer than RUN lines is left as it is; rows
-with the same doc_id and text are one document (each gets the same result); a null doc_id comes first in the order.
+rows costs no more than its rows. Null texts are empty; a document with fewer than RUN lines loses passages of that kind only;
+rows with the same doc_id and text are one document (each gets the same result); a null doc_id comes first in the order.
 """
 
 from __future__ import annotations
@@ -24,6 +27,7 @@ from pyspark.sql import functions as F
 GRAM = 2
 WINDOW = 2
 RUN = GRAM + WINDOW - 1
+PASSAGE_WORDS = 50
 
 
 def line_hashes(text: Column) -> Column:
@@ -60,8 +64,19 @@ def line_fingerprints(docs: DataFrame, gram: int = GRAM, window: int = WINDOW) -
     )
 
 
+def passages(docs: DataFrame, words: int = PASSAGE_WORDS) -> DataFrame:
+    """(doc_id, row_key, line, length, r1, r2): runs of one line, or of two that are not both passages, of `words` words or more."""
+    count = F.transform(F.split(F.coalesce(F.col("text"), F.lit("")), "\n"), lambda x: F.regexp_count(x, F.lit(r"[^\x20\x09-\x0D]+")))
+    base = docs.select("doc_id", "row_key", "text", count.alias("w")).select("doc_id", "row_key", line_hashes(F.col("text")).alias("h"), "w")
+    one = lambda i: F.get("w", i) >= words
+    two = lambda i: (F.get("w", i) + F.get("w", i + 1) >= words) & ~(one(i) & one(i + 1))
+    start = lambda keep, length: F.transform(F.filter(_places(F.size("w") - (length - 1)), keep), lambda i: F.struct(i.alias("line"), F.lit(length).alias("length")))
+    runs = base.select("doc_id", "row_key", "h", F.explode(F.concat(start(one, 1), start(two, 2))).alias("p")).select("doc_id", "row_key", "p.line", "p.length", F.slice("h", F.col("p.line") + 1, F.col("p.length")).alias("near"))
+    return runs.select("doc_id", "row_key", "line", "length", F.xxhash64("near").alias("r1"), F.hash("near").alias("r2"))
+
+
 def later_runs(docs: DataFrame, gram: int = GRAM, window: int = WINDOW) -> DataFrame:
-    """(row_key, line): first lines of the runs that are later copies, for `docs(doc_id, row_key, text)`."""
+    """(row_key, line, length): first lines of the runs that are later copies and their numbers of lines, for `docs(doc_id, row_key, text)`."""
     run = gram + window - 1
     fps = line_fingerprints(docs, gram, window)
     often = fps.groupBy("fp").agg(F.count("*").alias("n")).where("n > 1").select("fp")
@@ -71,11 +86,13 @@ def later_runs(docs: DataFrame, gram: int = GRAM, window: int = WINDOW) -> DataF
         "doc_id",
         "row_key",
         (F.col("lo") + F.col("j")).alias("line"),
+        F.lit(run).alias("length"),
         F.xxhash64(*[F.get("near", F.col("j") + i) for i in range(run)]).alias("r1"),
         F.hash(*[F.get("near", F.col("j") + i) for i in range(run)]).alias("r2"),
     )
-    first = runs.groupBy("r1", "r2").agg(F.min(F.struct("doc_id", "row_key", "line")).alias("first"), F.count("*").alias("n")).where("n > 1").select("r1", "r2", "first")
-    return runs.join(first, ["r1", "r2"]).where((F.col("row_key") != F.col("first.row_key")) | (F.col("line") != F.col("first.line"))).select("row_key", "line")
+    runs = runs.unionByName(passages(docs))
+    first = runs.groupBy("r1", "r2", "length").agg(F.min(F.struct("doc_id", "row_key", "line")).alias("first"), F.count("*").alias("n")).where("n > 1").select("r1", "r2", "length", "first")
+    return runs.join(first, ["r1", "r2", "length"]).where((F.col("row_key") != F.col("first.row_key")) | (F.col("line") != F.col("first.line"))).select("row_key", "line", "length")
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", gram: int = GRAM, window: int = WINDOW) -> DataFrame:
@@ -83,10 +100,9 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
     Deleted lines travel as bits, 32 lines to a word, so a document of very many lines is filtered in one walk.
     """
-    run = gram + window - 1
     keyed = docs.withColumn("_row_key", F.xxhash64(F.col(id_col), F.col(text_col)))
     slim = keyed.select(F.col(id_col).alias("doc_id"), F.col("_row_key").alias("row_key"), F.col(text_col).alias("text"))
-    late = later_runs(slim, gram, window).select("row_key", F.explode(F.array(*[F.col("line") + i for i in range(run)])).alias("line"))
+    late = later_runs(slim, gram, window).select("row_key", F.explode(F.sequence("line", F.col("line") + F.col("length") - 1)).alias("line"))
     words = late.groupBy("row_key", F.floor(F.col("line") / 32).cast("int").alias("word")).agg(F.expr("bit_or(shiftleft(1, line % 32))").alias("bits"))
     packed = words.groupBy("row_key").agg(F.map_from_entries(F.collect_list(F.struct("word", "bits"))).alias("m"), F.max("word").alias("top"))
     packed = packed.select(F.col("row_key").alias("_row_key"), F.transform(F.sequence(F.lit(0), "top"), lambda i: F.coalesce(F.element_at("m", i), F.lit(0))).alias("_bits"))

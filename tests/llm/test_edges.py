@@ -219,3 +219,11 @@ def test_embedding_pairs_across_many_cells(spark):
     df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(np.concatenate([x, y]))], "vec_id long, embedding array<double>")
     links = {r.vec_id: r.n_links for r in embedding_duplicates(df, cell_rows=3, block=64).collect()}
     assert links == {i: 1 for i in range(2 * len(x))}
+
+
+def test_passages_of_one_or_two_lines(spark):
+    words = lambda name, n: " ".join(f"{name}{j}" for j in range(n))
+    one, two, short = words("a", 50), words("b", 26) + "\n" + words("c", 24), words("d", 24) + "\n" + words("e", 25)
+    texts = {1: one, 2: f"x\n{two}\ny\n{short}", 3: one, 4: f"p\n{one}\nq", 5: f"r\n{two}\ns", 6: two, 7: f"t\n{short}"}
+    out = {r.doc_id: (r.text, r._n_removed) for r in dedup_lines(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
+    assert out == {1: (one, 0), 2: (texts[2], 0), 3: ("", 1), 4: ("p\nq", 1), 5: ("r\ns", 2), 6: ("", 2), 7: (texts[7], 0)}
