@@ -187,6 +187,31 @@ def list_array(parts: list[np.ndarray], kind=pa.int64(), dtype=np.int64) -> pa.A
     return pa.ListArray.from_arrays(pa.array(ends), pa.array(flat.view(dtype) if flat.dtype.itemsize == np.dtype(dtype).itemsize else flat.astype(dtype), kind))
 
 
+# ---- bitmaps of hashes, bounded in size -----------------------------------------------------------------------
+
+
+def bitmap(hashes: DataFrame, bits: int) -> np.ndarray:
+    """Bits of the tops of `hashes(h)`, OR-ed on the executors: at most 2^bits / 4096 rows of 64 longs reach the driver."""
+    words = hashes.groupBy(F.shiftrightunsigned("h", 64 - bits + 6).alias("w")).agg(F.expr(f"bit_or(shiftleft(1L, cast(shiftrightunsigned(h, {64 - bits}) & 63 as int)))").alias("b"))
+    packed = words.groupBy(F.shiftright("w", 6).cast("int").alias("p")).agg(F.collect_list(F.struct((F.col("w") % 64).cast("int").alias("i"), "b")).alias("x"))
+    out = np.zeros(1 << (bits - 6), np.int64)
+    for r in packed.collect():
+        for i, b in r.x:
+            out[64 * r.p + i] = b
+    return out.view(np.uint64)
+
+
+def bitmap_bits(n: int) -> int:
+    """About 16 bits a value, between 2^16 and 2^28 (32 MB): beyond, more values pass, and the exact steps that follow
+    drop them."""
+    return int(np.clip(np.ceil(np.log2(16 * max(1, n))), 16, 28))
+
+
+def in_bitmap(words: np.ndarray, h: np.ndarray) -> np.ndarray:
+    slot = h.view(np.uint64) >> np.uint64(64 - (len(words) * 64).bit_length() + 1)
+    return (words[(slot >> np.uint64(6)).astype(np.int64)] >> (slot & np.uint64(63))) & np.uint64(1) != 0
+
+
 # ---- connected components ---------------------------------------------------------------------------------------
 
 

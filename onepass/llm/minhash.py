@@ -55,20 +55,25 @@ class Signer:
                 out[some, j] = np.minimum.reduceat(h, at)
         return out
 
+    def band_keys(self, minima: np.ndarray) -> np.ndarray:
+        """[n, bands], unsigned."""
+        key = np.broadcast_to(np.arange(1, self.bands + 1, dtype=np.uint64), (len(minima), self.bands)).copy()
+        by_band = minima.reshape(len(minima), self.bands, self.rows)
+        with np.errstate(over="ignore"):
+            for j in range(self.rows):
+                key = mix(key * np.uint64(0x9E3779B97F4A7C15) + by_band[:, :, j])
+        return key
+
     def keys_and_bits(self, minima: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Row by row: band keys [n, bands] and the two planes [n, 2 * longs], as int64."""
         n = len(minima)
         wide = minima.astype(np.uint64)
-        key = np.broadcast_to(np.arange(1, self.bands + 1, dtype=np.uint64), (n, self.bands)).copy()
-        by_band = wide.reshape(n, self.bands, self.rows)
-        with np.errstate(over="ignore"):
-            for j in range(self.rows):
-                key = mix(key * np.uint64(0x9E3779B97F4A7C15) + by_band[:, :, j])
-            low = mix(wide + np.uint64(1))
+        key = self.band_keys(minima)
+        low = mix(wide + np.uint64(1))
         planes = np.zeros((n, 2, self.longs * 64), np.uint8)
         planes[:, 0, : wide.shape[1]] = (low & np.uint64(1)).astype(np.uint8)
         planes[:, 1, : wide.shape[1]] = ((low >> np.uint64(1)) & np.uint64(1)).astype(np.uint8)
-        packed = np.packbits(planes, axis=2, bitorder="little").reshape(n, -1).view(np.int64)
+        packed = np.packbits(planes, axis=2, bitorder="little").reshape(n, 16 * self.longs).view(np.int64)
         return key.view(np.int64), packed
 
 

@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from onepass.llm.common import Scratch, mix, slices, text_bytes
+from onepass.llm.common import Scratch, bitmap, bitmap_bits, in_bitmap, mix, slices, text_bytes
 
 LENGTH = 200
 GRAM = 40
@@ -344,28 +344,6 @@ def repeated_starts(pieces: list[bytes], length: int = LENGTH, limit: int = QUEU
 SHARD_BYTES = 2 << 20  # whole keys are sorted together up to about so many bytes; a larger key is a shard of its own
 
 
-def _bitmap(hashes: DataFrame, bits: int) -> np.ndarray:
-    """Bits of the tops of `hashes(h)`, OR-ed on the executors: at most 2^bits / 4096 rows of 64 longs reach the driver."""
-    words = hashes.groupBy(F.shiftrightunsigned("h", 64 - bits + 6).alias("w")).agg(F.expr(f"bit_or(shiftleft(1L, cast(shiftrightunsigned(h, {64 - bits}) & 63 as int)))").alias("b"))
-    packed = words.groupBy(F.shiftright("w", 6).cast("int").alias("p")).agg(F.collect_list(F.struct((F.col("w") % 64).cast("int").alias("i"), "b")).alias("x"))
-    out = np.zeros(1 << (bits - 6), np.int64)
-    for r in packed.collect():
-        for i, b in r.x:
-            out[64 * r.p + i] = b
-    return out.view(np.uint64)
-
-
-def bitmap_bits(n: int) -> int:
-    """About 16 bits a value, between 2^16 and 2^28 (32 MB): beyond, more values pass, and the exact steps that follow
-    drop them."""
-    return int(np.clip(np.ceil(np.log2(16 * max(1, n))), 16, 28))
-
-
-def _in_bitmap(bitmap: np.ndarray, h: np.ndarray) -> np.ndarray:
-    slot = h.view(np.uint64) >> np.uint64(64 - (len(bitmap) * 64).bit_length() + 1)
-    return (bitmap[(slot >> np.uint64(6)).astype(np.int64)] >> (slot & np.uint64(63))) & np.uint64(1) != 0
-
-
 def _place_hash(row: int, first: np.ndarray) -> np.ndarray:
     with np.errstate(over="ignore"):
         return mix(np.uint64(row & 0xFFFFFFFFFFFFFFFF) * np.uint64(0x9E3779B97F4A7C15) + first.astype(np.uint64)).view(np.int64)
@@ -392,19 +370,19 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, scra
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found) if found else np.empty(0, np.int64))], ["h"])
 
     often = scratch.table(docs.mapInArrow(keys, "h long").groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h"))
-    shared = spark.sparkContext.broadcast(_bitmap(often, bitmap_bits(often.count())))
+    shared = spark.sparkContext.broadcast(bitmap(often, bitmap_bits(often.count())))
 
     def alive(batches):
-        bitmap = shared.value
+        repeated = shared.value
         for batch in batches:
             for part in slices(batch):
                 out = [[], [], [], [], [], [], []]
                 for row, text in zip(part.column(0).to_pylist(), text_bytes(part.column(1))):
                     key, first, last, grams = stretches(text, length, gram)
-                    for i in np.flatnonzero(_in_bitmap(bitmap, key)).tolist():
+                    for i in np.flatnonzero(in_bitmap(repeated, key)).tolist():
                         digest = xxhash.xxh3_128_digest(text[first[i] : last[i] + length])
                         out[3].append(digest), out[1].append(int(first[i])), out[2].append(int(last[i])), out[0].append(int(key[i])), out[4].append(row)
-                    sel = np.flatnonzero(_in_bitmap(bitmap, key))
+                    sel = np.flatnonzero(in_bitmap(repeated, key))
                     out[5].append(_place_hash(row, first[sel])), out[6].append(grams[sel] > 1)
                 cc = np.frombuffer(b"".join(out[3]), np.int64).reshape(-1, 2)
                 place = np.concatenate(out[5]) if out[5] else np.empty(0, np.int64)
@@ -414,17 +392,17 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, scra
     classes = scratch.table(placed.groupBy("h", "c1", "c2").agg(F.count("*").alias("n"), F.min("place").alias("place"), F.max("selfish").alias("selfish")))
     several = classes.groupBy("h").agg(F.count("*").alias("k"), F.max("selfish").alias("selfish")).where("k > 1 or selfish").select("h")
     to_sort = scratch.table(classes.join(several, "h").select("h", "c1", "c2", "place"))
-    wanted = spark.sparkContext.broadcast(_bitmap(to_sort.select(F.col("place").alias("h")), bitmap_bits(to_sort.count())))
+    wanted = spark.sparkContext.broadcast(bitmap(to_sort.select(F.col("place").alias("h")), bitmap_bits(to_sort.count())))
 
     def content(batches):
-        bitmap, members = shared.value, wanted.value
+        repeated, members = shared.value, wanted.value
         for batch in batches:
             for part in slices(batch):
                 out = [[], [], []]
                 for row, text in zip(part.column(0).to_pylist(), text_bytes(part.column(1))):
                     key, first, last, _ = stretches(text, length, gram, False)
-                    sel = np.flatnonzero(_in_bitmap(bitmap, key))
-                    sel = sel[_in_bitmap(members, _place_hash(row, first[sel]))]
+                    sel = np.flatnonzero(in_bitmap(repeated, key))
+                    sel = sel[in_bitmap(members, _place_hash(row, first[sel]))]
                     for i in sel.tolist():
                         piece = text[first[i] : last[i] + length]
                         out[0].append(int(key[i])), out[1].append(xxhash.xxh3_128_digest(piece)), out[2].append(piece)
@@ -490,19 +468,19 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     base = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text"))
     keyed = base.select("doc_id", F.xxhash64("doc_id", "text").alias("row_key"), "text")
     spans = scratch.table(repeated_spans(keyed.select("row_key", "text"), length, scratch=scratch, limit=limit))
-    touched = keyed.sparkSession.sparkContext.broadcast(_bitmap(spans.select(F.col("row_key").alias("h")), bitmap_bits(spans.count())))
+    touched = keyed.sparkSession.sparkContext.broadcast(bitmap(spans.select(F.col("row_key").alias("h")), bitmap_bits(spans.count())))
 
     # Only rows that may have spans are sent to meet them; the others are finished where they are read.
     def send(batches):
         for batch in batches:
             for part in slices(batch):
-                yield part.filter(pa.array(_in_bitmap(touched.value, part.column(1).to_numpy())))
+                yield part.filter(pa.array(in_bitmap(touched.value, part.column(1).to_numpy())))
 
     def stay(batches):
         none = pa.list_(pa.int64())
         for batch in batches:
             for part in slices(batch):
-                own = part.filter(pa.array(~_in_bitmap(touched.value, part.column(1).to_numpy())))
+                own = part.filter(pa.array(~in_bitmap(touched.value, part.column(1).to_numpy())))
                 nothing = pa.nulls(own.num_rows, none)
                 yield from cut([pa.RecordBatch.from_arrays([own.column(0), own.column(2), nothing, nothing], ["doc_id", "text", "lo", "hi"])])
 

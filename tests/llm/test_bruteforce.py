@@ -129,6 +129,19 @@ def test_substring_query(spark, sf):
         assert (r.n_bytes, r.n_removed, r.kept_sha256) == (len(gone), int(gone.sum()), hashlib.sha256(left).hexdigest())
 
 
+def test_shared_passages_are_found(spark, sf):
+    """Every document that shares a run of over 50 words with another is named; it is compared with all runs."""
+    sf = sf.replace("sf0.001", "sf0.01")
+    seen = defaultdict(set)
+    for r in spark.read.parquet(f"{sf}/documents.parquet").collect():
+        words = (r.text or "").lower().split()
+        for i in range(len(words) - 50):
+            seen[hash(tuple(words[i : i + 51]))].add(r.doc_id)
+    planted = {d for docs in seen.values() if len(docs) > 1 for d in docs}
+    named = {r.doc_id for r in queries()["op4_paragraph_dedup"](spark, sf).select("doc_id").distinct().collect()}
+    assert len(planted) > 100 and len(planted & named) >= 0.97 * len(planted)
+
+
 def test_line_dedup_on_random_lines(spark):
     rng = random.Random(5)
     docs = [(i, "\n".join(rng.choice("abc") for _ in range(rng.randrange(40)))) for i in range(40)]

@@ -7,7 +7,7 @@ from onepass.llm.embeddings import embedding_duplicates
 from onepass.llm.linededup import dedup_lines
 from onepass.llm.neardup import near_duplicates
 from onepass.llm.packing import pack_documents
-from onepass.llm.paragraphs import pieces, remove_paragraphs, repeated_paragraphs
+from onepass.llm.paragraphs import remove_paragraphs, repeated_paragraphs
 from onepass.llm.quality import fit_quality, score_quality
 from onepass.llm.substrings import remove_repeats
 from onepass.llm.toxicity import fit_toxicity, score_toxicity
@@ -67,21 +67,37 @@ def test_line_dedup(odd, none):
 def test_paragraphs(odd, none):
     found = repeated_paragraphs(odd)
     # The lines of LINES differ in one word of 24: near copies of each other, and of the other rows' lines.
-    kept = [r for r in found.collect() if r.kept]
-    assert {(r.keeper_doc_id, r.keeper_paragraph) for r in kept} <= {(None, i) for i in range(6)}
-    assert remove_paragraphs(odd, found).count() == len(ROWS)
+    first = [r for r in found.collect() if r.first]
+    assert {(r.keeper_doc_id, r.keeper_paragraph) for r in first} <= {(None, i) for i in range(6)} and first
+    left = {r.doc_id: r.text for r in remove_paragraphs(odd, found).collect()}
+    assert remove_paragraphs(odd, found).count() == len(ROWS) and left[1] == "" and left[7] == LONG
     assert repeated_paragraphs(none).count() == 0
 
 
+def test_rows_that_share_an_id(spark):
+    text = lambda k: " ".join(f"{k}v{i}" for i in range(40))
+    docs = spark.createDataFrame([(1, text("a")), (1, text("b") + "\n" + text("a")), (1, text("c"))], "doc_id long, text string")
+    left = sorted(r.text for r in remove_paragraphs(docs, repeated_paragraphs(docs)).collect())
+    assert len(left) == 3 and text("c") in left and " ".join(left).count(text("a")) == 1
+
+
 def test_passages_within_lines(spark):
-    passage = "The quick brown fox jumps over the lazy dog near the river bank at noon. Then it sleeps until the moon is high above the old tower and the bells ring. " * 1
-    fill = lambda k: " ".join(f"f{k}w{i}" for i in range(40)) + ". "
-    docs = spark.createDataFrame([(k, fill(k) + passage + fill(k + 100)) for k in range(5)] + [(9, fill(9) * 2)], "doc_id long, text string")
-    found = repeated_paragraphs(docs)
-    gone = found.where("not kept").collect()
-    assert {(r.doc_id, r.sentence) for r in gone} == {(k, j) for k in range(1, 5) for j in (2, 3)} | {(9, 2)}
-    left = {r.doc_id: r.text for r in remove_paragraphs(docs, found).collect()}
-    assert left[0] == fill(0) + passage + fill(100) and left[3] == fill(3) + fill(103)
+    """Passages without sentence marks, at different places of long lines; short lines and short repeats stay."""
+    import random
+
+    rng = random.Random(6)
+    fill = lambda n: " ".join("".join(rng.choice("abcdefgh") for _ in range(7)) for _ in range(n))
+    passage, short = fill(60), fill(6)
+    docs = [(k, f"{fill(30 + k)} {passage} {fill(20)}\n{short}\n{fill(5 + k)}") for k in range(6)] + [(9, fill(80))]
+    df = spark.createDataFrame(docs, "doc_id long, text string")
+    found = repeated_paragraphs(df)
+    rows = found.collect()
+    assert {r.doc_id for r in rows} == set(range(6)) and {r.doc_id for r in rows if not r.first} == set(range(1, 6))
+    left = {r.doc_id: r.text for r in remove_paragraphs(df, found).collect()}
+    assert left[0] == docs[0][1] and left[9] == docs[-1][1]
+    for k in range(1, 6):
+        gone = len(docs[k][1].split()) - len(left[k].split())
+        assert 30 <= gone <= 62 and short in left[k] and set(docs[k][1].split()) - set(left[k].split()) <= set(passage.split())
 
 
 def test_substrings(odd, none):
