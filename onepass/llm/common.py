@@ -191,13 +191,11 @@ def list_array(parts: list[np.ndarray], kind=pa.int64(), dtype=np.int64) -> pa.A
 
 
 def bitmap(hashes: DataFrame, bits: int) -> np.ndarray:
-    """Bits of the tops of `hashes(h)`, OR-ed on the executors: at most 2^bits / 4096 rows of 64 longs reach the driver."""
-    words = hashes.groupBy(F.shiftrightunsigned("h", 64 - bits + 6).alias("w")).agg(F.expr(f"bit_or(shiftleft(1L, cast(shiftrightunsigned(h, {64 - bits}) & 63 as int)))").alias("b"))
-    packed = words.groupBy(F.shiftright("w", 6).cast("int").alias("p")).agg(F.collect_list(F.struct((F.col("w") % 64).cast("int").alias("i"), "b")).alias("x"))
+    """Bits of the tops of `hashes(h)`, OR-ed on the executors: at most 2^bits / 64 words reach the driver, as Arrow."""
+    words = hashes.groupBy(F.shiftrightunsigned("h", 64 - bits + 6).alias("w")).agg(F.expr(f"bit_or(shiftleft(1L, cast(shiftrightunsigned(h, {64 - bits}) & 63 as int)))").alias("b")).toArrow()
     out = np.zeros(1 << (bits - 6), np.int64)
-    for r in packed.collect():
-        for i, b in r.x:
-            out[64 * r.p + i] = b
+    for part in words.to_batches():
+        out[part.column(0).to_numpy()] = part.column(1).to_numpy()
     return out.view(np.uint64)
 
 

@@ -228,7 +228,7 @@ def _wanted_keys(docs: DataFrame, signer: Signer, scratch: Scratch) -> tuple[np.
     out = []
     for kind in (0, 1):
         own = again.where(F.col("kind") == kind).select("h")
-        out.append(bitmap(own, int(np.clip(np.ceil(np.log2(128 * max(1, own.count()))), 16, 28))))
+        out.append(bitmap(own, int(np.clip(np.ceil(np.log2(64 * max(1, own.count()))), 16, 28))))
     scratch.drop(again)
     return out[0], out[1]
 
