@@ -39,44 +39,62 @@ def _places(n: Column) -> Column:
     return F.when(n > 0, F.sequence(F.lit(0), n - 1)).otherwise(F.array().cast("array<int>"))
 
 
+def _let(value: Column, body) -> Column:
+    """body(value), where the value is computed once, however often the body names it and in whatever lambda."""
+    return F.get(F.transform(F.array(value), body), 0)
+
+
 def line_fingerprints(docs: DataFrame, gram: int = GRAM, window: int = WINDOW) -> DataFrame:
-    """Winnowed fingerprints: doc_id, row_key, at (line of the gram), fp, first (line of `near`), near (the line hashes
-    from WINDOW - 1 lines before the gram to WINDOW - 1 after it), lo and hi (the runs, by first line, that chose it)."""
-    base = docs.select("doc_id", "row_key", line_hashes(F.col("text")).alias("h")).where(F.size("h") >= gram + window - 1)
-    grams = F.transform(_places(F.size("h") - (gram - 1)), lambda i: F.xxhash64(*[F.get("h", i + j) for j in range(gram)]))
-    base = base.select("doc_id", "row_key", "h", grams.alias("g"))
-
-    def chosen(i: Column) -> Column:
-        best, at = F.get("g", i), i
+    """Winnowed fingerprints: doc_id, row_key, at (line of the gram), fp, near (the line hashes from WINDOW - 1 lines
+    before the gram to WINDOW - 1 after it), lo and hi (the runs, by first line, that chose it).
+
+    All of a document's are made in one walk over its lines and exploded as they are: nothing of a document's length
+    stands behind the explode, so the work is linear in its lines."""
+
+    def chosen(g: Column, i: Column) -> Column:
+        best, at = F.get(g, i), i
         for j in range(1, window):
-            x = F.get("g", i + j)
+            x = F.get(g, i + j)
             at, best = F.when(x <= best, i + j).otherwise(at), F.least(best, x)
         return at
 
-    runs = F.transform(_places(F.size("g") - (window - 1)), chosen)
-    picked = base.select("doc_id", "row_key", "h", "g", runs.alias("chosen"))
+    def fingerprint(h: Column, g: Column, c: Column, heads: Column, k: Column) -> Column:
+        ends = F.struct(F.get(heads, k).alias("lo"), (F.coalesce(F.get(heads, k + 1), F.size(c)) - 1).alias("hi"))
+        near = lambda e: F.slice(h, e["lo"] + 1, e["hi"] - e["lo"] + gram + window - 1)
+        return _let(ends, lambda e: _let(F.get(c, e["lo"]), lambda at: F.struct(at.alias("at"), e["lo"].alias("lo"), e["hi"].alias("hi"), F.get(g, at).alias("fp"), near(e).alias("near"))))
+
+    grams = lambda h: F.transform(_places(F.size(h) - (gram - 1)), lambda i: F.xxhash64(*[F.get(h, i + j) for j in range(gram)]))
+    choices = lambda g: F.transform(_places(F.size(g) - (window - 1)), lambda i: chosen(g, i))
     # Runs that chose the same gram stand side by side: the first of them is where the choice changes.
-    heads = F.filter(_places(F.size("chosen")), lambda i: (i == 0) | (F.get("chosen", i) != F.get("chosen", i - 1)))
-    picked = picked.select("doc_id", "row_key", "h", "g", "chosen", F.posexplode(heads).alias("k", "lo"), heads.alias("heads"))
-    hi = F.coalesce(F.get("heads", F.col("k") + 1), F.size("chosen")) - 1
-    return picked.select("doc_id", "row_key", F.get("chosen", F.col("lo")).alias("at"), F.col("lo"), hi.alias("hi"), "h", "g").select(
-        "doc_id", "row_key", "at", "lo", "hi", F.get("g", F.col("at")).alias("fp"), F.slice("h", F.col("lo") + 1, F.col("hi") - F.col("lo") + gram + window - 1).alias("near")
+    changes = lambda c: F.filter(_places(F.size(c)), lambda i: (i == 0) | (F.get(c, i) != F.get(c, i - 1)))
+    every = _let(
+        line_hashes(F.col("text")),
+        lambda h: _let(grams(h), lambda g: _let(choices(g), lambda c: _let(changes(c), lambda heads: F.transform(_places(F.size(heads)), lambda k: fingerprint(h, g, c, heads, k))))),
     )
+    return docs.select("doc_id", "row_key", F.explode(every).alias("f")).select("doc_id", "row_key", "f.at", "f.lo", "f.hi", "f.fp", "f.near")
 
 
 def passages(docs: DataFrame, words: int = PASSAGE_WORDS) -> DataFrame:
     """(doc_id, row_key, line, length, r1, r2): runs of one line, or of two that are not both passages, of `words` words or more."""
-    count = F.transform(F.split(F.coalesce(F.col("text"), F.lit("")), "\n"), lambda x: F.regexp_count(x, F.lit(r"[^\x20\x09-\x0D]+")))
-    base = docs.select("doc_id", "row_key", "text", count.alias("w")).select("doc_id", "row_key", line_hashes(F.col("text")).alias("h"), "w")
-    one = lambda i: F.get("w", i) >= words
-    two = lambda i: (F.get("w", i) + F.get("w", i + 1) >= words) & ~(one(i) & one(i + 1))
-    start = lambda keep, length: F.transform(F.filter(_places(F.size("w") - (length - 1)), keep), lambda i: F.struct(i.alias("line"), F.lit(length).alias("length")))
-    runs = base.select("doc_id", "row_key", "h", F.explode(F.concat(start(one, 1), start(two, 2))).alias("p")).select("doc_id", "row_key", "p.line", "p.length", F.slice("h", F.col("p.line") + 1, F.col("p.length")).alias("near"))
-    return runs.select("doc_id", "row_key", "line", "length", F.xxhash64("near").alias("r1"), F.hash("near").alias("r2"))
+    count = lambda text: F.transform(F.split(F.coalesce(text, F.lit("")), "\n"), lambda x: F.regexp_count(x, F.lit(r"[^\x20\x09-\x0D]+")))
+
+    def runs(h: Column, w: Column) -> Column:
+        one = lambda i: F.get(w, i) >= words
+        two = lambda i: (F.get(w, i) + F.get(w, i + 1) >= words) & ~(one(i) & one(i + 1))
+
+        def start(keep, length: int) -> Column:
+            at = F.filter(_places(F.size(w) - (length - 1)), keep)
+            return F.transform(at, lambda i: _let(F.slice(h, i + 1, length), lambda near: F.struct(i.alias("line"), F.lit(length).alias("length"), F.xxhash64(near).alias("r1"), F.hash(near).alias("r2"))))
+
+        return F.concat(start(one, 1), start(two, 2))
+
+    every = _let(line_hashes(F.col("text")), lambda h: _let(count(F.col("text")), lambda w: runs(h, w)))
+    return docs.select("doc_id", "row_key", F.explode(every).alias("p")).select("doc_id", "row_key", "p.line", "p.length", "p.r1", "p.r2")
 
 
 def later_runs(docs: DataFrame, gram: int = GRAM, window: int = WINDOW) -> DataFrame:
-    """(row_key, line, length): first lines of the runs that are later copies and their numbers of lines, for `docs(doc_id, row_key, text)`."""
+    """(doc_id, row_key, line, length): first lines of the runs that are later copies and their numbers of lines, for
+    `docs(doc_id, row_key, text)`; doc_id and row_key together name a document."""
     run = gram + window - 1
     fps = line_fingerprints(docs, gram, window)
     often = fps.groupBy("fp").agg(F.count("*").alias("n")).where("n > 1").select("fp")
@@ -92,31 +110,34 @@ def later_runs(docs: DataFrame, gram: int = GRAM, window: int = WINDOW) -> DataF
     )
     runs = runs.unionByName(passages(docs))
     first = runs.groupBy("r1", "r2", "length").agg(F.min(F.struct("doc_id", "row_key", "line")).alias("first"), F.count("*").alias("n")).where("n > 1").select("r1", "r2", "length", "first")
-    return runs.join(first, ["r1", "r2", "length"]).where((F.col("row_key") != F.col("first.row_key")) | (F.col("line") != F.col("first.line"))).select("row_key", "line", "length")
+    is_first = F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("row_key") == F.col("first.row_key")) & (F.col("line") == F.col("first.line"))
+    return runs.join(first, ["r1", "r2", "length"]).where(~is_first).select("doc_id", "row_key", "line", "length")
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", gram: int = GRAM, window: int = WINDOW) -> DataFrame:
     """`docs` with its own columns, its text without the deleted lines, and n_lines, n_removed (named `_n_lines`, `_n_removed`).
 
-    Deleted lines travel as bits, 32 lines to a word, so a document of very many lines is filtered in one walk.
+    Deleted lines travel as bits, 32 lines to a word, so a document of very many lines is filtered in one walk. The
+    columns of `docs` travel as one struct, so none of their names matters.
     """
-    keyed = docs.withColumn("_row_key", F.xxhash64(F.col(id_col), F.col(text_col)))
-    slim = keyed.select(F.col(id_col).alias("doc_id"), F.col("_row_key").alias("row_key"), F.col(text_col).alias("text"))
-    late = later_runs(slim, gram, window).select("row_key", F.explode(F.sequence("line", F.col("line") + F.col("length") - 1)).alias("line"))
-    words = late.groupBy("row_key", F.floor(F.col("line") / 32).cast("int").alias("word")).agg(F.expr("bit_or(shiftleft(1, line % 32))").alias("bits"))
-    packed = words.groupBy("row_key").agg(F.map_from_entries(F.collect_list(F.struct("word", "bits"))).alias("m"), F.max("word").alias("top"))
-    packed = packed.select(F.col("row_key").alias("_row_key"), F.transform(F.sequence(F.lit(0), "top"), lambda i: F.coalesce(F.element_at("m", i), F.lit(0))).alias("_bits"))
-    out = keyed.join(packed, "_row_key", "left")
-    lines = F.split(F.coalesce(F.col(text_col), F.lit("")), "\n")
+    own = lambda c: F.col("row").getField(c)
+    keyed = docs.select(F.struct(*[docs[f"`{c}`"] for c in docs.columns]).alias("row"))
+    keyed = keyed.select("row", own(id_col).alias("doc_id"), F.xxhash64(own(text_col)).alias("row_key"), own(text_col).alias("text"))
+    late = later_runs(keyed.select("doc_id", "row_key", "text"), gram, window).select("doc_id", "row_key", F.explode(F.sequence("line", F.col("line") + F.col("length") - 1)).alias("line"))
+    words = late.groupBy("doc_id", "row_key", F.floor(F.col("line") / 32).cast("int").alias("word")).agg(F.expr("bit_or(shiftleft(1, line % 32))").alias("bits"))
+    packed = words.groupBy(F.col("doc_id").alias("late_id"), F.col("row_key").alias("late_key")).agg(F.map_from_entries(F.collect_list(F.struct("word", "bits"))).alias("m"), F.max("word").alias("top"))
+    packed = packed.select("late_id", "late_key", F.transform(F.sequence(F.lit(0), "top"), lambda i: F.coalesce(F.element_at("m", i), F.lit(0))).alias("bits"))
+    out = keyed.drop("text").join(packed, (F.col("row_key") == F.col("late_key")) & F.col("doc_id").eqNullSafe(F.col("late_id")), "left")
+    lines = F.split(F.coalesce(own(text_col), F.lit("")), "\n")
     kept = F.filter(lines, lambda x, i: F.coalesce(_bit(i), F.lit(0)) == 0)
-    out = out.withColumn("_n_lines", F.size(lines)).withColumn("_kept", F.when(F.col("_bits").isNotNull(), kept))
-    text = F.when(F.col("_kept").isNull(), F.col(text_col)).otherwise(F.array_join("_kept", "\n"))
-    removed = F.when(F.col("_kept").isNull(), F.lit(0)).otherwise(F.col("_n_lines") - F.size("_kept"))
-    return out.withColumns({text_col: text, "_n_removed": removed}).select(*[F.col(c) for c in docs.columns], "_n_lines", "_n_removed")
+    out = out.select("row", F.size(lines).alias("n_lines"), F.when(F.col("bits").isNotNull(), kept).alias("kept"))
+    text = F.when(F.col("kept").isNull(), own(text_col)).otherwise(F.array_join("kept", "\n"))
+    removed = F.when(F.col("kept").isNull(), F.lit(0)).otherwise(F.col("n_lines") - F.size("kept"))
+    return out.select(*[(text if c == text_col else own(c)).alias(c) for c in docs.columns], F.col("n_lines").alias("_n_lines"), removed.alias("_n_removed"))
 
 
 def _bit(i: Column) -> Column:
-    word = F.get("_bits", F.floor(i / 32).cast("int"))
+    word = F.get("bits", F.floor(i / 32).cast("int"))
     return F.call_function("shiftright", word, (i % 32).cast("int")).bitwiseAND(1)
 
 
@@ -129,16 +150,23 @@ def op9_line_dedup(spark, sf_dir: str) -> DataFrame:
 
 OP9_SQL = f"""
 WITH lines AS (
-  SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents
+  SELECT doc_id, ls, list_transform(ls, lambda x: len(regexp_extract_all(x, '[^\\x20\\x09-\\x0D]+'))) AS ws
+  FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents)
+), places AS (
+  SELECT doc_id, ls, ws, unnest(range(0, len(ls))) AS i FROM lines
 ), runs AS (
-  SELECT doc_id, i, array_to_string(ls[i + 1 : i + {RUN}], chr(10)) AS run
-  FROM (SELECT doc_id, ls, unnest(range(0, len(ls) - {RUN - 1})) AS i FROM lines WHERE len(ls) >= {RUN})
+  SELECT doc_id, i, {RUN} AS n, ls[i + 1 : i + {RUN}] AS run FROM places WHERE i + {RUN} <= len(ls)
+  UNION ALL
+  SELECT doc_id, i, 1, ls[i + 1 : i + 1] FROM places WHERE ws[i + 1] >= {PASSAGE_WORDS}
+  UNION ALL
+  SELECT doc_id, i, 2, ls[i + 1 : i + 2] FROM places
+  WHERE i + 2 <= len(ls) AND ws[i + 1] + ws[i + 2] >= {PASSAGE_WORDS} AND least(ws[i + 1], ws[i + 2]) < {PASSAGE_WORDS}
 ), later AS (
-  SELECT doc_id, i FROM (SELECT doc_id, i, row_number() OVER (PARTITION BY run ORDER BY doc_id, i) AS k FROM runs) WHERE k > 1
+  SELECT doc_id, i, n FROM (SELECT doc_id, i, n, row_number() OVER (PARTITION BY run ORDER BY doc_id, i) AS k FROM runs) WHERE k > 1
 ), gone AS (
-  SELECT DISTINCT doc_id, i + j AS line FROM later, range(0, {RUN}) AS t(j)
+  SELECT DISTINCT doc_id, unnest(range(i, i + n)) AS line FROM later
 ), each AS (
-  SELECT doc_id, line, ls[line + 1] AS l FROM (SELECT doc_id, ls, unnest(range(0, len(ls))) AS line FROM lines)
+  SELECT doc_id, i AS line, ls[i + 1] AS l FROM places
 ), left_over AS (
   SELECT doc_id, count(*) AS n_kept, string_agg(l, chr(10) ORDER BY line) AS kept
   FROM each WHERE (doc_id, line) NOT IN (SELECT doc_id, line FROM gone) GROUP BY doc_id
