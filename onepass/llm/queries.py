@@ -11,7 +11,7 @@ from onepass.llm.paragraphs import OP4_SQL, op4_paragraph_dedup
 from onepass.llm.quality import op10_quality_classifier
 from onepass.llm.substrings import op7_suffix_array_dedup
 from onepass.llm.toxicity import op3_toxicity
-from onepass.llm.urlrules import op5_url_filters
+from onepass.llm.urlrules import OP5_SQL, op5_url_filters
 
 
 def queries():
@@ -33,6 +33,7 @@ def oracle_sql() -> dict[str, str]:
     return {
         "op1_near_duplicates": OP1_SQL,
         "op4_paragraph_dedup": OP4_SQL,
+        "op5_url_filters": OP5_SQL,
         "op8_embedding_duplicates": OP8_SQL,
         "op9_line_dedup": OP9_SQL,
     }

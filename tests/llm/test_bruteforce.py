@@ -18,6 +18,7 @@ from onepass.llm.linededup import dedup_lines
 from onepass.llm.neardup import near_duplicates
 from onepass.llm.packing import ChunkTokens, Tournament, first_fit_decreasing
 from onepass.llm.queries import oracle_sql, queries
+from onepass.llm.urlrules import judge_urls, label_urls, mine_rules
 
 
 @pytest.mark.parametrize("name", sorted(oracle_sql()))
@@ -158,6 +159,18 @@ def test_line_dedup_on_random_lines(spark):
     assert got == want
 
 
+def test_line_dedup_of_a_very_long_document(spark):
+    """Work is linear in the lines of a document: 50,000 lines, half of them a copy of the other half."""
+    import time
+
+    half = [f"line {i * 7919 % 25_000} of the text" for i in range(25_000)]
+    df = spark.createDataFrame([(1, "\n".join(half + half)), (2, None)], "doc_id long, text string")
+    begun = time.time()
+    got = {r.doc_id: r for r in dedup_lines(df).collect()}
+    assert got[1].text == "\n".join(half) and got[1]._n_removed == 25_000 and got[2].text is None
+    assert time.time() - begun < 60
+
+
 def test_line_dedup_is_native(spark, sf):
     from onepass.plans.costs import plan_facts
 
@@ -290,6 +303,44 @@ def test_url_query(spark, sf):
         assert best is None or r.verdict == rules[best]
 
 
+def test_mined_rules_equal_all_subsets(spark):
+    """Every rule and every mined verdict against an enumeration of all token sets, on planted labels."""
+    from itertools import combinations
+
+    rng = random.Random(9)
+    rows = []
+    for i in range(600):
+        host = f"{rng.choice(['win', 'news', 'shop'])}.{rng.choice(['alpha', 'beta'])}.org"
+        path = "/".join(rng.choice(["deal", "post", "tag", "en"]) for _ in range(rng.randint(0, 3)))
+        rows.append((i, f"https://{host}/{path}", int(rng.random() < (0.9 if "win" in host and "deal" in path else 0.3 if "shop" in host else 0.05))))
+    pages = spark.createDataFrame([r[:2] for r in rows], "page_id long, url string")
+    bad = spark.createDataFrame([(r[0], r[2]) for r in rows if r[0] % 2], "page_id long, bad int")
+
+    def tokens(url):
+        host, _, path = url.split("://")[1].partition("/")
+        parts = [x for x in path.split("/") if x]
+        return {f"label={x}" for x in host.split(".")} | {f"seg={x}" for x in parts} | ({f"depth={len(parts)}"} if parts else set())
+
+    n_all, n_bad = Counter(), Counter()
+    for i, url, y in rows:
+        if i % 2:
+            for k in range(1, len(tokens(url)) + 1):
+                for c in combinations(sorted(tokens(url)), k):
+                    n_all[c] += 1
+                    n_bad[c] += y
+    sets = {c: n_bad[c] / n_all[c] for c in n_all if n_bad[c] >= 10}
+    want = {c for c, x in sets.items() if x >= 0.8 and not any(s in sets and sets[s] >= x for k in range(1, len(c)) for s in combinations(c, k))}
+    mined = mine_rules(label_urls(pages, bad), min_count=10)
+    assert {tuple(r.antecedent) for r in mined.collect()} == want and len(want) >= 2
+    got = {r.page_id: r for r in judge_urls(pages, mined, rules=[("beta.org/en/", "allow")]).collect()}
+    for i, url, _ in rows:
+        fits = [c for c in want if set(c) <= tokens(url)]
+        ruled = ".beta.org/en/" in url
+        assert (got[i].rule is not None) == ruled and got[i].verdict == ("block" if fits and not ruled else "allow")
+        if fits and not ruled:
+            assert tuple(got[i].mined_rule) == min(fits, key=lambda c: (-sets[c], -n_bad[c], c))
+
+
 def test_pipeline(spark, sf):
     import corpus_pipeline as p
 

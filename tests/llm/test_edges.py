@@ -27,7 +27,7 @@ ROWS = [
     (8, "\n\n\n\n", "fr", "c", 4),
 ]
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
-CLASHES = ["id", "key", "n", "lo", "row_key", "component", "spans", "score", "tokens", "item_id"]
+CLASHES = ["id", "key", "n", "lo", "row_key", "component", "spans", "score", "tokens", "item_id", "_row_key", "_bits", "_kept", "row", "bits", "f", "late_id"]
 
 
 @pytest.fixture(scope="module")
@@ -166,7 +166,7 @@ def test_mined_rules_match_as_sets(spark):
     rows = [(i, f"http://{'casino' if i % 2 else 'news'}.site{i % 3}.org/{'win' if i % 4 == 1 else 'a'}/{i}") for i in range(400)]
     pages = spark.createDataFrame(rows, "page_id long, url string")
     bad = spark.createDataFrame([(i, int(i % 4 == 1)) for i in range(400)], "page_id long, bad int")
-    mined = mine_rules(label_urls(pages, bad, []), min_count=5)
+    mined = mine_rules(label_urls(pages, bad), min_count=5)
     index = [set(r.antecedent) for r in mined.collect()]
     assert index and all(r.confidence >= 0.8 for r in mined.collect())
     got = {r.page_id: r.verdict for r in judge_urls(pages, mined, rules=[]).collect()}
@@ -243,3 +243,27 @@ def test_passages_of_one_or_two_lines(spark):
     texts = {1: one, 2: f"x\n{two}\ny\n{short}", 3: one, 4: f"p\n{one}\nq", 5: f"r\n{two}\ns", 6: two, 7: f"t\n{short}"}
     out = {r.doc_id: (r.text, r._n_removed) for r in dedup_lines(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
     assert out == {1: (one, 0), 2: (texts[2], 0), 3: ("", 1), 4: ("p\nq", 1), 5: ("r\ns", 2), 6: ("", 2), 7: (texts[7], 0)}
+
+
+def test_pipeline_stages(spark, odd, none, tmp_path):
+    """Nulls, empty texts, shared ids, repeated rows, further columns and empty tables through every stage."""
+    import corpus_pipeline as p
+    from pyspark.sql import functions as F
+
+    sf = str(tmp_path)
+    spark.createDataFrame([(1, 1, 0), (3, 0, 0)], "doc_id long, quality int, toxic int").write.parquet(f"{sf}/labels.parquet")
+    passage = " ".join(f"leak{i}" for i in range(30))
+    spark.createDataFrame([(1, passage), (2, None)], "item_id long, text string").write.parquet(f"{sf}/benchmark.parquet")
+    stages = [f for _, f in p.STAGES]
+    for stage in stages:
+        assert stage(spark, none, sf).count() == 0
+    for stage in stages[:-1]:
+        assert stage(spark, odd, sf).columns == p.COLUMNS
+    twice = spark.createDataFrame([(None, passage), (None, "clean words of a text that nobody else has"), (7, f"before {passage} after"), (7, "the same id with another text altogether")], "doc_id long, text string")
+    twice = twice.withColumns({"lang": F.lit("en"), "source": F.lit(None).cast("string"), "n_chars": F.length("text").cast("long"), "_group": F.lit(1), "f": F.lit(2)})
+    assert sorted(r.text[:5] for r in stages[3](spark, twice, sf).collect()) == ["clean", "the s"]
+    same = stages[2](spark, odd.unionByName(twice.withColumns({c: F.lit("clash") for c in CLASHES}).select(*odd.columns)), sf).collect()
+    assert sum(r.text == LINES for r in same) == 1 and next(r.doc_id for r in same if r.text == LINES) == 1
+    assert sum(r.doc_id == 7 for r in same) == 3 and sum(r.text is None for r in same) == 1
+    packed = stages[4](spark, odd, sf).collect()
+    assert {r.doc_id for r in packed} == {r[0] for r in ROWS}
