@@ -11,7 +11,26 @@ from pyspark.sql import functions as F
 from onepass.errors import SpecError
 from onepass.moments import Moments
 
-CHAIN_SCHEMA = "chain int, iter int, mask long, k int, log_post double"
+WORD = 62  # variables in one long; masks of more variables are arrays of longs, the first variables first
+
+
+def chain_schema(d: int) -> str:
+    return f"chain int, iter int, mask {'long' if d <= WORD else 'array<long>'}, k int, log_post double"
+
+
+def mask_value(mask: int, d: int):
+    """A mask as a column holds it."""
+    return mask if d <= WORD else [mask >> at & ((1 << WORD) - 1) for at in range(0, d, WORD)]
+
+
+def mask_number(value) -> int:
+    return value if isinstance(value, int) else sum(w << (WORD * i) for i, w in enumerate(value))
+
+
+def has(chain: DataFrame, j: int):
+    """Whether `mask` holds variable j, as 0 or 1."""
+    wide = chain.schema["mask"].dataType.typeName() == "array"
+    return F.shiftright(F.get("mask", F.lit(j // WORD)) if wide else F.col("mask"), j % WORD if wide else j).bitwiseAND(1)
 
 
 @dataclass(frozen=True)
@@ -122,7 +141,7 @@ class Swept:
         """Log posterior with variable j the other way, from one column."""
         s, a = self.scorer, self.a
         on, pivot = self.mask >> j & 1, a[j + 1, j + 1]
-        k = bin(self.mask).count("1") + (-1 if on else 1)
+        k = self.mask.bit_count() + (-1 if on else 1)
         if not on and pivot < 1e-14:
             s.invalid += 1
             return -np.inf
@@ -130,7 +149,7 @@ class Swept:
         return self._value(rss, k)
 
     def value(self) -> float:
-        return self._value(self.a[-1, -1], bin(self.mask).count("1"))
+        return self._value(self.a[-1, -1], self.mask.bit_count())
 
     def _value(self, rss: float, k: int) -> float:
         s = self.scorer
@@ -161,51 +180,53 @@ def _chain(scorer: Scorer, iters: int, init: str | int, seed: int, chain: int, s
                         state.flip(j)
                     mask ^= 1 << j
                     now = other
-        yield it + 1, mask, bin(mask).count("1"), float(now)
+        yield it + 1, mask, mask.bit_count(), float(now)
 
 
 def sample_masks(spark: SparkSession, m: Moments, prior: GPrior = GPrior(), iters: int = 1000, burn_in: int | None = None, init="empty", seed: int = 0, chains: int = 1, scan: str = "systematic", update: str = "refactor", cache: bool = True) -> DataFrame:
     """(chain, iter, mask, k, log_post) after burn-in (default a tenth). Chains run side by side, one task each; the
-    summary travels with the task and no chain ever touches the data. d <= 62, one bit a variable.
+    summary travels with the task and no chain ever touches the data. One bit a variable; beyond 62 variables `mask` is
+    an array of longs.
 
     update: 'refactor' factorizes each subset and remembers it; 'rank1' sweeps one variable at a time (zero prior mean).
     """
     import pyarrow as pa
 
-    if m.d > 62:
-        raise SpecError("masks are one long; select at most 62 variables first")
     if update == "rank1" and prior.prior_mean is not None:
         raise SpecError("update='rank1' needs a zero prior mean")
     burn_in = iters // 10 if burn_in is None else burn_in
-    base = Scorer.of(m, prior, cache)
+    base, d = Scorer.of(m, prior, cache), m.d
 
     def run(batches):
         for batch in batches:
             for chain in batch.column(0).to_pylist():
                 rows = [(chain, *r) for r in _chain(base, iters, init, seed, chain, scan, update) if r[0] > burn_in]
-                cols = list(zip(*rows)) or [[]] * 5
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.float64()))], ["chain", "iter", "mask", "k", "log_post"])
+                cols = [list(c) for c in zip(*rows)] or [[], [], [], [], []]
+                cols[2] = [mask_value(x, d) for x in cols[2]]
+                kinds = (pa.int32(), pa.int32(), pa.int64() if d <= WORD else pa.list_(pa.int64()), pa.int32(), pa.float64())
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds)], ["chain", "iter", "mask", "k", "log_post"])
 
-    return spark.range(0, chains, 1, chains).mapInArrow(run, CHAIN_SCHEMA)
+    return spark.range(0, chains, 1, chains).mapInArrow(run, chain_schema(d))
 
 
 def inclusion(chain: DataFrame, names) -> DataFrame:
     """(variable, probability): share of the sampled masks that hold each variable."""
-    flags = [F.avg(F.shiftright("mask", j).bitwiseAND(1).cast("double")).alias(f"p{j}") for j in range(len(names))]
+    flags = [F.avg(has(chain, j).cast("double")).alias(f"p{j}") for j in range(len(names))]
     stacked = ", ".join(f"'{n}', p{j}" for j, n in enumerate(names))
     return chain.agg(*flags).select(F.expr(f"stack({len(names)}, {stacked}) as (variable, probability)"))
 
 
 def top_models(chain: DataFrame, names, k: int = 10) -> DataFrame:
     """The masks seen most often: mask, variables, frequency, log_post."""
-    total = chain.count()
-    best = chain.groupBy("mask").agg(F.count("*").alias("n"), F.max("log_post").alias("log_post")).orderBy(F.desc("n"), F.desc("log_post"), "mask").limit(k)
-    listed = F.array_compact(F.array(*[F.when(F.shiftright("mask", j).bitwiseAND(1) == 1, F.lit(n)) for j, n in enumerate(names)]))
-    return best.select("mask", listed.alias("variables"), (F.col("n") / F.lit(max(1, total))).alias("frequency"), "log_post")
+    each = chain.groupBy("mask").agg(F.count("*").alias("n"), F.max("log_post").alias("log_post"))
+    best = each.withColumn("frequency", F.col("n") / F.sum("n").over(Window.partitionBy(F.lit(0)))).orderBy(F.desc("n"), F.desc("log_post"), "mask").limit(k)  # distinct masks: no more than draws
+    listed = F.array_compact(F.array(*[F.when(has(chain, j) == 1, F.lit(n)) for j, n in enumerate(names)]))
+    return best.select("mask", listed.alias("variables"), "frequency", "log_post")
 
 
 def size_distribution(chain: DataFrame) -> DataFrame:
-    return chain.groupBy("k").agg((F.count("*") / F.lit(max(1, chain.count()))).alias("frequency"))
+    each = chain.groupBy("k").agg(F.count("*").alias("n"))
+    return each.select("k", (F.col("n") / F.sum("n").over(Window.partitionBy(F.lit(0)))).alias("frequency"))
 
 
 def diagnose_chain(chain: DataFrame) -> DataFrame:
@@ -232,14 +253,14 @@ def enumerate_masks(spark: SparkSession, m: Moments, prior: GPrior = GPrior(), s
     def run(batches):
         for batch in batches:
             masks = batch.column(0).to_pylist()
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([bin(x).count("1") for x in masks], pa.int32()), pa.array([float(base(x)) for x in masks])], ["mask", "k", "log_post"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([x.bit_count() for x in masks], pa.int32()), pa.array([float(base(x)) for x in masks])], ["mask", "k", "log_post"])
 
     n = 1 << m.d
     each = spark.range(0, n, 1, slices or min(64, max(1, n // 256))).mapInArrow(run, "mask long, k int, log_post double")
-    top = each.agg(F.max("log_post").alias("top"))
-    shifted = each.crossJoin(F.broadcast(top)).withColumn("e", F.exp(F.col("log_post") - F.col("top")))  # one row
-    total = shifted.agg(F.sum("e").alias("total"))
-    return shifted.crossJoin(F.broadcast(total)).select("mask", "k", "log_post", (F.col("e") / F.col("total")).alias("probability"))
+    # At most 2^20 rows meet in one task, so each subset is scored once.
+    everything = Window.partitionBy(F.lit(0))
+    shifted = each.withColumn("e", F.exp(F.col("log_post") - F.max("log_post").over(everything)))
+    return shifted.select("mask", "k", "log_post", (F.col("e") / F.sum("e").over(everything)).alias("probability"))
 
 
 def stepwise(m: Moments, direction: str = "both", criterion: str = "bic", prior: GPrior = GPrior(), f_enter: float = 4.0) -> dict:
@@ -259,7 +280,7 @@ def stepwise(m: Moments, direction: str = "both", criterion: str = "bic", prior:
         return max(float(syy - g @ c[on, -1]), 1e-300)
 
     def score(mask: int) -> float:  # smaller is better
-        k, e = bin(mask).count("1"), None
+        k, e = mask.bit_count(), None
         if criterion == "posterior":
             return -post(mask)
         e = sse(mask)
@@ -272,8 +293,8 @@ def stepwise(m: Moments, direction: str = "both", criterion: str = "bic", prior:
         best = None
         for new in moves:
             if criterion == "f":
-                big, small = max(mask, new, key=lambda x: bin(x).count("1")), min(mask, new, key=lambda x: bin(x).count("1"))
-                free = n - bin(big).count("1") - 1
+                big, small = max(mask, new, key=lambda x: x.bit_count()), min(mask, new, key=lambda x: x.bit_count())
+                free = n - big.bit_count() - 1
                 f = (sse(small) - sse(big)) / (sse(big) / free)
                 gain = f - f_enter if new == big else f_enter - f
             else:
@@ -306,7 +327,7 @@ def average_beta(m: Moments, chain: DataFrame, prior: GPrior = GPrior(), top: in
     """Coefficients averaged over the `top` most frequent masks by their frequency."""
     rows = chain.groupBy("mask").count().orderBy(F.desc("count"), "mask").limit(top).collect()
     total = sum(r["count"] for r in rows)
-    return sum((r["count"] / total * posterior_beta(m, r.mask, prior) for r in rows), np.zeros(m.d + 1))
+    return sum((r["count"] / total * posterior_beta(m, mask_number(r.mask), prior) for r in rows), np.zeros(m.d + 1))
 
 
 def sweep_c(spark: SparkSession, m: Moments, cs) -> DataFrame:

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from onepass.design import DesignSpec
 from onepass.moments import Moments, entries, unpack
 from onepass.operators import folds
-from onepass.operators.summarize import NATIVE_ENTRIES, clean, cross_moments, summarize
+from onepass.operators.summarize import NATIVE_ENTRIES, _fill, cross_moments, summarize, values
 
 
 def _cells(p: int):
@@ -23,18 +23,10 @@ def summarize_by(df: DataFrame, spec: DesignSpec, keys: list[str], strategy: str
     vector = np.zeros(p) if shift is None else np.append(0.0, shift)
     m = entries(len(spec.names), spec.y is not None)
     if strategy == "native" or (strategy == "auto" and m <= NATIVE_ENTRIES and spec.packed() is None):
-        cols = spec.columns(df)
-        names = [f"v{i}" for i in range(len(cols))]
-        z = df.select(*keys, *[c.alias(v) for v, (_, c) in zip(names, cols)], *([df[spec.weight].cast("double").alias("w")] if spec.weight else []))
-        if spec.missing == "drop":
-            from onepass.operators.summarize import usable
-
-            for v in z.columns[len(keys) :]:
-                z = z.where(usable(F.col(v)))
-        aggs = cross_moments(names, vector, "w" if spec.weight else None)
-        out = z.groupBy(*keys).agg(*[c.alias(f"m{a}_{b}") for (a, b), c in aggs])
+        aggs = cross_moments([f"v{i}" for i in range(p - 1)], vector, "w" if spec.weight else None, "one")
+        out = values(df, spec, keys).groupBy(*keys).agg(*[c.alias(f"m{a}_{b}") for (a, b), c in aggs], F.count("one").alias("used")).where("used > 0")
         return out.select(*keys, F.array(*[F.col(f"m{a}_{b}") for (a, b), _ in aggs]).alias("packed"))
-    fold = folds.fold_by_key(p, spec.y is not None, spec.weight is not None, spec.packed() is not None, spec.missing, vector, keys)
+    fold = folds.fold_by_key(p, spec.y is not None, spec.weight is not None, spec.packed() is not None, spec.missing, vector, keys, _fill(df, spec))
     schema = ", ".join([f"`{k}` {df.schema[k].dataType.simpleString()}" for k in keys] + ["packed array<double>"])
     parts = spec.project(df, keys).mapInArrow(fold, schema)
     sums = parts.groupBy(*keys).agg(*[F.sum(F.get("packed", F.lit(i))).alias(f"s{i}") for i in range(m)]) if m <= 400 else None
@@ -96,7 +88,7 @@ def summarize_by_grouped_map(df: DataFrame, spec: DesignSpec, keys: list[str]) -
     import pyarrow as pa
 
     p = len(spec.names) + 1 + (spec.y is not None)
-    args = (p, spec.y is not None, spec.weight is not None, spec.packed() is not None, spec.missing, None)
+    args = (p, spec.y is not None, spec.weight is not None, spec.packed() is not None, spec.missing, _fill(df, spec))
 
     def one(key, table):
         total = np.zeros((p, p))

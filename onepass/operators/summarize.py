@@ -2,8 +2,8 @@
 
 native  one aggregate for each distinct entry, partial and final hash aggregation in the JVM; for few variables
 arrow   each task folds Arrow batches with a BLAS product and emits one packed row; the default beyond
-tiled   the matrix is cut into tiles that are summed by key, for matrices larger than a task's memory
-sparse  coordinates of non-zero values are multiplied within a row; for mostly zero points
+tiled   the matrix is cut into tiles, folded in groups that fit a task, for matrices larger than a task's memory
+sparse  coordinates of non-zero values are multiplied within rows of equal count; for mostly zero points
 tree    the classic tree aggregation over an RDD, for comparison
 """
 
@@ -47,21 +47,23 @@ def choose(spec: DesignSpec, exact: bool = False) -> Plan:
 def summarize(df: DataFrame, spec: DesignSpec, strategy: str = "auto", shift="none", exact: bool = False, form: str = "block", triangular: bool = True, tile: int = 2048) -> Moments:
     """The summary of `df` under `spec`.
 
-    shift: 'none', 'pilot' (means of the first rows of a partition or two; a point near the data is all that is needed)
-    or a vector for x and y. exact: integer columns only, summed as decimals, equal in any order. form and triangular:
+    shift: 'none', 'pilot' (a point near the data; with the arrow strategy, which 'auto' then takes, each task takes the
+    mean of its first batch and the parts are brought to one point as they are added, so there is still one scan; the
+    others read some rows first) or a vector for x and y. exact: integer columns only, summed as decimals, equal in any order. form and triangular:
     block product or sum of outer products, half or full square (arrow strategy).
     """
     plan = choose(spec, exact)
-    strategy = plan.strategy if strategy == "auto" else strategy
+    own = isinstance(shift, str) and shift == "pilot"
+    if strategy == "auto":
+        strategy = "arrow" if own and plan.matrix_bytes <= TASK_BYTES else plan.strategy
     began = time.perf_counter()
     vector = np.zeros(plan.p)
-    if isinstance(shift, str):
-        if shift == "pilot":
-            vector = pilot(df, spec)
-        elif shift != "none":
-            raise SpecError(f"shift={shift!r}")
-    else:
+    if own:
+        vector = "pilot" if strategy == "arrow" and not exact else pilot(df, spec)
+    elif not isinstance(shift, str):
         vector[1:] = np.asarray(shift, float)
+    elif shift != "none":
+        raise SpecError(f"shift={shift!r}")
     if exact:
         out = _exact(df, spec)
     elif strategy == "native":
@@ -94,31 +96,44 @@ def pilot(df: DataFrame, spec: DesignSpec, rows: int = 1000) -> np.ndarray:
 
 
 def usable(column):
-    return column.isNotNull() & ~F.isnan(column) & (F.abs(column) != float("inf"))
+    """Neither null, NaN nor infinite; names the column once, so an expression behind it is computed once."""
+    return F.coalesce(column * 0.0 == 0.0, F.lit(False))
 
 
-def clean(df: DataFrame, spec: DesignSpec) -> tuple[DataFrame, int]:
-    """Projected rows (v0 .. and w) under the missing policy, all in native expressions."""
-    names = [f"v{i}" for i in range(len(spec.columns(df)))]
-    z = df.select(*[c.alias(v) for v, (_, c) in zip(names, spec.columns(df))], *([df[spec.weight].cast("double").alias("w")] if spec.weight else []))
+def values(df: DataFrame, spec: DesignSpec, keep: list[str] | None = None) -> DataFrame:
+    """keep, v0 .. (x, then y), w when weighted, and one: 1.0, or null in rows that the missing policy leaves out, whose
+    other values are null, too. No filter: a filter would be pushed below the projection and compute each expression
+    again, and sums pass over nulls anyhow."""
+    keep = list(keep or [])
+    cols = spec.columns(df)
+    names = [f"v{i}" for i in range(len(cols))]
+    weight = ["w"] if spec.weight else []
+    z = df.select(*[df[k] for k in keep], *[c.alias(v) for v, (_, c) in zip(names, cols)], *([df[spec.weight].cast("double").alias("w")] if weight else []))
+    must = weight
     if spec.missing == "drop":
-        for v in z.columns:
-            z = z.where(usable(F.col(v)))
-    elif spec.missing in ("zero", "mean"):
-        fill = {v: 0.0 for v in names}
-        if spec.missing == "mean":
-            got = z.agg(*[F.avg(F.when(usable(F.col(v)), F.col(v))).alias(v) for v in names]).first()
-            fill = {v: got[v] or 0.0 for v in names}
-        z = z.select(*[F.when(usable(F.col(v)), F.col(v)).otherwise(fill[v]).alias(v) for v in names], *(["w"] if spec.weight else []))
+        must = [*names, *weight]
+    elif spec.missing == "error":
+        z = z.select(*keep, *[F.when(usable(F.col(v)), F.col(v)).otherwise(F.raise_error(F.lit(f"missing value in {v}"))).alias(v) for v in names], *weight)
     else:
-        z = z.select(*[F.when(usable(F.col(v)), F.col(v)).otherwise(F.raise_error(F.lit(f"missing value in {v}"))).alias(v) for v in names], *(["w"] if spec.weight else []))
-    return z, len(names)
+        fill = _fill(df, spec)
+        z = z.select(*keep, *[F.when(usable(F.col(v)), F.col(v)).otherwise(0.0 if fill is None else float(fill[i + 1])).alias(v) for i, v in enumerate(names)], *weight)
+    if not must:
+        return z.withColumn("one", F.lit(1.0))
+    ok = must[0] and F.coalesce(sum((F.col(v) * 0.0 for v in must[1:]), F.col(must[0]) * 0.0) == 0.0, F.lit(False))
+    z = z.select(*keep, *names, *weight, ok.alias("ok"))
+    return z.select(*keep, *[F.when(F.col("ok"), F.col(v)).alias(v) for v in [*names, *weight]], F.when(F.col("ok"), 1.0).alias("one"))
+
+
+def clean(df: DataFrame, spec: DesignSpec) -> tuple[DataFrame, int]:
+    """The rows of `values` that count, for strategies and rivals that need rows; and the number of variables."""
+    z = values(df, spec).where("one is not null").drop("one")
+    return z, len(z.columns) - (spec.weight is not None)
 
 
-def cross_moments(names: list[str], shift=None, weight: str | None = None):
+def cross_moments(names: list[str], shift=None, weight: str | None = None, one: str | None = None):
     """The aggregates, one for each distinct entry: a list of ((a, b), Column). Usable in any groupBy().agg()."""
     shift = np.zeros(len(names) + 1) if shift is None else shift
-    v = [F.lit(1.0), *((F.col(c) - float(s)) if s else F.col(c) for c, s in zip(names, shift[1:]))]
+    v = [F.col(one) if one else F.lit(1.0), *((F.col(c) - float(s)) if s else F.col(c) for c, s in zip(names, shift[1:]))]
     w = F.col(weight) if weight else None
     out = []
     for a in range(len(v)):
@@ -129,13 +144,14 @@ def cross_moments(names: list[str], shift=None, weight: str | None = None):
 
 
 def _native(df: DataFrame, spec: DesignSpec, vector: np.ndarray) -> Moments:
-    z, k = clean(df, spec)
-    aggs = cross_moments([f"v{i}" for i in range(k)], vector, "w" if spec.weight else None)
-    row = z.agg(*[c.alias(f"m{a}_{b}") for (a, b), c in aggs]).first()
+    z = values(df, spec)
+    k = len(vector) - 1
+    aggs = cross_moments([f"v{i}" for i in range(k)], vector, "w" if spec.weight else None, "one")
+    row = z.agg(*[c.alias(f"m{a}_{b}") for (a, b), c in aggs], (F.count(F.lit(1)) - F.count("one")).alias("dropped")).first()
     mat = np.zeros((k + 1, k + 1))
     for (a, b), _ in aggs:
         mat[a, b] = mat[b, a] = row[f"m{a}_{b}"] or 0.0
-    return _moments(spec, mat, vector)
+    return _moments(spec, mat, vector, row.dropped)
 
 
 def exact_long(df: DataFrame, columns: list[str], precision: int = 18) -> DataFrame:
@@ -171,84 +187,79 @@ def _fill(df: DataFrame, spec: DesignSpec) -> np.ndarray | None:
 
 
 def partials(df: DataFrame, spec: DesignSpec, vector=None, form: str = "block", triangular: bool = True) -> DataFrame:
-    """One packed matrix for each task with rows. The projection is native, so only its columns are read."""
+    """One packed matrix for each task with rows, about the point in `shift`. The projection is native, so only its
+    columns are read. vector: that point, None for zero, 'pilot' for one of each task's own."""
     size = len(spec.names) + 1 + (spec.y is not None)
-    fold = folds.fold_blocks(size, spec.y is not None, spec.weight is not None, spec.packed() is not None, spec.missing, np.zeros(size) if vector is None else vector, _fill(df, spec), form, triangular)
+    own = isinstance(vector, str)
+    fold = folds.fold_blocks(size, spec.y is not None, spec.weight is not None, spec.packed() is not None, spec.missing, None if own else np.zeros(size) if vector is None else vector, _fill(df, spec), form, triangular)
     return spec.project(df).mapInArrow(fold, folds.FOLD_SCHEMA)
 
 
-def combine(parts: DataFrame, tasks: int) -> tuple[np.ndarray | None, int]:
-    """The sum of the packed matrices, in the order of their parts. With many of them, about sqrt(tasks) combiners add
-    most of them first, so that the driver gets few."""
+def combine(parts: DataFrame, tasks: int) -> tuple[np.ndarray | None, np.ndarray | None, int]:
+    """(packed sum, its point, rows left out) of the packed matrices, in the order of their parts. With many of them,
+    about sqrt(tasks) combiners add most of them first, so that the driver gets few."""
     if tasks > COLLECT_PARTS:
         few = int(np.sqrt(tasks)) + 1
         parts = parts.repartition(few, F.pmod("part", F.lit(few))).mapInArrow(folds.add_packed, folds.FOLD_SCHEMA)
-    rows = sorted(parts.collect(), key=lambda r: r.part)
-    if not rows:
-        return None, 0
-    total, lost = np.zeros(len(rows[0].packed)), np.zeros(len(rows[0].packed))
-    for r in rows:  # compensated, so many parts lose no digits
-        x = np.asarray(r.packed) - lost
-        new = total + x
-        lost = (new - total) - x
-        total = new
-    return total, sum(r.dropped for r in rows)
-
-
-def _arrow(df: DataFrame, spec: DesignSpec, vector: np.ndarray, form: str, triangular: bool) -> Moments:
+    return folds.merged(parts.collect())
+
+
+def _arrow(df: DataFrame, spec: DesignSpec, vector, form: str, triangular: bool) -> Moments:
     parts = partials(df, spec, vector, form, triangular)
-    total, dropped = combine(parts, parts.rdd.getNumPartitions())
-    size = len(vector)
-    return _moments(spec, np.zeros((size, size)) if total is None else unpack(total, size), vector, dropped)
+    total, point, dropped = combine(parts, parts.rdd.getNumPartitions())
+    size = len(spec.names) + 1 + (spec.y is not None)
+    return _moments(spec, np.zeros((size, size)) if total is None else unpack(total, size), point, dropped)
 
 
 def _tree(df: DataFrame, spec: DesignSpec, vector: np.ndarray, depth: int = 2) -> Moments:
-    z, k = clean(df, spec)
-    weighted = spec.weight is not None
+    z = values(df, spec)
+    k, weighted = len(vector) - 1, spec.weight is not None
 
     def add(total, row):
+        if row[-1] is None:
+            return total[0], total[1] + 1
         x = np.append(1.0, row[:k]) - vector
-        return total + np.outer(x, x) * (row[k] if weighted else 1.0)
+        return total[0] + np.outer(x, x) * (row[k] if weighted else 1.0), total[1]
 
-    mat = z.rdd.map(tuple).treeAggregate(np.zeros((k + 1, k + 1)), add, lambda a, b: a + b, depth)
-    return _moments(spec, mat, vector)
+    mat, dropped = z.rdd.map(tuple).treeAggregate((np.zeros((k + 1, k + 1)), 0), add, lambda a, b: (a[0] + b[0], a[1] + b[1]), depth)
+    return _moments(spec, mat, vector, dropped)
 
 
-def tiled_long(df: DataFrame, spec: DesignSpec, vector=None, tile: int = 2048) -> DataFrame:
-    """(ti, tj, packed): tiles of the matrix, row-major, ti <= tj; no task holds more than one tile's sums at a time
-    beside a batch, and tiles are added by key."""
-    import pyarrow as pa
+def _tiles(df: DataFrame, spec: DesignSpec, vector, tile: int, task_bytes: int) -> DataFrame:
+    """(ti, tj, r, body): summed rows of tiles as bytes, ti <= tj; the count of rows left out as tile -1.
 
+    The tiles are dealt into groups that fit `task_bytes` together. Each group is a fold of its own over the data, which
+    sums its tiles in memory and ships every row of them once a task; rows are then added where they meet, a row at a
+    time. So neither the shuffle nor any task's memory grows with the number of batches.
+    """
     size = len(spec.names) + 1 + (spec.y is not None)
     vector = np.zeros(size) if vector is None else vector
     cuts = [*range(0, size, tile), size]
     pairs = [(i, j) for i in range(len(cuts) - 1) for j in range(i, len(cuts) - 1)]
+    per_group = max(1, task_bytes // (8 * tile * tile))
     args = (size, spec.y is not None, spec.weight is not None, spec.packed() is not None, spec.missing, _fill(df, spec))
+    out = None
+    for at in range(0, len(pairs), per_group):
+        one = spec.project(df).mapInArrow(folds.fold_tiles(pairs[at : at + per_group], cuts, vector, args, at == 0), folds.TILE_SCHEMA)
+        out = one if out is None else out.union(one)
+    return out.repartition("ti", "tj", "r").sortWithinPartitions("ti", "tj", "r").mapInArrow(folds.add_tile_rows, folds.TILE_SCHEMA)
+
 
-    def run(batches):
-        # Tiles go out batch by batch: the shuffle adds them, and memory stays at a batch and a tile.
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            z, w, _ = folds.block_of(batch, *args)
-            z = z - vector
-            for i, j in pairs:
-                left = z[:, cuts[i] : cuts[i + 1]]
-                block = left.T @ (z[:, cuts[j] : cuts[j + 1]] if w is None else z[:, cuts[j] : cuts[j + 1]] * w[:, None])
-                yield pa.RecordBatch.from_arrays([pa.array([i], pa.int32()), pa.array([j], pa.int32()), pa.array([block.ravel().tolist()], pa.list_(pa.float64()))], ["ti", "tj", "packed"])
-
-    tiles = spec.project(df).mapInArrow(run, "ti int, tj int, packed array<double>")
-    each = tiles.select("ti", "tj", F.posexplode("packed").alias("k", "v")).groupBy("ti", "tj", "k").agg(F.sum("v").alias("v"))
-    width = F.when(F.col("tj") == len(cuts) - 2, F.lit(size - cuts[-2])).otherwise(F.lit(tile))
-    a, b = F.col("ti") * tile + F.floor(F.col("k") / width), F.col("tj") * tile + F.col("k") % width
-    return each.select(a.cast("int").alias("a"), b.cast("int").alias("b"), "v").where("a <= b")
+def tiled_long(df: DataFrame, spec: DesignSpec, vector=None, tile: int = 2048, task_bytes: int = TASK_BYTES) -> DataFrame:
+    """(a, b, v), a <= b, of a matrix of any width; it stays distributed."""
+    return _tiles(df, spec, vector, tile, task_bytes).where("ti >= 0").mapInArrow(folds.tile_entries(tile), "a int, b int, v double")
 
 
 def _tiled(df: DataFrame, spec: DesignSpec, vector: np.ndarray, tile: int) -> Moments:
-    mat = np.zeros((len(vector),) * 2)
-    for r in tiled_long(df, spec, vector, tile).collect():  # only where the whole fits the driver; else use tiled_long
-        mat[r.a, r.b] = mat[r.b, r.a] = r.v
-    return _moments(spec, mat, vector)
+    mat, dropped = np.zeros((len(vector),) * 2), 0
+    for batch in _tiles(df, spec, vector, tile, TASK_BYTES).toArrow().to_batches():  # only where the whole fits the driver; else use tiled_long
+        for ti, tj, r, body in zip(*(c.to_pylist() for c in batch.columns)):
+            x = np.frombuffer(body)
+            if ti < 0:
+                dropped = int(x[0])
+            else:
+                mat[ti * tile + r, tj * tile : tj * tile + len(x)] = x
+    return _moments(spec, np.triu(mat) + np.triu(mat, 1).T, vector, dropped)
 
 
 def sparse_long(df: DataFrame, idx: str, val: str) -> DataFrame:
@@ -258,12 +269,19 @@ def sparse_long(df: DataFrame, idx: str, val: str) -> DataFrame:
 
 
 def _sparse(df: DataFrame, spec: DesignSpec) -> Moments:
+    """Rows that are left out travel as a null list, and are counted as the entry (-1, -1)."""
     if spec.weight:
         raise SpecError("the sparse strategy takes no weight")
-    z, k = clean(df, spec)
+    z = values(df, spec)
+    k = len(z.columns) - 1
     kept = F.filter(F.array(*[F.struct(F.lit(i + 1).alias("i"), F.col(f"v{i}").alias("v")) for i in range(k)]), lambda s: s["v"] != 0)
-    rows = z.select(kept.alias("s")).select(F.col("s.i").alias("idx"), F.col("s.v").alias("val"))
-    return Moments.from_long(sparse_long(rows, "idx", "val"), spec.names, spec.y_name)
+    rows = z.select(F.when(F.col("one").isNotNull(), kept).alias("s")).select(F.col("s.i").alias("idx"), F.col("s.v").alias("val"))
+    found = {(r.a, r.b): r.v for r in sparse_long(rows, "idx", "val").collect()}  # one row an entry
+    dropped = int(found.pop((-1, -1), 0))
+    mat = np.zeros((k + 1, k + 1))
+    for (a, b), v in found.items():
+        mat[a, b] = mat[b, a] = v
+    return _moments(spec, mat, None, dropped)
 
 
 def summarize_sample(df: DataFrame, spec: DesignSpec, fraction: float, seed: int = 0, scale_up: bool = False) -> tuple[Moments, np.ndarray]:

@@ -24,6 +24,7 @@ from onepass.operators.layout import replicate_columns, replicate_rows
 from onepass.operators.relational import anti, as_of_join, band_join, interval_join, salted_sum, semi, top_k
 from onepass.operators.summarize import exact_long, summarize, summarize_progressive, summarize_sample, tiled_long
 from onepass.sources.tables import table
+from onepass import subset_sql as S
 from onepass.streaming.windows import run_to_memory, summarize_stream
 
 # ---- designs ------------------------------------------------------------------------------------------------------
@@ -496,8 +497,13 @@ def varsel_top_model(spark, d):
     return top_models(sample_masks(spark, _doc_moments(spark, d), seed=1), DOC_NAMES, 1).select("mask", F.concat_ws(",", "variables").alias("variables"))
 
 
+def _median(chain: DataFrame, names) -> DataFrame:
+    """The median model: variables in more than half of the draws."""
+    return inclusion(chain, names).select("variable", (F.col("probability") > 0.5).alias("selected"))
+
+
 def varsel_inclusion(spark, d):
-    return inclusion(sample_masks(spark, _doc_moments(spark, d), seed=1, chains=4), DOC_NAMES)
+    return _median(sample_masks(spark, _doc_moments(spark, d), seed=1, chains=4), DOC_NAMES)
 
 
 def varsel_models(spark, d):
@@ -509,11 +515,11 @@ def varsel_sizes(spark, d):
 
 
 def varsel_rank1(spark, d):
-    return inclusion(sample_masks(spark, _doc_moments(spark, d), seed=1, chains=4, update="rank1"), DOC_NAMES)
+    return _median(sample_masks(spark, _doc_moments(spark, d), seed=1, chains=4, update="rank1"), DOC_NAMES)
 
 
 def varsel_random_scan(spark, d):
-    return inclusion(sample_masks(spark, _doc_moments(spark, d), seed=1, chains=4, scan="random", init="full"), DOC_NAMES)
+    return _median(sample_masks(spark, _doc_moments(spark, d), seed=1, chains=4, scan="random", init="full"), DOC_NAMES)
 
 
 def varsel_convergence(spark, d):
@@ -526,8 +532,11 @@ def varsel_average_beta(spark, d):
     return frame(spark, [(n, float(v)) for n, v in zip(["intercept", *DOC_NAMES], b)], "variable string, beta double")
 
 
+C_SWEEP = [40, 400, 4000, 40000]
+
+
 def varsel_c_sweep(spark, d):
-    return sweep_c(spark, _doc_moments(spark, d), [40, 400, 4000, 40000]).select("c", F.round("expected_k", 4).alias("expected_k"))
+    return sweep_c(spark, _doc_moments(spark, d), C_SWEEP).select("c", F.round("expected_k", 4).alias("expected_k"))
 
 
 VS_NOISE = [LI[3], LI[4], LI[1], ("p_size",) * 3, ("p_retailprice",) * 3]
@@ -541,7 +550,17 @@ def varsel_planted(spark, d):
     return got.select("variable", (F.col("probability") > 0.9).alias("selected"))
 
 
-VARSEL_PLANTED_SQL = "SELECT * FROM (VALUES " + ", ".join(f"('{c[0]}', {i < 3})" for i, c in enumerate([*PLANT_X, *VS_NOISE])) + ") AS t(variable, selected)"
+PLANT_VS = [*PLANT_X, *VS_NOISE]
+PLANT_VS_SQL = "lineitem JOIN part ON l_partkey = p_partkey"
+
+
+def varsel_wide100(spark, d):
+    """The same eight variables repeated until there are 100, so that masks are wider than a long and most subsets are
+    singular: a variable is selected if one of its copies is in more than half of the draws."""
+    df = table(spark, d, "lineitem").join(table(spark, d, "part"), F.col("l_partkey") == F.col("p_partkey"))
+    m = summarize(df, replicate_columns(spec(PLANT_VS, PLANTED), 100), shift="pilot")
+    got = inclusion(sample_masks(spark, m, iters=1000, seed=3, update="rank1", chains=2), m.names)
+    return got.groupBy(F.substring_index("variable", "#", 1).alias("variable")).agg((F.sum("probability") > 0.5).alias("selected"))
 
 
 def stepwise_documents(spark, d):
@@ -736,14 +755,18 @@ PIVOT_SQL = "SELECT l_linenumber, count(*) FILTER (l_returnflag = 'A') AS \"A\",
 def _catalog():
     """name: (query, SQL or None)."""
     gj = lambda source, xs, y, where="": solve_sql(source, [(c[0], c[2]) for c in xs], y, where=where)
-    docs = "documents JOIN labels USING (doc_id)"
+    docs, some = "documents JOIN labels USING (doc_id)", "WHERE n_chars > 0"
+    doc_x, plant_x = [c[2] for c in DOC], [c[2] for c in PLANT_X]
+    scores = S.posterior(docs, doc_x, "quality", some)
+    ks = [f"SELECT {float(c)!r}::DOUBLE AS c, round(expected_k, 4) AS expected_k FROM ({S.posterior(docs, doc_x, 'quality', some, c)} SELECT sum(k * probability) AS expected_k FROM scores)" for c in C_SWEEP]
+    fold = lambda k: S.judged("lineitem", plant_x, PLANTED[2], f"l_orderkey % 5 <> {k}", f"l_orderkey % 5 = {k}", f"CAST({k} AS INTEGER) AS fold, CAST(n AS DOUBLE) AS n, round(mse, 4) AS mse")
     return {
         "moments_lineitem_exact": (moments_lineitem_exact, cells_sql("lineitem", [c[2] for c in CENTS], exact_sql, kind="HUGEINT")),
         "moments_lineitem_native": (_summary("native"), LI_SQL),
         "moments_lineitem_arrow": (_summary("arrow"), LI_SQL),
         "moments_lineitem_arrow_shifted": (_summary("arrow", shift="pilot"), LI_SQL),
         "moments_lineitem_arrow_outer": (_summary("arrow", form="outer"), LI_SQL),
-        "moments_lineitem_arrow_square": (_summary("arrow", form="outer", triangular=False), None),
+        "moments_lineitem_arrow_square": (_summary("arrow", form="outer", triangular=False), LI_SQL),
         "moments_lineitem_tree": (_summary("tree"), LI_SQL),
         "moments_lineitem_tiled": (_long(tiled_long, None, 3), LI_SQL),
         "moments_lineitem_sparse_rows": (_summary("sparse"), LI_SQL),
@@ -791,22 +814,23 @@ def _catalog():
         "linreg_singular": (linreg_singular, gj("lineitem", PLANT_X, PLANTED[2])),
         "linreg_residuals": (linreg_residuals, LINREG_RESIDUALS_SQL),
         "linreg_predict": (linreg_predict, "SELECT p_partkey, round(900 + (p_partkey % 1000) / 10.0, 5) AS prediction FROM part"),
-        "linreg_cv": (linreg_cv, None),
-        "linreg_holdout": (linreg_holdout, None),
-        "linreg_ridge": (linreg_ridge, None),
-        "linreg_collinearity": (linreg_collinearity, None),
-        "varsel_exhaustive_documents": (varsel_exhaustive_documents, None),
-        "varsel_top_model": (varsel_top_model, None),
-        "varsel_inclusion": (varsel_inclusion, None),
+        "linreg_cv": (linreg_cv, " UNION ALL ".join(f"SELECT * FROM ({fold(k)})" for k in range(5))),
+        "linreg_holdout": (linreg_holdout, S.judged("lineitem", plant_x, PLANTED[2], "l_orderkey % 10 <> 0", "l_orderkey % 10 = 0", "CAST(n AS DOUBLE) AS n, round(mse, 5) AS mse, round(r2, 7) AS r2")),
+        "linreg_ridge": (linreg_ridge, S.ridged("lineitem", [c[0] for c in PLANT_X], plant_x, PLANTED[2], [0.0, 1e3, 1e6])),
+        "linreg_collinearity": (linreg_collinearity, S.inflation(docs, DOC_NAMES, doc_x, some)),
+        "varsel_exhaustive_documents": (varsel_exhaustive_documents, scores + "SELECT mask, k, round(probability, 5) AS probability FROM scores"),
+        "varsel_top_model": (varsel_top_model, scores + f"SELECT mask, {S.chosen(DOC_NAMES)} AS variables FROM scores ORDER BY probability DESC LIMIT 1"),
+        "varsel_inclusion": (varsel_inclusion, S.included(scores, DOC_NAMES)),
         "varsel_models": (varsel_models, None),
         "varsel_sizes": (varsel_sizes, None),
-        "varsel_rank1": (varsel_rank1, None),
-        "varsel_random_scan": (varsel_random_scan, None),
+        "varsel_rank1": (varsel_rank1, S.included(scores, DOC_NAMES)),
+        "varsel_random_scan": (varsel_random_scan, S.included(scores, DOC_NAMES)),
         "varsel_convergence": (varsel_convergence, None),
         "varsel_average_beta": (varsel_average_beta, None),
-        "varsel_c_sweep": (varsel_c_sweep, None),
-        "varsel_planted": (varsel_planted, VARSEL_PLANTED_SQL),
-        "stepwise_documents": (stepwise_documents, None),
+        "varsel_c_sweep": (varsel_c_sweep, " UNION ALL ".join(ks)),
+        "varsel_planted": (varsel_planted, S.included(S.posterior(PLANT_VS_SQL, [c[2] for c in PLANT_VS], PLANTED[2]), [c[0] for c in PLANT_VS])),
+        "varsel_wide100": (varsel_wide100, S.included(S.posterior(PLANT_VS_SQL, [c[2] for c in PLANT_VS], PLANTED[2]), [c[0] for c in PLANT_VS])),
+        "stepwise_documents": (stepwise_documents, S.stepwise(scores, DOC_NAMES)),
         "classify_embeddings": (classify_embeddings, None),
         "join_as_of": (join_as_of, JOIN_AS_OF_SQL),
         "join_interval": (join_interval, JOIN_INTERVAL_SQL),

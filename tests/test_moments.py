@@ -10,7 +10,7 @@ from onepass.moments import CentralMoments, Moments, entries, pack, unpack
 from onepass.operators import baselines as B
 from onepass.operators.grouped import append_rows, delete_rows, moments_of, rollup, summarize_by, summarize_by_grouped_map, to_long
 from onepass.operators.layout import from_vertical, pivot_vertical, replicate_columns, replicate_rows, to_packed, to_vertical
-from onepass.operators.summarize import choose, exact_long, summarize, summarize_progressive, summarize_sample
+from onepass.operators.summarize import choose, exact_long, summarize, summarize_progressive, summarize_sample, tiled_long
 
 HAND = [(1.0, 2.0), (2.0, 4.0), (3.0, 7.0)]
 
@@ -215,3 +215,71 @@ def test_packing_and_choice():
 def test_too_wide(spark):
     with pytest.raises(TooWide):
         summarize(spark.createDataFrame([([0.0],)], "v array<double>"), DesignSpec(ArrayColumn("v", 20_000)), "arrow")
+
+
+def test_rows_left_out_are_counted_by_every_strategy(spark):
+    df = spark.createDataFrame([(1.0, 2.0), (None, 1.0), (3.0, float("nan")), (4.0, float("inf")), (5.0, 6.0)], "a double, b double").repartition(3)
+    for strategy in ("native", "arrow", "tree", "sparse", "tiled", "auto"):
+        m = summarize(df, DesignSpec(("a", "b")), strategy)
+        assert (m.n, m.dropped) == (2, 3), strategy
+        assert np.allclose(m.full(), [[2, 6, 8], [6, 26, 32], [8, 32, 40]])
+    m = summarize(df, DesignSpec(("a", "b")), shift="pilot")
+    assert (m.n, m.dropped) == (2, 3) and np.allclose(m.full()[1:, 1:], [[26, 32], [32, 40]])
+
+
+@pytest.mark.parametrize("strategy", ["native", "arrow"])
+def test_missing_policies_of_groups(spark, strategy):
+    from onepass.operators.grouped import moments_of, summarize_by, summarize_by_grouped_map
+
+    df = spark.createDataFrame([("k", 2.0), ("k", None), ("k", 10.0), ("l", float("nan"))], "g string, a double")
+    mean = DesignSpec("a", missing="mean")
+    whole = summarize(df, mean)
+    got = {r.g: moments_of(r, mean) for r in summarize_by(df, mean, ["g"], strategy).collect()}
+    assert got["k"].full()[0, 1] == 18.0 and np.allclose((got["k"] + got["l"]).full(), whole.full())
+    assert {r.g: list(r.packed) for r in summarize_by_grouped_map(df, mean, ["g"]).collect()} == {g: m.mat[np.triu_indices(2)].tolist() for g, m in got.items()}
+    assert [r.g for r in summarize_by(df, DesignSpec("a"), ["g"], strategy).collect()] == ["k"]
+    with pytest.raises(Exception, match="missing"):
+        summarize_by(df, DesignSpec("a", missing="error"), ["g"], strategy).collect()
+
+
+def test_tiles_equal_one_product(spark):
+    rng = np.random.default_rng(3)
+    x = rng.standard_normal((300, 70))
+    df = spark.createDataFrame([(r.tolist(),) for r in x], "x array<double>").repartition(4)
+    s = DesignSpec(ArrayColumn("x", 70))
+    z = np.column_stack([np.ones(300), x])
+    for tile, room in ((16, 1), (32, 20_000), (100, 1 << 30)):
+        got = np.zeros((71, 71))
+        for r in tiled_long(df, s, tile=tile, task_bytes=room).collect():
+            got[r.a, r.b] = got[r.b, r.a] = r.v
+        assert np.allclose(got, z.T @ z)
+
+
+def test_sparse_rows_in_pieces(spark, monkeypatch):
+    from onepass.operators import folds
+    from onepass.operators.summarize import sparse_long
+
+    rng = np.random.default_rng(4)
+    rows, want = [], {}
+    for _ in range(200):
+        at = rng.permutation(50)[: rng.integers(0, 6)] + 1
+        v = rng.standard_normal(len(at))
+        rows.append((at.tolist(), v.tolist()))
+        full = {0: 1.0, **dict(zip(at.tolist(), v.tolist()))}
+        for a in full:
+            for b in full:
+                if a <= b:
+                    want[a, b] = want.get((a, b), 0.0) + full[a] * full[b]
+    monkeypatch.setattr(folds, "SPARSE_PAIRS", 64)
+    got = {(r.a, r.b): r.v for r in sparse_long(spark.createDataFrame(rows, "i array<int>, v array<double>"), "i", "v").collect()}
+    assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-9 for k in want)
+
+
+def test_two_levels_of_parts(spark, monkeypatch):
+    from onepass.operators import summarize as module
+
+    monkeypatch.setattr(module, "COLLECT_PARTS", 4)
+    df = spark.range(1000).selectExpr("id + 1e6 as a", "id % 7 as b").repartition(9)
+    for shift in ("none", "pilot"):
+        m = summarize(df, DesignSpec(("a", "b")), "arrow", shift=shift)
+        assert m.n == 1000 and np.allclose(m.central(), 999 * np.cov(np.array([[i + 1e6, i % 7] for i in range(1000)]).T), rtol=1e-6)

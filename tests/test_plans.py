@@ -46,3 +46,25 @@ def test_formats(spark, sf, tmp_path):
     for kind in ("parquet", "orc", "csv", "json"):
         write(df, str(tmp_path / kind), kind)
         assert read(spark, str(tmp_path / kind), kind, "r_regionkey int, r_name string").count() == 5
+
+
+def test_a_pilot_costs_no_scan(spark, sf):
+    """shift='pilot' submits one job over one scan: rows are read once."""
+    df = table(spark, sf, "lineitem")
+    seen = spark.sparkContext.accumulator(0)
+    from pyspark.sql import functions as F
+
+    count = F.udf(lambda x: (seen.add(1), x)[1], "double")
+    from onepass.operators.summarize import summarize
+
+    m = summarize(df.withColumn("q", count("l_quantity")), DesignSpec(("q", "l_tax")), shift="pilot")
+    assert m.n == 6000 and seen.value == 6000
+
+
+def test_each_expression_is_computed_once(spark, sf):
+    from onepass.operators.summarize import cross_moments, values
+    from onepass.workloads import DOC, labelled, spec
+
+    z = values(labelled(spark, sf), spec(DOC))
+    plan = z.agg(*[c.alias(f"m{a}_{b}") for (a, b), c in cross_moments([f"v{i}" for i in range(6)], None, None, "one")])._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("translate(") == 3
