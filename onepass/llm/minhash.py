@@ -25,6 +25,8 @@ from onepass.llm.common import Scratch, WordIds, components, list_array, mix, sh
 SIGMAS = 6.0
 BITMAP_BITS = 24
 OUTSIDE_BLOCK, MEMBER_BLOCK = 256, 2048  # members of a bucket that meet in one task
+SET_BLOCK = 1 << 20  # shingles that they have together, so that large sets make more blocks
+TABLE = 4_000_000  # 0/1 numbers of four bytes that a comparison holds at once, twice
 
 
 def tune_bands(threshold: float, miss: float, rows: int) -> int:
@@ -208,11 +210,12 @@ def link_classes(classes: DataFrame, sets_of, num: int, den: int, k: int, scratc
     scratch.drop(live, dealt)
     # What is open in a bucket: members outside its largest component, against all others. In blocks, inside a task,
     # so that only links come out; sets travel once for each block that they meet.
-    named = rest.join(comp, "id", "left").select("key", "id", F.coalesce("component", "id").alias("component"))
-    parts = named.groupBy("key", "component").agg(F.count("*").alias("n"))
-    most = parts.groupBy("key").agg(F.max(F.struct("n", "component")).alias("t"), F.sum("n").alias("m"), F.count("*").alias("c")).where("c > 1")
-    most = most.select("key", F.col("t.component").alias("top"), F.ceil((F.col("m") - F.col("t.n")) / OUTSIDE_BLOCK).cast("int").alias("obs"), F.ceil(F.col("m") / MEMBER_BLOCK).cast("int").alias("mbs"))
-    placed = scratch.table(named.join(most, "key"))
+    named = rest.join(comp, "id", "left").join(slim.select("id", F.col("n").alias("size")), "id").select("key", "id", "size", F.coalesce("component", "id").alias("component"))
+    parts = named.groupBy("key", "component").agg(F.count("*").alias("n"), F.sum("size").alias("size"))
+    most = parts.groupBy("key").agg(F.max(F.struct("n", "component", "size")).alias("t"), F.sum("n").alias("m"), F.sum("size").alias("size"), F.count("*").alias("c")).where("c > 1")
+    blocks = lambda n, size, block: F.ceil(F.greatest(n / block, size / SET_BLOCK)).cast("int")
+    most = most.select("key", F.col("t.component").alias("top"), blocks(F.col("m") - F.col("t.n"), F.col("size") - F.col("t.size"), OUTSIDE_BLOCK).alias("obs"), blocks(F.col("m"), F.col("size"), MEMBER_BLOCK).alias("mbs"))
+    placed = scratch.table(named.drop("size").join(most, "key"))
     scratch.drop(rest)
     mine = lambda blocks: F.pmod(F.xxhash64("id"), F.col(blocks)).cast("int")
     every = lambda blocks: F.explode(F.sequence(F.lit(0), F.col(blocks) - 1))
@@ -228,13 +231,18 @@ def link_classes(classes: DataFrame, sets_of, num: int, den: int, k: int, scratc
         size = np.diff(ends)
         us, vs = np.flatnonzero(asks), np.flatnonzero(~asks)
         us, vs = us[np.argsort(ids[us], kind="stable")], vs[np.argsort(ids[vs], kind="stable")]
-        found: dict[tuple[int, int], int] = {}
-        for at in range(0, len(us), 64):
-            rows = us[at : at + 64]
+        found: list[tuple[np.ndarray, np.ndarray]] = []
+        at = 0
+        while at < len(us):
+            # As many rows as keep a table of rows x their shingles within TABLE numbers, however large the sets are.
+            total = np.cumsum(size[us[at : at + 64]])
+            count = max(1, int(np.searchsorted(total * np.arange(1, len(total) + 1), TABLE, side="right")))
+            rows = us[at : at + count]
+            at += count
             vocabulary, where = np.unique(np.concatenate([flat[ends[r] : ends[r + 1]] for r in rows]), return_inverse=True)
             a = np.zeros((len(rows), len(vocabulary)), np.float32)
             a[np.repeat(np.arange(len(rows)), size[rows]), where] = 1
-            step = max(1, 4_000_000 // max(1, len(vocabulary)))
+            step = max(1, TABLE // max(1, len(vocabulary)))
             for lo in range(0, len(vs), step):
                 cols = vs[lo : lo + step]
                 t = np.concatenate([flat[ends[c] : ends[c + 1]] for c in cols])
@@ -244,10 +252,15 @@ def link_classes(classes: DataFrame, sets_of, num: int, den: int, k: int, scratc
                 b[np.repeat(np.arange(len(cols)), size[cols])[hit], at_t[hit]] = 1
                 inter = np.rint(a @ b.T).astype(np.int64)
                 union = size[rows][:, None] + size[cols][None, :] - inter
-                link = (den * inter >= num * union) & (comps[rows][:, None] != comps[cols][None, :])
-                for i, j in np.argwhere(link):
-                    found.setdefault((int(ids[rows[i]]), int(comps[cols[j]])), int(ids[cols[j]]))
-        return pa.table({"src": pa.array([k[0] for k in found], pa.int64()), "dst": pa.array(list(found.values()), pa.int64())})
+                i, j = np.nonzero((den * inter >= num * union) & (comps[rows][:, None] != comps[cols][None, :]))
+                # One link of a row with each component is enough.
+                order = np.lexsort((comps[cols[j]], i))
+                i, j = i[order], j[order]
+                first = np.ones(len(i), bool)
+                first[1:] = (i[1:] != i[:-1]) | (comps[cols[j[1:]]] != comps[cols[j[:-1]]])
+                found.append((ids[rows[i[first]]], ids[cols[j[first]]]))
+        src, dst = (np.concatenate([f[k] for f in found]) if found else np.empty(0, np.int64) for k in (0, 1))
+        return pa.table({"src": pa.array(src, pa.int64()), "dst": pa.array(dst, pa.int64())})
 
     more = scratch.table(met.groupBy("key", "ob", "mb").applyInArrow(compare, "src long, dst long"))
     scratch.drop(placed)

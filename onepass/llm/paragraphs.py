@@ -34,8 +34,9 @@ REACH = 8
 SHINGLE = 5
 ROWS = 2
 MISS = 5e-4  # a pair at exactly the threshold shares no band with at most this probability; equal units always do
-WORD_CACHE = 400_000
+WORD_CACHE = 200_000
 FLUSH = 1 << 20  # band keys that a task holds before it sends them on
+WIDTHS = (5, 7)  # bytes of a class and of a band key on their way; the bucket says the four bits above them
 
 # The hash of two neighbouring words p and q, of 31 bits each, is (p * A + q * B) % M; a prime M
 CUT_A, CUT_B, CUT_M = 1_103_515_245, 334_214_467, 2_147_483_647
@@ -178,7 +179,7 @@ def _wanted_keys(docs: DataFrame, signer: Signer, scratch: Scratch) -> tuple[np.
                 low = 20 if kind == 0 else 4
                 bucket = (x >> np.uint64(64 - bits)).astype(np.int64)
                 edge = np.flatnonzero(np.diff(bucket, prepend=-1))
-                body = (x >> np.uint64(low)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, : 6 if kind == 0 else 8]
+                body = (x >> np.uint64(low)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, : WIDTHS[kind]]
                 for a, b in zip(edge.tolist(), [*edge[1:].tolist(), len(x)]):
                     rows[0].append(int(bucket[a])), rows[1].append(kind), rows[2].append(body[a:b].tobytes())
             return pa.RecordBatch.from_arrays([pa.array(rows[0], pa.int64()), pa.array(rows[1], pa.int32()), pa.array(rows[2], pa.binary())], ["bucket", "kind", "body"])
@@ -203,10 +204,11 @@ def _wanted_keys(docs: DataFrame, signer: Signer, scratch: Scratch) -> tuple[np.
 
         def judge():
             kind, raw = name[1], b"".join(parts)
-            width = 6 if kind == 0 else 8
+            width = WIDTHS[kind]
             x = np.zeros((len(raw) // width, 8), np.uint8)
             x[:, :width] = np.frombuffer(raw, np.uint8).reshape(-1, width)
-            x = np.sort(x.view("<u8").ravel().astype(np.uint64) << np.uint64(20 if kind == 0 else 4))
+            x = x.view("<u8").ravel().astype(np.uint64) << np.uint64(20 if kind == 0 else 4)
+            x = np.sort(x | (np.uint64(name[0] >> (bits - 4)) << np.uint64(60)))
             if kind == 1:
                 x = np.unique(x) & ~np.uint64((1 << 20) - 1)
             again = np.unique(x[1:][x[1:] == x[:-1]])
