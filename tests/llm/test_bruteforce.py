@@ -288,6 +288,41 @@ def test_quality_agrees_with_labels(spark, sf):
     assert (got.kept == (got.quality == 1)).mean() > 0.97
 
 
+def test_quality_held_out(spark, sf):
+    """Rows that no label of which was seen: a fifth of the labels, by a hash of the id."""
+    from pyspark.sql import functions as F
+
+    from onepass.llm.quality import fit_quality, quality_features, score_features
+
+    sf = sf.replace("sf0.001", "sf0.1")
+    docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    fold = F.pmod(F.xxhash64("doc_id", F.lit("held")), F.lit(5))
+    features = Scratch(spark).table(quality_features(docs))
+    model = fit_quality(docs, labels.where(fold != 0), features=features)
+    got = score_features(features, model).join(labels.where(fold == 0), "doc_id").toPandas()
+    right = ((got.score >= 0.5) == (got.quality == 1)).mean()
+    print(f"held out: {len(got)} rows, agreement {right:.4f}")
+    assert len(got) > 500 and right > 0.97
+
+
+def test_the_surest_rows_of_all(spark, monkeypatch):
+    """Those taken are the surest of every unlabelled row, whatever the tasks."""
+    from pyspark.sql import functions as F
+
+    from onepass.llm import quality as q
+
+    rng = np.random.default_rng(2)
+    stats = rng.random((500, q._STATS))
+    edges = np.tile(np.arange(1, q.BINS + 1) / (q.BINS + 1), (q._STATS, 1))
+    a, b = q.View(q._STATS * (q.BINS + 1), 1.0), q.View(q.META_BUCKETS, 3.0)
+    a.w = rng.standard_normal(len(a.w)) * 2
+    df = spark.createDataFrame([(i, r.tolist(), "s", "en", 10) for i, r in enumerate(stats)], q.FEATURES).repartition(70).withColumn("order", F.col("doc_id"))
+    got = {(t, y): [r[3] for r in rows] for t in "ab" for y in (0, 1) for rows in [[r for r in q.surest(df, {"a": a, "b": b}, edges, {1: 7, 0: 5}) if r[:2] == (t, y)]]}
+    margin = a.w[q.binned(stats, edges)].sum(axis=1)
+    assert got["a", 1] == np.argsort(-margin, kind="stable")[:7].tolist() and got["a", 0] == np.argsort(margin, kind="stable")[:5].tolist()
+    assert not got["b", 1] and not got["b", 0]  # a view that knows nothing is sure of nothing
+
+
 def test_url_query(spark, sf):
     rules = {"com/en/": "block", "example.com/en/7": "allow", "net/de/": "allow", "example.net/de/8": "block", "org/es/": "block"}
     pages = {r.page_id: r.url for r in spark.read.parquet(f"{sf}/pages.parquet").collect()}
