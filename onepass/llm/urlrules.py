@@ -23,6 +23,7 @@ RULES = [
     ("org/es/", "block"),
 ]
 
+SALTS = 32
 LABEL = "label!bad"  # an item that no URL token equals: tokens begin with label=, seg= or depth=
 
 
@@ -122,7 +123,10 @@ def judge_urls(pages: DataFrame, mined: DataFrame, id_col: str = "page_id", url_
         .where("met = need")
         .groupBy("t1", "t2").agg(F.min("rank").alias("rank"))
     )
-    out = open_.join(found, ["t1", "t2"], "left").select("page_id", "host", "path", "rule", F.when(F.col("rank").isNotNull(), "block").otherwise("allow").alias("verdict"), F.col("rank.antecedent").alias("mined_rule"))
+    # A hot host's pages have one token set: they are dealt out, and each verdict is sent to every part.
+    salts = F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1)))
+    open_ = open_.withColumn("salt", F.pmod(F.xxhash64("page_id", "path"), F.lit(SALTS)).cast("int"))
+    out = open_.join(found.select("*", salts.alias("salt")), ["t1", "t2", "salt"], "left").select("page_id", "host", "path", "rule", F.when(F.col("rank").isNotNull(), "block").otherwise("allow").alias("verdict"), F.col("rank.antecedent").alias("mined_rule"))
     return ruled.unionByName(out)
 
 
