@@ -17,6 +17,7 @@ from onepass.errors import TooWide
 from onepass.moments import Moments
 from onepass.operators.layout import from_vertical, to_vertical
 from onepass.operators.summarize import clean
+from onepass.sources.tables import swept
 
 
 class RamLimit(MemoryError):
@@ -37,6 +38,7 @@ def sql_vertical_long(df: DataFrame, spec: DesignSpec, id_columns: list[str], jo
     if join == "bucketed":
         name = f"vertical_{abs(hash((spec.fingerprint(), time.time_ns())))}"
         flat = x.select(F.xxhash64("i").alias("h"), F.to_json("i").alias("i"), "j", "v")
+        swept(spark, "table", name)
         flat.write.bucketBy(8, "h").sortBy("h").saveAsTable(name)
         x = spark.table(name)
         left, right = (x.select(F.col("h").alias("h"), "i", F.col("j").alias(c), F.col("v").alias(f"v{c}")) for c in "ab")
@@ -61,9 +63,11 @@ def sparse_product(df: DataFrame, spec: DesignSpec, id_columns: list[str]) -> Mo
 
 
 def array_join_long(df: DataFrame, spec: DesignSpec, id_columns: list[str], chunk: int = 64) -> DataFrame:
-    """(a, b, v): arrays of one variable's values over a chunk of points, joined chunk by chunk."""
-    v = to_vertical(df, spec, id_columns).select(F.pmod(F.xxhash64("i"), F.lit(1 << 20)).alias("c"), "i", "j", "v")
-    chunks = v.groupBy((F.col("c") % F.lit(max(1, (1 << 20) // chunk))).alias("block"), "j").agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "v"))), lambda s: s["v"]).alias("values"))
+    """(a, b, v): arrays of one variable's values over a chunk of about `chunk` points, joined chunk by chunk. Points are
+    dealt into chunks by a hash of their id; how many chunks there are follows from the number of points."""
+    blocks = max(1, -(-df.count() // chunk))
+    v = to_vertical(df, spec, id_columns).select(F.pmod(F.xxhash64("i"), F.lit(blocks)).alias("block"), "i", "j", "v")
+    chunks = v.groupBy("block", "j").agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "v"))), lambda s: s["v"]).alias("values"))
     left, right = (chunks.select("block", F.col("j").alias(k), F.col("values").alias(f"v{k}")) for k in "ab")
     dot = F.aggregate(F.zip_with("va", "vb", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
     return left.join(right, "block").where("a <= b").groupBy("a", "b").agg(F.sum(dot).alias("v"))
@@ -202,3 +206,39 @@ def gibbs_rescan(df: DataFrame, spec: DesignSpec, sweeps: int, seed: int = 0, c:
             mask = mask | (1 << j) if rng.random() < 1 / (1 + np.exp(np.clip(l0 - l1, -700, 700))) else mask & ~(1 << j)
         out.append(mask)
     return out
+
+
+def package_product(path: str, column: str, rows: int) -> None:
+    """The rival that holds all points in one process: reads `rows` points from Parquet and multiplies them. For a process
+    of its own (`plans.costs.measure_process`); so are the two below."""
+    z = _points(path, column, rows)
+    z.T @ z
+
+
+def package_pca(path: str, column: str, rows: int) -> None:
+    z = _points(path, column, rows)[:, 1:]
+    z = z - z.mean(axis=0)
+    sd = z.std(axis=0)
+    np.linalg.svd(z / np.where(sd > 0, sd, 1), full_matrices=False)
+
+
+def package_regression(path: str, column: str, rows: int) -> None:
+    z = _points(path, column, rows)
+    np.linalg.lstsq(z[:, :-1], z[:, -1], rcond=None)
+
+
+def _points(path: str, column: str, rows: int) -> np.ndarray:
+    import pyarrow.dataset as ds
+
+    held, n = [], 0
+    while n < rows:  # more points than the files have are the same ones again
+        for batch in ds.dataset(path).to_batches(columns=[column]):
+            x = batch.column(0)
+            part = x.values.to_numpy().reshape(len(x), -1)[: rows - n] if len(x) else np.empty((0, 0))
+            if len(part):
+                held.append(part)
+                n += len(part)
+            if n >= rows:
+                break
+    x = np.concatenate(held)
+    return np.column_stack([np.ones(len(x)), x])

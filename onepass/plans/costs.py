@@ -32,21 +32,83 @@ def phase2_flops(model: str, d: int, iterations: int = 1000, k: int = 20) -> flo
     return {"pca": 9.0 * d**3, "linear": d**3 / 3 + 2 * d**2, "sampler": iterations * d * (k**3 / 3 + k**2)}[model]
 
 
-def measure(fn, repeats: int = 3, label: str = "", limit: float | None = None) -> dict:
-    """Mean wall time of some runs; outcome 'fail' when memory or the run breaks, 'stop' beyond `limit` seconds."""
-    times, outcome = [], "ok"
+def measure(fn, repeats: int = 3, label: str = "", limit: float | None = None, spark=None) -> dict:
+    """Mean wall time of some runs; outcome 'fail' when memory or the run breaks, 'stop' beyond `limit` seconds.
+
+    With a session, a run that passes the limit is stopped: its jobs are a group of their own, which is cancelled. Without
+    one, a run is judged when it has ended; `measure_process` stops those that are no jobs.
+    """
+    import threading
+    import uuid
+
+    times, outcome, error = [], "ok", None
     for _ in range(repeats):
-        began = time.perf_counter()
+        began, group, late = time.perf_counter(), f"measure-{uuid.uuid4().hex}", threading.Event()
+        timer = None
+        if spark is not None:
+            spark.sparkContext.setJobGroup(group, label, interruptOnCancel=True)
+            if limit is not None:
+                timer = threading.Timer(limit, lambda: (late.set(), spark.sparkContext.cancelJobGroup(group)))
+                timer.start()
         try:
             fn()
-        except (MemoryError, RuntimeError):
-            outcome = "fail"
+        except Exception as e:  # whatever breaks a run is its outcome
+            outcome, error = ("stop" if late.is_set() else "fail"), f"{type(e).__name__}: {str(e)[:200]}"
             break
+        finally:
+            if timer is not None:
+                timer.cancel()
+            if spark is not None:
+                for name in ("spark.jobGroup.id", "spark.job.description", "spark.job.interruptOnCancel"):
+                    spark.sparkContext.setLocalProperty(name, None)
         times.append(time.perf_counter() - began)
         if limit is not None and times[-1] > limit:
             outcome = "stop"
             break
-    return {"label": label, "seconds": float(np.mean(times)) if times else None, "runs": len(times), "outcome": outcome}
+    return {"label": label, "seconds": float(np.mean(times)) if times else None, "runs": len(times), "outcome": outcome, "error": error}
+
+
+def measure_process(function: str, args: list, repeats: int = 3, label: str = "", limit: float | None = None, ram: int | None = None) -> dict:
+    """As `measure`, for a rival that works in one process: `function` ('module:name') runs in a process of its own, with
+    at most `ram` bytes of address space, and is killed beyond `limit` seconds. It returns the seconds of its own work."""
+    import json
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    module, name = function.split(":")
+    cap = f"import resource; resource.setrlimit(resource.RLIMIT_AS, ({ram}, {ram}))\n" if ram else ""
+    code = f"{cap}import json, sys, time\nimport {module} as m\nargs = json.loads(sys.argv[1])\nbegan = time.perf_counter()\nm.{name}(*args)\nprint(time.perf_counter() - began)"
+    times, outcome, error = [], "ok", None
+    for _ in range(repeats):
+        try:
+            run = subprocess.run([sys.executable, "-c", code, json.dumps(args)], capture_output=True, text=True, timeout=limit, cwd=Path(__file__).resolve().parents[2])
+        except subprocess.TimeoutExpired:
+            outcome = "stop"
+            break
+        if run.returncode:
+            outcome, error = "fail", run.stderr.strip().splitlines()[-1][:200] if run.stderr.strip() else f"exit {run.returncode}"
+            break
+        times.append(float(run.stdout.split()[-1]))
+    return {"label": label, "seconds": float(np.mean(times)) if times else None, "runs": len(times), "outcome": outcome, "error": error}
+
+
+def read_bytes(df: DataFrame, columns: list[str] | None = None) -> int:
+    """Bytes of the column chunks that a scan of `columns` (default all) reads from the Parquet files of `df`: what the
+    I/O of one pass is. Files are looked at by their footers; for the reports of a bench."""
+    spark = df.sparkSession
+    jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
+    total, wanted = 0, None if columns is None else set(columns)
+    for f in df.inputFiles():
+        footer = jvm.org.apache.parquet.hadoop.ParquetFileReader.open(jvm.org.apache.parquet.hadoop.util.HadoopInputFile.fromPath(jvm.org.apache.hadoop.fs.Path(f), conf))
+        try:
+            for block in footer.getFooter().getBlocks():
+                for chunk in block.getColumns():
+                    if wanted is None or chunk.getPath().toArray()[0] in wanted:
+                        total += chunk.getTotalSize()
+        finally:
+            footer.close()
+    return total
 
 
 def measure_layout(df: DataFrame, spec: DesignSpec, id_columns: list[str], path: str) -> dict:

@@ -14,6 +14,53 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+_MADE: list = []
+
+
+def _sweep() -> None:
+    """Removes folders and tables that were made on the way, when the driver's Python ends and its session still answers."""
+    for spark, kind, name in _MADE:
+        try:
+            if kind == "table":
+                spark.sql(f"DROP TABLE IF EXISTS {name}")
+            else:
+                path = spark._jvm.org.apache.hadoop.fs.Path(name)
+                path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        except Exception:  # the session is gone, and with it the way to what it made
+            return
+
+
+def swept(spark: SparkSession, kind: str, name: str) -> str:
+    import atexit
+
+    if not _MADE:
+        atexit.register(_sweep)
+    _MADE.append((spark, kind, name))
+    return name
+
+
+def shared_dir(spark: SparkSession) -> str:
+    """The folder that driver and executors share: `spark.checkpoint.dir`. Where it is unset, a folder of our own, but only
+    if driver and executors are one process: on a cluster that is an error, as executors would not see it."""
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if not root:
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise ValueError("spark.checkpoint.dir is not set: a cluster needs a folder that all executors share")
+        import tempfile
+
+        root = f"{tempfile.gettempdir()}/onepass-shared"
+        if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
+            spark.sparkContext.setCheckpointDir(root)
+    return root.rstrip("/")
+
+
+def work_folder(spark: SparkSession) -> str:
+    """A new folder's path below the shared one, swept at the end."""
+    import uuid
+
+    return swept(spark, "folder", f"{shared_dir(spark)}/work-{uuid.uuid4().hex}")
+
+
 def read(spark: SparkSession, path: str, kind: str = "parquet", schema: str | None = None, **options) -> DataFrame:
     """Text formats need a schema: inferring one costs a scan of its own."""
     reader = spark.read.format(kind).options(**options)

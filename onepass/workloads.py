@@ -172,8 +172,10 @@ def _moments(fn, *args):
 
 
 def _scratch(spark) -> str:
-    root = spark.conf.get("spark.checkpoint.dir", None) or "/tmp/onepass-shared"
-    return f"{root.rstrip('/')}/work-{uuid.uuid4().hex}"
+    """A folder of our own below the shared one; swept when the driver's Python ends."""
+    from onepass.sources.tables import work_folder
+
+    return work_folder(spark)
 
 
 def moments_lineitem_exact(spark, d):
@@ -576,6 +578,70 @@ def classify_embeddings(spark, d):
     return out.groupBy("label").agg(F.count("*").alias("n"), F.sum((F.col("label") == F.col("predicted")).cast("int")).alias("right"))
 
 
+# ---- what the tables of times are made of; rows are measurements, so they have no SQL --------------------------------
+
+
+def _seconds(fn) -> float:
+    import time
+
+    began = time.perf_counter()
+    fn()
+    return time.perf_counter() - began
+
+
+def scale_n(spark, d):
+    """(n, seconds) of the summary of the embeddings, replicated by powers of two."""
+    base = table(spark, d, "embeddings")
+    n0 = base.count()
+    rows = [(n0 * r, _seconds(lambda r=r: summarize(replicate_rows(base, r), EMB))) for r in (1, 4, 16, 64)]
+    return frame(spark, rows, "n long, seconds double")
+
+
+def scale_cores(spark, d):
+    """(tasks, seconds) of one summary whose points are dealt to so many tasks."""
+    base = replicate_rows(table(spark, d, "embeddings").repartition(8), 32)
+    rows = [(k, _seconds(lambda k=k: summarize(base.coalesce(k), EMB))) for k in (1, 2, 4, 8)]
+    return frame(spark, rows, "tasks int, seconds double")
+
+
+def phase_split(spark, d):
+    """(phase, n, seconds): the summary at two sizes, then the three models from it, which do not depend on n."""
+    base, rows = table(spark, d, "embeddings"), []
+    n0 = base.count()
+    for r in (1, 16):
+        m = summarize(replicate_rows(base, r), EMB)
+        rows.append(("summarize", n0 * r, m.timings["summarize"]))
+        rows.append(("pca", n0 * r, _seconds(lambda: fit_pca(m))))
+        rows.append(("regression", n0 * r, _seconds(lambda: fit_linear(m, on_singular="pinv"))))
+        rows.append(("selection", n0 * r, _seconds(lambda: sample_masks(spark, m, iters=100, update="rank1").collect())))
+    return frame(spark, rows, "phase string, n long, seconds double")
+
+
+def linreg_in_memory(spark, d):
+    """The rival of the regression that holds all points: coefficients by decomposition of the points themselves."""
+    df = table(spark, d, "lineitem")
+    beta = B.lm_in_memory(df, spec(PLANT_X, PLANTED))
+    return frame(spark, [(n, significant(float(b), 6)) for n, b in zip(["intercept", *(c[0] for c in PLANT_X)], beta)], "variable string, beta double")
+
+
+def pca_two_vars_in_memory(spark, d):
+    values, _ = B.pca_in_memory(table(spark, d, "lineitem"), DesignSpec(("l_quantity", "l_extendedprice")))
+    return frame(spark, [(i + 1, round(float(v), 8)) for i, v in enumerate(values)], "component int, eigenvalue double")
+
+
+def varsel_rescan(spark, d):
+    """The sampler that goes back to the points for every evaluation: its last subset, on three variables."""
+    s = spec(PLANT_X, PLANTED)
+    mask = B.gibbs_rescan(table(spark, d, "lineitem"), s, 2, seed=1)[-1]
+    return frame(spark, [(n, bool(mask >> j & 1)) for j, n in enumerate(s.names)], "variable string, selected boolean")
+
+
+def correlation_two_pass(spark, d):
+    """The rival of the correlation matrix: means first, then products of standardized values."""
+    df, s = _li(spark, d)
+    return _pairs(spark, s.names, B.standardized_product(df, s), 9)
+
+
 EV_SPEC = DesignSpec("value")
 
 
@@ -818,6 +884,13 @@ def _catalog():
         "linreg_holdout": (linreg_holdout, S.judged("lineitem", plant_x, PLANTED[2], "l_orderkey % 10 <> 0", "l_orderkey % 10 = 0", "CAST(n AS DOUBLE) AS n, round(mse, 5) AS mse, round(r2, 7) AS r2")),
         "linreg_ridge": (linreg_ridge, S.ridged("lineitem", [c[0] for c in PLANT_X], plant_x, PLANTED[2], [0.0, 1e3, 1e6])),
         "linreg_collinearity": (linreg_collinearity, S.inflation(docs, DOC_NAMES, doc_x, some)),
+        "scale_n": (scale_n, None),
+        "scale_cores": (scale_cores, None),
+        "phase_split": (phase_split, None),
+        "linreg_in_memory": (linreg_in_memory, gj("lineitem", PLANT_X, PLANTED[2])),
+        "pca_two_vars_in_memory": (pca_two_vars_in_memory, PCA_TWO_SQL),
+        "varsel_rescan": (varsel_rescan, S.included(S.posterior("lineitem", plant_x, PLANTED[2]), [c[0] for c in PLANT_X])),
+        "correlation_two_pass": (correlation_two_pass, _pairs_sql("lineitem", [c[0] for c in LI], [c[2] for c in LI], "corr", 9)),
         "varsel_exhaustive_documents": (varsel_exhaustive_documents, scores + "SELECT mask, k, round(probability, 5) AS probability FROM scores"),
         "varsel_top_model": (varsel_top_model, scores + f"SELECT mask, {S.chosen(DOC_NAMES)} AS variables FROM scores ORDER BY probability DESC LIMIT 1"),
         "varsel_inclusion": (varsel_inclusion, S.included(scores, DOC_NAMES)),
