@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 import numpy as np
@@ -10,17 +9,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-WORD_CACHE = 400_000  # distinct words a worker remembers before it forgets them all; bounds memory, not results
-
+from onepass.sources.tables import shared_dir
 
-def shared_dir(spark: SparkSession) -> str:
-    """Folder that driver and executors share: `spark.checkpoint.dir`, or one of our own where it is unset (tests)."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        root = f"{tempfile.gettempdir()}/onepass-shared"
-        if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
-            spark.sparkContext.setCheckpointDir(root)
-    return root.rstrip("/")
+WORD_CACHE = 400_000  # distinct words a worker remembers before it forgets them all; bounds memory, not results
 
 
 _FOLDERS: list = []
