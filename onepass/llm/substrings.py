@@ -73,7 +73,8 @@ def stretches(text: bytes, length: int = LENGTH, gram: int = GRAM, count: bool =
 # Symbols of a shard. Bytes 0xFE and 0xFF never occur in UTF-8, so bytes move up by two.
 END, SEPARATOR, BYTE0 = 0, 1, 2
 BLOCK = 1 << 16  # tuples that are induced from at once
-QUEUE_BYTES = 64 << 20  # tuples of a queue kept in memory; what comes beyond goes to files
+QUEUE_BYTES = 2 << 20  # tuples of a queue kept in memory, far fewer than a shard makes; what comes beyond goes to files
+TUPLE = 5  # bytes of a tuple: four of a position, one of a common prefix
 
 
 class BucketQueue:
@@ -88,27 +89,30 @@ class BucketQueue:
 
     def put(self, symbol: int, at: np.ndarray, common: np.ndarray) -> None:
         self.ram[symbol].append((at, common))
-        self.held += 9 * len(at)
+        self.held += TUPLE * len(at)
         if self.held > self.limit:
             self.spill()
 
     def _path(self, symbol: int) -> str:
+        import os
         import tempfile
 
         if self.dir is None:
+            if self.folder is not None:
+                os.makedirs(self.folder, exist_ok=True)
             self.dir = tempfile.mkdtemp(prefix="suffix-queue-", dir=self.folder)
         return f"{self.dir}/{symbol}"
 
     def spill(self) -> None:
         for symbol, chunks in enumerate(self.ram):
             if chunks and symbol != self.current:
+                at, common = np.concatenate([c[0] for c in chunks]), np.concatenate([c[1] for c in chunks])
                 with open(self._path(symbol), "ab") as f:
-                    for at, common in chunks:
-                        for lo in range(0, len(at), BLOCK):
-                            self.files.setdefault(symbol, []).append(len(at[lo : lo + BLOCK]))
-                            f.write(at[lo : lo + BLOCK].astype("<i8").tobytes() + common[lo : lo + BLOCK].tobytes())
+                    for lo in range(0, len(at), BLOCK):
+                        self.files.setdefault(symbol, []).append(len(at[lo : lo + BLOCK]))
+                        f.write(at[lo : lo + BLOCK].astype("<i4").tobytes() + common[lo : lo + BLOCK].tobytes())
                 self.ram[symbol] = []
-        self.held = 0 if self.current is None else 9 * sum(len(a) for a, _ in self.ram[self.current])
+        self.held = 0 if self.current is None else TUPLE * sum(len(a) for a, _ in self.ram[self.current])
 
     def blocks(self, symbol: int, last_first: bool = False):
         """The symbol's tuples in order (or from the last), while more may still be put."""
@@ -118,17 +122,11 @@ class BucketQueue:
                 at, common = np.concatenate([c[0] for c in chunks]), np.concatenate([c[1] for c in chunks])
                 for hi in range(len(at), 0, -BLOCK):
                     yield at[max(0, hi - BLOCK) : hi], common[max(0, hi - BLOCK) : hi]
-            sizes = self.files.get(symbol, [])
-            end = 9 * sum(sizes)
-            for n in reversed(sizes):
-                end -= 9 * n
-                yield self._read(symbol, end, n)
+            yield from self._stored(symbol, True)
             return
         # What is in files came first, what is in memory follows; a symbol that is being read is not spilled.
-        self.current, start = symbol, 0
-        for n in list(self.files.get(symbol, [])):
-            yield self._read(symbol, start, n)
-            start += 9 * n
+        self.current = symbol
+        yield from self._stored(symbol, False)
         done = 0
         while done < len(chunks := self.ram[symbol]):
             # Many small chunks are read as one; the queue keeps the whole in their place.
@@ -139,11 +137,24 @@ class BucketQueue:
                 yield at[lo : lo + BLOCK], common[lo : lo + BLOCK]
         self.current = None
 
-    def _read(self, symbol: int, start: int, n: int):
-        with open(self._path(symbol), "rb") as f:
-            f.seek(start)
-            raw = f.read(9 * n)
-        return np.frombuffer(raw, "<i8", n), np.frombuffer(raw, np.uint8, n, 8 * n)
+    def _stored(self, symbol: int, last_first: bool):
+        """What the symbol's file holds, in its order or from its end, about BLOCK tuples at a time."""
+        sizes = list(self.files.get(symbol, []))
+        starts = np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64)
+        runs, a = [], 0
+        while a < len(sizes):
+            b = a + 1
+            while b < len(sizes) and starts[b + 1] - starts[a] <= BLOCK:
+                b += 1
+            runs.append((a, b))
+            a = b
+        for a, b in reversed(runs) if last_first else runs:
+            with open(self._path(symbol), "rb") as f:
+                f.seek(TUPLE * int(starts[a]))
+                raw = f.read(TUPLE * int(starts[b] - starts[a]))
+            cut = TUPLE * (starts[a : b + 1] - starts[a])
+            parts = [(np.frombuffer(raw, "<i4", n, int(x)), np.frombuffer(raw, np.uint8, n, int(x) + 4 * n)) for x, n in zip(cut, sizes[a:b])]
+            yield np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts])
 
     def close(self) -> None:
         import shutil
@@ -215,10 +226,10 @@ def sort_starred(symbols: np.ndarray, starred: np.ndarray, room: np.ndarray, cap
     """The suffixes at `starred` in order, up to `cap` symbols or their separator, and the prefix each shares with the
     one before it. Words of eight symbols refine the order; only suffixes that are still equal go on."""
     padded = np.concatenate([symbols, np.zeros(cap + 24, np.uint8)])
-    at = starred.copy()
+    at = starred.astype(np.int32)
     common = np.zeros(len(at), np.int16)
-    active = np.arange(len(at))
-    group = np.zeros(len(at), np.int64)
+    active = np.arange(len(at), dtype=np.int32)
+    group = np.zeros(len(at), np.int32)
     off, groups = 0, 1
     while off < cap and len(active) > 1:
         # As many symbols as fit beside the group's number in one 64-bit key, so that one plain sort does.
@@ -249,7 +260,7 @@ def sort_starred(symbols: np.ndarray, starred: np.ndarray, room: np.ndarray, cap
         stays = np.concatenate([tie, [False]]) | np.concatenate([[False], tie])
         new = np.cumsum(~np.concatenate([[False], tie]))[stays]
         active = active[stays]
-        group = np.cumsum(np.concatenate([[0], new[1:] != new[:-1]])) if len(new) else new
+        group = np.cumsum(np.concatenate([[0], new[1:] != new[:-1]]), dtype=np.int32) if len(new) else new.astype(np.int32)
         groups = int(group[-1]) + 1 if len(group) else 0
     return at, common.astype(np.uint8)
 
@@ -265,6 +276,8 @@ def repeated_starts(pieces: list[bytes], length: int = LENGTH, limit: int = QUEU
         raise ValueError("length must be from 1 to 250")
     if not pieces:
         return []
+    if sum(map(len, pieces)) + len(pieces) >= 1 << 31:
+        raise ValueError("a shard holds less than 2 GB")
     sizes = np.array([len(p) for p in pieces])
     starts = np.concatenate([[0], np.cumsum(sizes + 1)])[:-1]
     total = int(sizes.sum()) + len(pieces) + 1
@@ -273,17 +286,19 @@ def repeated_starts(pieces: list[bytes], length: int = LENGTH, limit: int = QUEU
         s[a : a + len(piece)] = np.frombuffer(piece, np.uint8) + BYTE0
     s[-1] = END
     n = total
-    run_end = np.append(np.flatnonzero(s[1:] != s[:-1]), n - 1)
+    run_end = np.append(np.flatnonzero(s[1:] != s[:-1]), n - 1).astype(np.int32)
     rises = np.append(s[run_end[:-1] + 1] > s[run_end[:-1]], True)
     lengths = np.diff(np.concatenate([[-1], run_end]))
     is_s = np.repeat(rises, lengths)
-    run_left = (np.repeat(run_end, lengths) - np.arange(n) + 1).astype(np.int32)
+    run_left = np.repeat(run_end, lengths)
+    run_left -= np.arange(-1, n - 1, dtype=np.int32)
     is_l = ~is_s
     cap = length
     star = np.flatnonzero(is_s[1:] & is_l[:-1]) + 1
     # Symbols up to the separator of the piece, which no comparison passes.
-    stops = np.append(starts + sizes, n - 1)
-    room = (np.repeat(stops, np.diff(np.concatenate([[-1], stops]))) - np.arange(n) + 1).astype(np.int32)
+    stops = np.append(starts + sizes, n - 1).astype(np.int32)
+    room = np.repeat(stops, np.diff(np.concatenate([[-1], stops])))
+    room -= np.arange(-1, n - 1, dtype=np.int32)
     star, star_common = sort_starred(s, star, room, cap)
     star_symbol = s[star]
     bounds = np.searchsorted(star_symbol, np.arange(257))
@@ -316,7 +331,7 @@ def repeated_starts(pieces: list[bytes], length: int = LENGTH, limit: int = QUEU
                 for lo in range(a, b, BLOCK):
                     up.take(star[lo : min(b, lo + BLOCK)], common[lo - a : min(b, lo + BLOCK) - a])
         down = Inducer(s, is_s, downs, cap)
-        down.queue.put(END, np.array([n - 1]), np.zeros(1, np.uint8))
+        down.queue.put(END, np.array([n - 1], np.int32), np.zeros(1, np.uint8))
         down.seen[END] = True
         for c in range(255, -1, -1):
             last = None
@@ -341,7 +356,29 @@ def repeated_starts(pieces: list[bytes], length: int = LENGTH, limit: int = QUEU
 
 # ---- a corpus as shards -----------------------------------------------------------------------------------------
 
-SHARD_BYTES = 2 << 20  # whole keys are sorted together up to about so many bytes; a larger key is a shard of its own
+SHARD_BYTES = 4 << 20  # keys are sorted together up to about so many bytes; a key of more is split by its next grams
+
+
+def finer(text: bytes, first: int, last: int, length: int = LENGTH, gram: int = GRAM) -> list[tuple[int, int, int]]:
+    """(key, first, last) within the stretch of string starts first..last, all of one smallest gram: runs of starts that
+    have the two next smallest grams in common, too. Equal strings have equal grams, so they have equal finer keys."""
+    x = np.frombuffer(text, np.uint8)[first : last + length]
+    h, w, top = gram_hashes(x, gram), length - gram + 1, np.uint64(0xFFFFFFFFFFFFFFFF)
+    least = window_minima(h, w)
+    second = window_minima(np.where(h == least[0], top, h), w)
+    if second.min() == top:
+        third = second
+    else:
+        # The third smallest depends on the second of each window: windows are judged by runs of equal second.
+        edge = np.flatnonzero(np.concatenate([[True], second[1:] != second[:-1]]))
+        third = np.empty_like(second)
+        for a, b in zip(edge.tolist(), [*edge[1:].tolist(), len(second)]):
+            own = h[a : b - 1 + w]
+            third[a:b] = window_minima(np.where((own == least[0]) | (own == second[a]), top, own), w)
+    with np.errstate(over="ignore"):
+        both = mix(mix(least + np.uint64(1)) ^ mix(second + np.uint64(2)) * np.uint64(0x9E3779B97F4A7C15) ^ mix(third + np.uint64(3)) * np.uint64(0xC2B2AE3D27D4EB4F))
+    edge = np.flatnonzero(np.concatenate([[True], both[1:] != both[:-1]]))
+    return [(int(both[a].view(np.int64)), first + a, first + b - 1) for a, b in zip(edge.tolist(), [*edge[1:].tolist(), len(both)])]
 
 
 def _place_hash(row: int, first: np.ndarray) -> np.ndarray:
@@ -349,7 +386,7 @@ def _place_hash(row: int, first: np.ndarray) -> np.ndarray:
         return mix(np.uint64(row & 0xFFFFFFFFFFFFFFFF) * np.uint64(0x9E3779B97F4A7C15) + first.astype(np.uint64)).view(np.int64)
 
 
-def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, scratch: Scratch | None = None, limit: int = QUEUE_BYTES) -> DataFrame:
+def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, scratch: Scratch | None = None, limit: int = QUEUE_BYTES, shard_bytes: int = SHARD_BYTES) -> DataFrame:
     """(row_key, spans array<struct<lo, hi>>) of the bytes of `docs(row_key long, text string)` that a string of
     `length` bytes covers which starts anywhere else too. Spans of a row may overlap.
 
@@ -357,11 +394,15 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, scra
     2. Stretches of equal bytes are one class; in a class of two or more every string repeats.
     3. Keys that have several classes, or a stretch that may repeat itself, are shards to sort: one member's bytes of each class go to the key's task, which
        suffix-sorts them by induction and reports the strings that repeat. Equal strings always meet: they share a key.
+       A key of more than `shard_bytes` is split by the two next smallest grams, which equal strings share as well.
+    Queues spill to the shared folder where that is a path of the file system, else to the task's own temporary one.
     """
     import xxhash
 
     scratch = scratch or Scratch(docs.sparkSession)
     spark = docs.sparkSession
+    folder = f"{scratch.root}/queues".removeprefix("file:").replace("///", "/")
+    folder = folder if folder.startswith("/") else None
 
     def keys(batches):
         for batch in batches:
@@ -389,33 +430,38 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, scra
                 yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(cc[:, 0].copy()), pa.array(cc[:, 1].copy()), pa.array(out[4], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.int64()), pa.array(place), pa.array(np.concatenate(out[6]) if out[6] else np.empty(0, bool))], ["h", "c1", "c2", "row_key", "first", "last", "place", "selfish"])
 
     placed = scratch.table(docs.mapInArrow(alive, "h long, c1 long, c2 long, row_key long, first long, last long, place long, selfish boolean"))
-    classes = scratch.table(placed.groupBy("h", "c1", "c2").agg(F.count("*").alias("n"), F.min("place").alias("place"), F.max("selfish").alias("selfish")))
-    several = classes.groupBy("h").agg(F.count("*").alias("k"), F.max("selfish").alias("selfish")).where("k > 1 or selfish").select("h")
+    classes = scratch.table(placed.groupBy("h", "c1", "c2").agg(F.count("*").alias("n"), F.min("place").alias("place"), F.max("selfish").alias("selfish"), F.max(F.col("last") - F.col("first") + length).alias("size")))
+    several = classes.groupBy("h").agg(F.count("*").alias("k"), F.max("selfish").alias("selfish"), F.sum("size").alias("size")).where("k > 1 or selfish").select("h", "size")
+    large = several.where(F.col("size") > shard_bytes).select("h")
+    split = spark.sparkContext.broadcast(bitmap(large, bitmap_bits(large.count())))
     to_sort = scratch.table(classes.join(several, "h").select("h", "c1", "c2", "place"))
     wanted = spark.sparkContext.broadcast(bitmap(to_sort.select(F.col("place").alias("h")), bitmap_bits(to_sort.count())))
 
     def content(batches):
-        repeated, members = shared.value, wanted.value
+        repeated, members, hot = shared.value, wanted.value, split.value
         for batch in batches:
             for part in slices(batch):
-                out = [[], [], []]
+                out = [[], [], [], [], []]
                 for row, text in zip(part.column(0).to_pylist(), text_bytes(part.column(1))):
                     key, first, last, _ = stretches(text, length, gram, False)
                     sel = np.flatnonzero(in_bitmap(repeated, key))
                     sel = sel[in_bitmap(members, _place_hash(row, first[sel]))]
-                    for i in sel.tolist():
-                        piece = text[first[i] : last[i] + length]
-                        out[0].append(int(key[i])), out[1].append(xxhash.xxh3_128_digest(piece)), out[2].append(piece)
+                    for i, is_hot in zip(sel.tolist(), in_bitmap(hot, key[sel]).tolist()):
+                        a, b = int(first[i]), int(last[i])
+                        digest = xxhash.xxh3_128_digest(text[a : b + length])
+                        for k, lo, hi in finer(text, a, b, length, gram) if is_hot else [(int(key[i]), a, b)]:
+                            out[0].append(int(key[i])), out[1].append(digest), out[2].append(k), out[3].append(lo - a), out[4].append(text[lo : hi + length])
                 cc = np.frombuffer(b"".join(out[1]), np.int64).reshape(-1, 2)
-                yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(cc[:, 0].copy()), pa.array(cc[:, 1].copy()), pa.array(out[2], pa.binary())], ["h", "c1", "c2", "piece"])
+                yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(cc[:, 0].copy()), pa.array(cc[:, 1].copy()), *(pa.array(out[i], pa.int64()) for i in (2, 3)), pa.array(out[4], pa.binary())], ["h", "c1", "c2", "k", "off", "piece"])
 
     def sort_shard(batches):
         pieces, names, size, last_key = [], [], 0, None
 
         def flush():
             out = [[], [], []]
-            for (c1, c2), at in zip(names, repeated_starts(pieces, length, limit)):
+            for (c1, c2, off), at in zip(names, repeated_starts(pieces, length, limit, folder)):
                 if len(at):
+                    at = at + off
                     cut = np.flatnonzero(np.diff(at) > 1)
                     lo, hi = at[np.append(0, cut + 1)], at[np.append(cut, len(at) - 1)]
                     out[0].append(c1), out[1].append(c2), out[2].append([{"a": int(a), "b": int(b)} for a, b in zip(lo, hi)])
@@ -425,19 +471,19 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, scra
 
         for batch in batches:
             for part in slices(batch, 1024):
-                for key, c1, c2, piece in zip(*(c.to_pylist() for c in part.columns)):
-                    if key != last_key and size >= SHARD_BYTES:
+                for key, c1, c2, off, piece in zip(*(c.to_pylist() for c in part.columns)):
+                    if key != last_key and size >= shard_bytes:
                         yield flush()
                         size = 0
-                    if names and key == last_key and names[-1] == (c1, c2):
+                    if names and key == last_key and names[-1] == (c1, c2, off):
                         continue  # the same class again: rows of equal key stand together, in the order of their class
-                    pieces.append(piece), names.append((c1, c2))
+                    pieces.append(piece), names.append((c1, c2, off))
                     size, last_key = size + len(piece), key
         if pieces:
             yield flush()
 
-    sent = docs.mapInArrow(content, "h long, c1 long, c2 long, piece binary")
-    shards = sent.join(several, "h", "left_semi").repartition(F.col("h")).sortWithinPartitions("h", "c1", "c2")
+    sent = docs.mapInArrow(content, "h long, c1 long, c2 long, k long, off long, piece binary")
+    shards = sent.join(several, "h", "left_semi").select("k", "c1", "c2", "off", "piece").repartition(F.col("k")).sortWithinPartitions("k", "c1", "c2", "off")
     judged = scratch.table(shards.mapInArrow(sort_shard, "c1 long, c2 long, runs array<struct<a:long,b:long>>"))
     whole = classes.where("n > 1").select("c1", "c2", F.lit(None).cast("array<struct<a:bigint,b:bigint>>").alias("runs"), F.lit(True).alias("whole"))
     partly = judged.join(classes.where("n = 1").select("c1", "c2"), ["c1", "c2"]).select("c1", "c2", "runs", F.lit(False).alias("whole"))
@@ -458,7 +504,7 @@ def _merge(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out]
 
 
-def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, keep_bytes: bool = False, scratch: Scratch | None = None, limit: int = QUEUE_BYTES) -> DataFrame:
+def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, keep_bytes: bool = False, scratch: Scratch | None = None, limit: int = QUEUE_BYTES, shard_bytes: int = SHARD_BYTES) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 (and the kept bytes, when asked for): one row per row of `docs`.
 
     Every byte is removed that a string of `length` bytes covers which also starts anywhere else, in the same text or
@@ -467,7 +513,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     scratch = scratch or Scratch(docs.sparkSession)
     base = docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].cast("string").alias("text"))
     keyed = base.select("doc_id", F.xxhash64("doc_id", "text").alias("row_key"), "text")
-    spans = scratch.table(repeated_spans(keyed.select("row_key", "text"), length, scratch=scratch, limit=limit))
+    spans = scratch.table(repeated_spans(keyed.select("row_key", "text"), length, scratch=scratch, limit=limit, shard_bytes=shard_bytes))
     touched = keyed.sparkSession.sparkContext.broadcast(bitmap(spans.select(F.col("row_key").alias("h")), bitmap_bits(spans.count())))
 
     # Only rows that may have spans are sent to meet them; the others are finished where they are read.

@@ -5,6 +5,7 @@ import random
 import re
 import zlib
 from collections import Counter, defaultdict
+from pathlib import Path
 
 import numpy as np
 import pytest
@@ -130,6 +131,46 @@ def test_substring_query(spark, sf):
         assert (r.n_bytes, r.n_removed, r.kept_sha256) == (len(gone), int(gone.sum()), hashlib.sha256(left).hexdigest())
 
 
+@pytest.mark.parametrize("limit,shard", [(2_000, 100), (1 << 30, 3_000), (3_000, 1 << 30)])
+def test_substrings_on_disk_and_split_keys(spark, limit, shard):
+    """Queues whose memory is far below a shard's tuples, and keys that are split at so many bytes: the same bytes go."""
+    rng = random.Random(8)
+    common = "".join(rng.choice("abcdefgh ") for _ in range(90))
+    docs = []
+    for i in range(60):
+        # One passage in every text with other words around it: one key with many classes.
+        parts = ["".join(rng.choice("abcdefgh ") for _ in range(rng.randint(0, 150))) + common for _ in range(rng.randint(1, 3))]
+        docs.append((i, "".join(parts)))
+    docs += [(100, docs[0][1]), (101, "x" * 700), (102, docs[5][1][20:] + "tail")]
+    want = repeats([t.encode() for _, t in docs], 200)
+    scratch = Scratch(spark)
+    got = {r.doc_id: r for r in substrings.remove_repeats(spark.createDataFrame(docs, "doc_id long, text string"), keep_bytes=True, scratch=scratch, limit=limit, shard_bytes=shard).collect()}
+    queues = Path(scratch.root.removeprefix("file:")) / "queues"
+    assert queues.is_dir() == (limit < 1 << 30) and not (queues.is_dir() and list(queues.iterdir()))  # spilled, and removed
+    for (i, t), at in zip(docs, want):
+        gone = np.zeros(len(t), bool)
+        for a in at:
+            gone[a : a + 200] = True
+        assert got[i].kept == bytes(np.frombuffer(t.encode(), np.uint8)[~gone])
+    assert sum(len(x) for x in want) > 100
+
+
+def test_finer_keys_agree():
+    """Equal strings have equal finer keys, wherever they stand."""
+    rng = random.Random(9)
+    core = bytes(rng.choice(b"abcd") for _ in range(500))
+    texts = [bytes(rng.choice(b"abcd") for _ in range(rng.randrange(90))) + core[rng.randrange(50) :] + bytes(rng.choice(b"ab") for _ in range(99)) for _ in range(6)]
+    seen = {}
+    for t in texts:
+        key, first, last, _ = substrings.stretches(t)
+        for k, a, b in zip(key.tolist(), first.tolist(), last.tolist()):
+            found = substrings.finer(t, a, b)
+            assert [x for _, lo, hi in found for x in range(lo, hi + 1)] == list(range(a, b + 1))
+            for fine, lo, hi in found:
+                for i in range(lo, hi + 1):
+                    assert seen.setdefault(t[i : i + 200], (k, fine)) == (k, fine)
+
+
 def test_shared_passages_are_found(spark, sf):
     """Every document that shares a run of over 50 words with another is named; it is compared with all runs."""
     sf = sf.replace("sf0.001", "sf0.01")
