@@ -5,7 +5,8 @@ substituted word at an ignored position does not hide a match. Corpus positions
 found during the scan against a bitmap of fixed size; the exact join and the check follow on those alone, so the
 bitmap's false hits cost time, not correctness. A hit fixes an alignment (item, diagonal); an alignment counts when
 some `SPAN` consecutive words of it (or the whole item, when it is shorter) agree in at least `AGREE` of the words.
-Null and empty texts match nothing. Items shorter than a mask's span use their own length as one unspaced seed.
+Null and empty texts match nothing. Items shorter than `SPAN` are cut into one block more than words may differ, so that
+one block at least is whole; the blocks are their seeds. Items that share an id are judged as one with the text of any.
 """
 
 from __future__ import annotations
@@ -41,14 +42,17 @@ def seeds(words: np.ndarray, offsets: np.ndarray, which: int) -> np.ndarray:
     return out
 
 
-def short_seed(words: np.ndarray) -> np.ndarray:
-    return seeds(words, np.arange(len(words)), 1000 + len(words))
+def block_seeds(words: np.ndarray, agree: float) -> list[tuple[int, int, int]]:
+    """(-length, place, seed) of the blocks of a short item: one more than the words that may differ."""
+    blocks = len(words) - int(np.ceil(agree * len(words) - 1e-9)) + 1
+    edge = [len(words) * k // blocks for k in range(blocks + 1)]
+    return [(a - b, a, int(seeds(words[a:b], np.arange(b - a), 1000 + b - a)[0])) for a, b in zip(edge, edge[1:]) if b > a]
 
 
-def benchmark_seeds(benchmark: DataFrame, id_col: str, text_col: str, masks=None) -> DataFrame:
-    """(item_id, words, mask, at, seed): mask >= 0 for spaced seeds, -length for items shorter than every mask."""
+def benchmark_seeds(benchmark: DataFrame, id_col: str, text_col: str, masks=None, span: int = SPAN, agree: float = AGREE) -> DataFrame:
+    """(item_id, words, mask, at, seed): mask >= 0 for spaced seeds, -length for the blocks of items shorter than `span`."""
     offsets = mask_offsets(masks)
-    least = min(int(o[-1]) + 1 for o in offsets)
+    short = max(span, *(int(o[-1]) + 1 for o in offsets))
 
     def run(batches):
         ids = worker_cache("words", WordIds)
@@ -58,7 +62,7 @@ def benchmark_seeds(benchmark: DataFrame, id_col: str, text_col: str, masks=None
                 words = word_hashes(text, ids)
                 if not len(words):
                     continue
-                found = [(-len(words), 0, int(short_seed(words)[0]))] if len(words) < least else [(m, i, int(s)) for m, o in enumerate(offsets) for i, s in enumerate(seeds(words, o, m))]
+                found = block_seeds(words, agree) if len(words) < short else [(m, i, int(s)) for m, o in enumerate(offsets) for i, s in enumerate(seeds(words, o, m))]
                 rows += [(item, words.view(np.int64), m, i, np.uint64(s).view(np.int64)) for m, i, s in found]
             cols = list(zip(*rows)) or [[]] * 5
             yield pa.RecordBatch.from_arrays([pa.array(cols[0], batch.column(0).type), list_array(list(cols[1])), pa.array(cols[2], pa.int32()), pa.array(cols[3], pa.int32()), pa.array(cols[4], pa.int64())], ["item_id", "words", "mask", "item_at", "seed"])
@@ -83,8 +87,8 @@ def contaminated_spans(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc
     scratch = scratch or Scratch(spark)
     offsets = mask_offsets(masks)
     least = min(int(o[-1]) + 1 for o in offsets)
-    seeded = scratch.table(benchmark_seeds(benchmark, item_col, item_text_col, masks))
-    shorts = sorted(-r.mask for r in seeded.where("mask < 0").select("mask").distinct().collect())  # at most `least` lengths
+    seeded = scratch.table(benchmark_seeds(benchmark, item_col, item_text_col, masks, span, agree))
+    shorts = sorted(-r.mask for r in seeded.where("mask < 0").select("mask").distinct().collect())  # fewer than `span` lengths
     shared = spark.sparkContext.broadcast(seed_bitmap(seeded))
 
     def scan(batches):

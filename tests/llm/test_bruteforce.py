@@ -296,6 +296,55 @@ def test_planted_benchmark_passages(spark):
     assert all(r.start == 40 for r in got if r.doc_id % 8)
 
 
+def test_no_substitution_hides_a_span():
+    """Every way to change two words of 13 leaves one mask whole, at some place; so do the blocks of shorter items."""
+    from itertools import combinations
+
+    from onepass.llm.decontam import block_seeds, mask_offsets
+
+    for changed in combinations(range(13), 2):
+        assert any(not set(changed) & set((o + i).tolist()) for o in mask_offsets() for i in range(13 - int(o[-1])))
+    for n in range(1, 13):
+        words = np.arange(n, dtype=np.uint64) + np.uint64(50)
+        blocks = [set(range(at, at - size)) for size, at, _ in block_seeds(words, 0.8)]
+        assert set().union(*blocks) == set(range(n))
+        for changed in combinations(range(n), n - int(np.ceil(0.8 * n - 1e-9))):
+            assert any(not set(changed) & b for b in blocks)
+
+
+def test_decontamination_equals_an_alignment_search(spark, sf):
+    """Every document against every item at every diagonal."""
+    docs = [(r.doc_id, (r.text or "").lower().split()) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    rng = random.Random(11)
+    items = [(r.item_id, r.text.lower().split()) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
+    for k, n in enumerate((2, 4, 5, 6, 8, 9, 10, 11, 12)):  # short items, of which a document has a changed copy
+        words = [f"s{k}w{i}" for i in range(n)]
+        items.append((1000 + k, words))
+        changed = list(words)
+        for i in rng.sample(range(n), n - int(np.ceil(0.8 * n))):
+            changed[i] = "other"
+        docs.append((10_000 + k, ["before", *changed, "after"]))
+    numbers = defaultdict(lambda: len(numbers))
+    code = lambda words: np.array([numbers[w] for w in words], np.int64)
+    coded, want = [(i, code(w)) for i, w in items], set()
+    for d, words in docs:
+        x = code(words)
+        for i, y in coded:
+            need = min(13, len(y))
+            if len(x) < need:
+                continue
+            room = np.concatenate([np.full(len(y), -1), x, np.full(len(y), -1)])
+            for shift in np.flatnonzero(np.convolve(np.isin(room, y), np.ones(len(y)), "valid") >= 0.8 * need):
+                same = np.concatenate([[0], np.cumsum(room[shift : shift + len(y)] == y)])
+                lo, hi = max(0, len(y) - int(shift)), min(len(y), len(y) + len(x) - int(shift))
+                same = same[lo : hi + 1]
+                if len(same) > need and (same[need:] - same[:-need] >= np.ceil(0.8 * need - 1e-9)).any():
+                    want.add((d, i))
+                    break
+    got = contaminated_spans(spark.createDataFrame([(d, " ".join(w)) for d, w in docs], "doc_id long, text string"), spark.createDataFrame([(i, " ".join(w)) for i, w in items], "item_id long, text string"))
+    assert {(r.doc_id, r.item_id) for r in got.collect()} == want and len(want) > 9
+
+
 def test_embeddings_equal_brute_force(spark):
     rng = np.random.default_rng(1)
     base = rng.standard_normal((300, 16))
