@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from onepass.llm.common import Scratch, WordIds, components, list_array, mix, shingle_sets, slices, text_bytes, worker_cache
+from onepass.llm.common import Scratch, WordIds, components, list_array, local_roots, mix, shingle_sets, slices, text_bytes, worker_cache
 
 SIGMAS = 6.0
 BITMAP_BITS = 24
@@ -231,7 +231,9 @@ def link_classes(classes: DataFrame, sets_of, num: int, den: int, k: int, scratc
         size = np.diff(ends)
         us, vs = np.flatnonzero(asks), np.flatnonzero(~asks)
         us, vs = us[np.argsort(ids[us], kind="stable")], vs[np.argsort(ids[vs], kind="stable")]
-        found: list[tuple[np.ndarray, np.ndarray]] = []
+        # Only which components are linked matters, so links of a task are kept as a forest over its components.
+        names, named_at = np.unique(comps, return_inverse=True)
+        root = np.arange(len(names))
         at = 0
         while at < len(us):
             # As many rows as keep a table of rows x their shingles within TABLE numbers, however large the sets are.
@@ -253,14 +255,11 @@ def link_classes(classes: DataFrame, sets_of, num: int, den: int, k: int, scratc
                 inter = np.rint(a @ b.T).astype(np.int64)
                 union = size[rows][:, None] + size[cols][None, :] - inter
                 i, j = np.nonzero((den * inter >= num * union) & (comps[rows][:, None] != comps[cols][None, :]))
-                # One link of a row with each component is enough.
-                order = np.lexsort((comps[cols[j]], i))
-                i, j = i[order], j[order]
-                first = np.ones(len(i), bool)
-                first[1:] = (i[1:] != i[:-1]) | (comps[cols[j[1:]]] != comps[cols[j[:-1]]])
-                found.append((ids[rows[i[first]]], ids[cols[j[first]]]))
-        src, dst = (np.concatenate([f[k] for f in found]) if found else np.empty(0, np.int64) for k in (0, 1))
-        return pa.table({"src": pa.array(src, pa.int64()), "dst": pa.array(dst, pa.int64())})
+                if len(i):
+                    pairs = np.unique(named_at[rows[i]] * len(names) + named_at[cols[j]])
+                    root = local_roots(len(names), np.concatenate([np.arange(len(names)), pairs // len(names)]), np.concatenate([root, pairs % len(names)]))
+        moved = np.flatnonzero(root != np.arange(len(names)))
+        return pa.table({"src": pa.array(names[moved], pa.int64()), "dst": pa.array(names[root[moved]], pa.int64())})
 
     more = scratch.table(met.groupBy("key", "ob", "mb").applyInArrow(compare, "src long, dst long"))
     scratch.drop(placed)
