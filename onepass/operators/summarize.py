@@ -284,6 +284,15 @@ def _sparse(df: DataFrame, spec: DesignSpec) -> Moments:
     return _moments(spec, mat, None, dropped)
 
 
+def extrema(df: DataFrame, spec: DesignSpec) -> dict[str, tuple[float, float]]:
+    """variable: (smallest, largest) over the rows that the missing policy keeps; None where there are none. They are no
+    sums, so they cannot be taken away again when rows go, and are kept apart from the summary."""
+    z = values(df, spec)
+    names = [n for n, _ in spec.columns(df)]
+    row = z.agg(*[f(F.when(F.col("one").isNotNull(), F.col(f"v{i}"))).alias(f"{f.__name__}{i}") for i in range(len(names)) for f in (F.min, F.max)]).first()
+    return {n: (row[f"min{i}"], row[f"max{i}"]) for i, n in enumerate(names)}
+
+
 def summarize_sample(df: DataFrame, spec: DesignSpec, fraction: float, seed: int = 0, scale_up: bool = False) -> tuple[Moments, np.ndarray]:
     """The summary of a sample (scaled up to the whole when asked) and the standard errors of the variables' means."""
     m = summarize(df.sample(fraction=fraction, seed=seed), spec)

@@ -74,3 +74,8 @@ def keyed_state(sdf: DataFrame, spec: DesignSpec, key: str):
 
     kind = sdf.schema[key].dataType.simpleString()
     return z.groupBy(key).applyInPandasWithState(update, f"{key} {kind}, n double, packed array<double>", "packed array<double>", "update", "NoTimeout")
+
+
+def late_rows(query) -> int:
+    """Rows that a started query has left out so far because they came after the watermark had passed them."""
+    return sum(o.get("numRowsDroppedByWatermark", 0) for p in query.recentProgress for o in p["stateOperators"])

@@ -108,3 +108,21 @@ def ridged(source: str, names: list[str], xs: list[str], y: str, ridges: list[fl
         each += [f"SELECT {float(r)!r}::DOUBLE, '{n}', {_number(f'b[{i + 1}]', digits)} FROM f" for i, n in enumerate(names)]
         out.append(f"SELECT * FROM (WITH RECURSIVE {centred(source, xs, y, ridge=float(r))}, {_solved(d)} {' UNION ALL '.join(each)})")
     return " UNION ALL ".join(out)
+
+
+def spectrum(source: str, xs: list[str], where: str = "", k: int | None = None, squarings: int = 14) -> str:
+    """A WITH clause that ends in spectrum(component, eigenvalue): the leading eigenvalues of the correlation matrix. A
+    matrix squared again and again, at a trace of one, becomes the projector of its largest eigenvalue, which is then
+    taken out."""
+    d = len(xs)
+    cells = lambda f: "[" + ", ".join("[" + ", ".join(f(i, j) for j in range(1, d + 1)) + "]" for i in range(1, d + 1)) + "]"
+    trace = " + ".join(f"b[{i}][{i}]" for i in range(1, d + 1))
+    square = cells(lambda i, j: "(" + " + ".join(f"b[{i}][{q}] * b[{q}][{j}]" for q in range(1, d + 1)) + f") / ({trace}) ** 2")
+    out = f"WITH RECURSIVE {centred(source, xs, xs[0], where)}, a1 AS (SELECT {cells(lambda i, j: f'm[{i}][{j}] / sqrt(m[{i}][{i}] * m[{j}][{j}])')} AS a FROM s)"
+    for c in range(1, (k or d) + 1):
+        value = " + ".join(f"a[{i}][{j}] * b[{j}][{i}]" for i in range(1, d + 1) for j in range(1, d + 1))
+        out += f", q{c}(i, b) AS (SELECT 0, a FROM a{c} UNION ALL SELECT i + 1, {square} FROM q{c} WHERE i < {squarings})"
+        out += f", p{c} AS (SELECT a, {cells(lambda i, j: f'b[{i}][{j}] / ({trace})')} AS b FROM a{c}, q{c} WHERE i = {squarings}), v{c} AS (SELECT a, b, {value} AS v FROM p{c})"
+        out += f", a{c + 1} AS (SELECT {cells(lambda i, j: f'a[{i}][{j}] - v * b[{i}][{j}]')} AS a FROM v{c})"
+    each = " UNION ALL ".join(f"SELECT CAST({c} AS INTEGER) AS component, v AS eigenvalue FROM v{c}" for c in range(1, (k or d) + 1))
+    return out + f", spectrum AS ({each}) "

@@ -22,7 +22,7 @@ from onepass.operators import baselines as B
 from onepass.operators.grouped import increments, rolling, rollup, summarize_by, to_long
 from onepass.operators.layout import replicate_columns, replicate_rows
 from onepass.operators.relational import anti, as_of_join, band_join, interval_join, salted_sum, semi, top_k
-from onepass.operators.summarize import exact_long, summarize, summarize_progressive, summarize_sample, tiled_long
+from onepass.operators.summarize import exact_long, extrema, summarize, summarize_progressive, summarize_sample, tiled_long
 from onepass.sources.tables import table
 from onepass import subset_sql as S
 from onepass.streaming.windows import run_to_memory, summarize_stream
@@ -326,6 +326,20 @@ def covariance_orders_sql() -> str:
     return " UNION ALL ".join(each)
 
 
+def profile_lineitem(spark, d):
+    """(variable, n, mean, std, low, high): the summary's moments and, beside them, the extremes."""
+    df, s = _li(spark, d)
+    m, e = summarize(df, s, shift="pilot"), extrema(df, s)
+    rows = [(p["variable"], p["n"], significant(p["mean"], 9), significant(p["std"], 8), *e[p["variable"]]) for p in m.profile()]
+    return frame(spark, rows, "variable string, n double, mean double, std double, low double, high double")
+
+
+PROFILE_SQL = " UNION ALL ".join(
+    f"SELECT '{n}' AS variable, CAST(count(*) AS DOUBLE) AS n, {sig_sql(f'avg({e})', 9)} AS mean, {sig_sql(f'stddev_samp({e})', 8)} AS std, CAST(min({e}) AS DOUBLE) AS low, CAST(max({e}) AS DOUBLE) AS high FROM lineitem"
+    for n, _, e in LI
+)
+
+
 def pca_two_vars(spark, d):
     m = summarize(table(spark, d, "lineitem"), DesignSpec(("l_quantity", "l_extendedprice")), shift="pilot")
     return frame(spark, [(i + 1, round(float(v), 8)) for i, v in enumerate(fit_pca(m).eigenvalues)], "component int, eigenvalue double")
@@ -865,9 +879,10 @@ def _catalog():
         "pca_two_vars": (pca_two_vars, PCA_TWO_SQL),
         "pca_scores": (pca_scores, PCA_SCORES_SQL),
         "pca_embeddings": (pca_embeddings, None),
-        "pca_documents": (pca_documents, None),
+        "pca_documents": (pca_documents, S.spectrum(docs, doc_x, some) + f"SELECT component, round(eigenvalue, 6) AS eigenvalue, round(eigenvalue / {len(DOC)}, 6) AS share FROM spectrum"),
         "pca_invariants": (pca_invariants, "SELECT 64.0::DOUBLE AS trace, true AS orthonormal, true AS rebuilt, 0.0::DOUBLE AS residual"),
-        "pca_solvers": (pca_solvers, None),
+        "pca_solvers": (pca_solvers, S.spectrum(docs, doc_x, some, 3) + "SELECT solver, component, round(eigenvalue, 6) AS eigenvalue FROM spectrum, (VALUES ('eigh'), ('svd'), ('power'), ('subspace')) AS s(solver)"),
+        "profile_lineitem": (profile_lineitem, PROFILE_SQL),
         "pcr_documents": (pcr_documents, None),
         "linreg_single": (linreg_single, LINREG_SINGLE_SQL),
         "linreg_exact_fit": (linreg_exact_fit, LINREG_EXACT_SQL),

@@ -56,3 +56,23 @@ def test_sql_surface(spark, sf):
     m = summarize(table(spark, sf, "part"), DesignSpec("p_size", "p_retailprice"))
     register_views(spark, moments=m, linear=fit_linear(m))
     assert spark.table("moments_long").count() == 6 and spark.table("linreg_coef").count() == 2
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    from onepass.streaming.windows import late_rows, summarize_stream
+
+    def add(name, rows):
+        spark.createDataFrame(rows, "ts timestamp_ntz, value double").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+
+    import datetime as dt
+
+    at = lambda h, m=0: dt.datetime(2024, 1, 1, h, m)
+    add("a", [(at(1), 1.0), (at(9), 2.0)])
+    sdf = spark.readStream.schema("ts timestamp_ntz, value double").parquet(str(tmp_path / "in"))
+    out = summarize_stream(sdf, DesignSpec("value"), "ts", size="1 hour")
+    run = lambda: out.writeStream.format("noop").outputMode("append").option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start()
+    run().awaitTermination()
+    add("b", [(at(2), 5.0), (at(9, 30), 1.0)])
+    query = run()
+    query.awaitTermination()
+    assert late_rows(query) == 1
