@@ -102,6 +102,25 @@ def test_estimate_is_close():
     assert minhash.tune_bands(0.8, 1e-5, 6) == 38
 
 
+@pytest.mark.parametrize("bands,rows,lost", [(38, 6, 1), (8, 2, 6)])
+def test_bands_find_pairs_near_the_threshold(bands, rows, lost):
+    """Recall measured: of 2000 pairs of sets with similarities of 0.80 to 0.82, how many share no band."""
+    rng = np.random.default_rng(12)
+    signer = minhash.Signer(bands, rows)
+    flat, ends = [], [0]
+    for _ in range(2000):
+        n = int(rng.integers(40, 200))
+        x = rng.integers(0, 1 << 63, n + n // 4, dtype=np.int64).astype(np.uint64)
+        both = int(np.ceil(0.8 * n))
+        rest = n - both  # of the union, dealt to the two sides
+        for own in (x[both : both + rest // 2], x[both + rest // 2 : n]):
+            flat.append(np.concatenate([x[:both], own]))
+            ends.append(ends[-1] + len(flat[-1]))
+    keys = signer.band_keys(signer.minima(np.concatenate(flat), np.array(ends)))
+    missed = int((~(keys[::2] == keys[1::2]).any(axis=1)).sum())
+    assert missed <= lost
+
+
 def repeats(pieces, length):
     seen = Counter(p[i : i + length] for p in pieces for i in range(len(p) - length + 1))
     return [[i for i in range(len(p) - length + 1) if seen[p[i : i + length]] > 1] for p in pieces]
