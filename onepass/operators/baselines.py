@@ -112,6 +112,39 @@ def row_gramian(df: DataFrame, spec: DesignSpec) -> Moments:
     return Moments(spec.names, RowMatrix(z.rdd.map(lambda r: [1.0, *r])).computeGramianMatrix().toArray(), spec.y_name)
 
 
+def _vectors(df: DataFrame, spec: DesignSpec) -> DataFrame:
+    """(x vector, y) for the library's own models."""
+    from pyspark.ml.feature import VectorAssembler
+
+    z, k = clean(df, spec)
+    d = k - (spec.y is not None)
+    out = VectorAssembler(inputCols=[f"v{i}" for i in range(d)], outputCol="x").transform(z)
+    return out.select("x", *([F.col(f"v{d}").alias("y")] if spec.y is not None else []))
+
+
+def library_correlation(df: DataFrame, spec: DesignSpec) -> np.ndarray:
+    from pyspark.ml.stat import Correlation
+
+    return Correlation.corr(_vectors(df, DesignSpec(spec.x, None, True, None, spec.missing)), "x").head()[0].toArray()
+
+
+def library_pca(df: DataFrame, spec: DesignSpec, k: int) -> np.ndarray:
+    """Shares of the variance of the leading components of the standardized points."""
+    from pyspark.ml.feature import PCA, StandardScaler
+
+    x = _vectors(df, DesignSpec(spec.x, None, True, None, spec.missing))
+    scaled = StandardScaler(withMean=True, withStd=True, inputCol="x", outputCol="z").fit(x).transform(x)
+    return PCA(k=k, inputCol="z", outputCol="p").fit(scaled).explainedVariance.toArray()
+
+
+def library_regression(df: DataFrame, spec: DesignSpec) -> np.ndarray:
+    """Coefficients, the intercept first, by the library's normal equations."""
+    from pyspark.ml.regression import LinearRegression
+
+    m = LinearRegression(featuresCol="x", labelCol="y", solver="normal", regParam=0.0).fit(_vectors(df, spec))
+    return np.append(m.intercept, m.coefficients.toArray())
+
+
 def _local(df: DataFrame, spec: DesignSpec, ram_limit: int | None) -> np.ndarray:
     z, k = clean(df, spec)
     if ram_limit is not None and (n := z.count()) * (k + 1) * 8 > ram_limit:

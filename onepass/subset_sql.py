@@ -7,11 +7,12 @@ def _number(e: str, digits: int) -> str:
     return f"CAST(format('{{:.{digits - 1}e}}', CAST({e} AS DOUBLE)) AS DOUBLE) + 0.0"
 
 
-def centred(source: str, xs: list[str], y: str, where: str = "", ridge: float = 0.0) -> str:
-    """CTEs t (x0 .., y), mu (a0 .., ay, n) and s (m: sums of products about the mean, y last)."""
+def centred(source: str, xs: list[str], y: str, where: str = "", ridge: float = 0.0, about: str = "avg") -> str:
+    """CTEs t (x0 .., y), mu (a0 .., ay, n) and s (m: sums of products about the mean, y last; `about` 'zero': as they are)."""
     d = len(xs)
     cols = ", ".join(f"CAST({e} AS DOUBLE) AS x{i}" for i, e in enumerate(xs))
-    means = ", ".join([*(f"avg(x{i}) AS a{i}" for i in range(d)), "avg(y) AS ay", "count(*) AS n"])
+    middle = (lambda c: f"avg({c})") if about == "avg" else (lambda c: "CAST(0 AS DOUBLE)")
+    means = ", ".join([*(f"{middle(f'x{i}')} AS a{i}" for i in range(d)), f"{middle('y')} AS ay", "count(*) AS n"])
     c = [f"(x{i} - a{i})" for i in range(d)] + ["(y - ay)"]
     cell = lambda i, j: f"sum({c[i]} * {c[j]})" + (f" + {ridge!r}" if i == j < d and ridge else "")
     rows = "[" + ", ".join("[" + ", ".join(cell(i, j) for j in range(d + 1)) + "]" for i in range(d + 1)) + "]"
@@ -126,3 +127,20 @@ def spectrum(source: str, xs: list[str], where: str = "", k: int | None = None,
         out += f", a{c + 1} AS (SELECT {cells(lambda i, j: f'a[{i}][{j}] - v * b[{i}][{j}]')} AS a FROM v{c})"
     each = " UNION ALL ".join(f"SELECT CAST({c} AS INTEGER) AS component, v AS eigenvalue FROM v{c}" for c in range(1, (k or d) + 1))
     return out + f", spectrum AS ({each}) "
+
+
+def inference(source: str, names: list[str], xs: list[str], y: str, digits: int = 6) -> str:
+    """(variable, std_err, t) of each slope: a variable's share that the others leave is one over its entry of the inverse."""
+    d = len(xs)
+    full = (1 << d) - 1
+    masks = " UNION ALL ".join(f"SELECT {m} AS mask" for m in [full, *(full ^ (1 << j) for j in range(d))])
+    each = " UNION ALL ".join(
+        f"SELECT '{n}' AS variable, {_number(f'sqrt(sigma2 / o.m[{j + 1}][{j + 1}])', digits)} AS std_err, {_number(f'o.m[{j + 1}][{d + 1}] / o.m[{j + 1}][{j + 1}] / sqrt(sigma2 / o.m[{j + 1}][{j + 1}])', digits)} AS t FROM subsets o, noise WHERE o.mask = {full ^ (1 << j)}"
+        for j, n in enumerate(names)
+    )
+    return f"WITH RECURSIVE {centred(source, xs, y)}, {subsets(d, masks)}, noise AS (SELECT rss / (n - {d + 1}) AS sigma2 FROM subsets, mu WHERE mask = {full}) {each}"
+
+
+def through_origin(source: str, names: list[str], xs: list[str], y: str, digits: int = 6) -> str:
+    each = " UNION ALL ".join(f"SELECT '{n}' AS variable, {_number(f'b[{i + 1}]', digits)} AS beta FROM f" for i, n in enumerate(names))
+    return f"WITH RECURSIVE {centred(source, xs, y, about='zero')}, {_solved(len(xs))} {each}"

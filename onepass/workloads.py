@@ -474,6 +474,41 @@ def linreg_predict(spark, d):
     return predict(df, s, fit_linear(summarize(df, s, shift="pilot"))).select("p_partkey", F.round("prediction", 5).alias("prediction"))
 
 
+def linreg_inference(spark, d):
+    """Standard errors and t of the slopes."""
+    f = fit_linear(summarize(table(spark, d, "lineitem"), spec(PLANT_X, PLANTED), shift="pilot"))
+    t = f.summary()["t"]
+    return frame(spark, [(n, significant(float(e), 6), significant(t[n], 6)) for n, e in zip(f.names[1:], f.std_err[1:])], "variable string, std_err double, t double")
+
+
+def linreg_variants(spark, d):
+    """From one summary: without an intercept, on two of three variables, and with another variable as the target."""
+    m = summarize(table(spark, d, "lineitem"), spec(PLANT_X, PLANTED), shift="pilot")
+    fits = {"origin": fit_linear(m, intercept=False), "subset": fit_linear(m.select(["l_quantity", "ship_day"])), "target": fit_linear(m, target="l_quantity")}
+    return frame(spark, [(k, n, significant(float(b), 6)) for k, f in fits.items() for n, b in f.coefficients().items()], "variant string, variable string, beta double")
+
+
+def linreg_variants_sql() -> str:
+    x = [(c[0], c[2]) for c in PLANT_X]
+    each = {
+        "origin": S.through_origin("lineitem", [n for n, _ in x], [e for _, e in x], PLANTED[2]),
+        "subset": solve_sql("lineitem", [x[0], x[2]], PLANTED[2]),
+        "target": solve_sql("lineitem", [*x[1:], ("y", PLANTED[2])], x[0][1]),
+    }
+    return " UNION ALL ".join(f"SELECT '{k}' AS variant, variable, beta FROM ({sql})" for k, sql in each.items())
+
+
+def library_checks(spark, d):
+    """The library's own correlation, components and regression: (check, item, v)."""
+    df, s = _li(spark, d)
+    rho = B.library_correlation(df, s)
+    rows = [("correlation", f"{s.names[i]},{s.names[j]}", round(float(rho[i, j]), 9) + 0.0) for i in range(6) for j in range(i + 1, 6)]
+    rows += [("share", str(i + 1), round(float(v), 6)) for i, v in enumerate(B.library_pca(labelled(spark, d), spec(DOC), 3))]
+    beta = B.library_regression(df, spec(PLANT_X, PLANTED))
+    rows += [("regression", n, significant(float(b), 6)) for n, b in zip(["intercept", *(c[0] for c in PLANT_X)], beta)]
+    return frame(spark, rows, "check string, item string, v double")
+
+
 def linreg_cv(spark, d):
     """Folds by key; R2 on rows that a fold's model has not seen."""
     rows = cross_validate(table(spark, d, "lineitem"), spec(PLANT_X, PLANTED), 5, F.col("l_orderkey"), fold=F.col("l_orderkey") % 5)
@@ -839,6 +874,11 @@ def _catalog():
     doc_x, plant_x = [c[2] for c in DOC], [c[2] for c in PLANT_X]
     scores = S.posterior(docs, doc_x, "quality", some)
     ks = [f"SELECT {float(c)!r}::DOUBLE AS c, round(expected_k, 4) AS expected_k FROM ({S.posterior(docs, doc_x, 'quality', some, c)} SELECT sum(k * probability) AS expected_k FROM scores)" for c in C_SWEEP]
+    library = (
+        f"SELECT 'correlation' AS check, x || ',' || y AS item, v FROM ({_pairs_sql('lineitem', [c[0] for c in LI], [c[2] for c in LI], 'corr', 9)}) "
+        f"UNION ALL SELECT 'share', CAST(component AS VARCHAR), share FROM ({S.spectrum(docs, doc_x, some, 3)} SELECT component, round(eigenvalue / {len(DOC)}, 6) AS share FROM spectrum) "
+        f"UNION ALL SELECT 'regression', variable, beta FROM ({gj('lineitem', PLANT_X, PLANTED[2])})"
+    )
     fold = lambda k: S.judged("lineitem", plant_x, PLANTED[2], f"l_orderkey % 5 <> {k}", f"l_orderkey % 5 = {k}", f"CAST({k} AS INTEGER) AS fold, CAST(n AS DOUBLE) AS n, round(mse, 4) AS mse")
     return {
         "moments_lineitem_exact": (moments_lineitem_exact, cells_sql("lineitem", [c[2] for c in CENTS], exact_sql, kind="HUGEINT")),
@@ -895,6 +935,9 @@ def _catalog():
         "linreg_singular": (linreg_singular, gj("lineitem", PLANT_X, PLANTED[2])),
         "linreg_residuals": (linreg_residuals, LINREG_RESIDUALS_SQL),
         "linreg_predict": (linreg_predict, "SELECT p_partkey, round(900 + (p_partkey % 1000) / 10.0, 5) AS prediction FROM part"),
+        "linreg_inference": (linreg_inference, S.inference("lineitem", [c[0] for c in PLANT_X], plant_x, PLANTED[2])),
+        "linreg_variants": (linreg_variants, linreg_variants_sql()),
+        "library_checks": (library_checks, library),
         "linreg_cv": (linreg_cv, " UNION ALL ".join(f"SELECT * FROM ({fold(k)})" for k in range(5))),
         "linreg_holdout": (linreg_holdout, S.judged("lineitem", plant_x, PLANTED[2], "l_orderkey % 10 <> 0", "l_orderkey % 10 = 0", "CAST(n AS DOUBLE) AS n, round(mse, 5) AS mse, round(r2, 7) AS r2")),
         "linreg_ridge": (linreg_ridge, S.ridged("lineitem", [c[0] for c in PLANT_X], plant_x, PLANTED[2], [0.0, 1e3, 1e6])),
