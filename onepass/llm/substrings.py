@@ -226,7 +226,7 @@ def sort_starred(symbols: np.ndarray, starred: np.ndarray, room: np.ndarray, cap
     """The suffixes at `starred` in order, up to `cap` symbols or their separator, and the prefix each shares with the
     one before it. Words of eight symbols refine the order; only suffixes that are still equal go on."""
     padded = np.concatenate([symbols, np.zeros(cap + 24, np.uint8)])
-    at = starred.astype(np.int32)
+    at = starred.copy()
     common = np.zeros(len(at), np.int16)
     active = np.arange(len(at), dtype=np.int32)
     group = np.zeros(len(at), np.int32)
@@ -286,15 +286,20 @@ def repeated_starts(pieces: list[bytes], length: int = LENGTH, limit: int = QUEU
         s[a : a + len(piece)] = np.frombuffer(piece, np.uint8) + BYTE0
     s[-1] = END
     n = total
-    run_end = np.append(np.flatnonzero(s[1:] != s[:-1]), n - 1).astype(np.int32)
-    rises = np.append(s[run_end[:-1] + 1] > s[run_end[:-1]], True)
-    lengths = np.diff(np.concatenate([[-1], run_end]))
+    ends = np.ones(n, bool)  # of runs of one symbol
+    np.not_equal(s[1:], s[:-1], out=ends[:-1])
+    run_end = np.flatnonzero(ends).astype(np.int32)
+    del ends
+    rises = np.ones(len(run_end), bool)
+    np.greater(s[run_end[:-1] + 1], s[run_end[:-1]], out=rises[:-1])
+    lengths = np.diff(run_end, prepend=np.int32(-1))
     is_s = np.repeat(rises, lengths)
     run_left = np.repeat(run_end, lengths)
     run_left -= np.arange(-1, n - 1, dtype=np.int32)
+    del run_end, rises, lengths
     is_l = ~is_s
     cap = length
-    star = np.flatnonzero(is_s[1:] & is_l[:-1]) + 1
+    star = (np.flatnonzero(is_s[1:] & is_l[:-1]) + 1).astype(np.int32)
     # Symbols up to the separator of the piece, which no comparison passes.
     stops = np.append(starts + sizes, n - 1).astype(np.int32)
     room = np.repeat(stops, np.diff(np.concatenate([[-1], stops])))
@@ -356,7 +361,7 @@ def repeated_starts(pieces: list[bytes], length: int = LENGTH, limit: int = QUEU
 
 # ---- a corpus as shards -----------------------------------------------------------------------------------------
 
-SHARD_BYTES = 4 << 20  # keys are sorted together up to about so many bytes; a key of more is split by its next grams
+SHARD_BYTES = 2 << 20  # keys are sorted together up to about so many bytes; a key of more is split by its next grams
 
 
 def finer(text: bytes, first: int, last: int, length: int = LENGTH, gram: int = GRAM) -> list[tuple[int, int, int]]:
