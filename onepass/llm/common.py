@@ -272,4 +272,6 @@ def components(edges: DataFrame, scratch: Scratch) -> DataFrame:
     for step in steps[1:]:
         later = step.select(F.col("id").alias("component"), F.col("up").alias("further"))
         out = out.join(later, "component", "left").select("id", F.coalesce("further", "component").alias("component"))
-    return scratch.table(out)
+    out = scratch.table(out)
+    scratch.drop(live, *steps)
+    return out

@@ -195,7 +195,9 @@ def link_classes(classes: DataFrame, sets_of, num: int, den: int, k: int, scratc
             .select("a", "b", F.size(F.array_intersect("sa", "sb")).cast("long").alias("inter"))
         )
         union = F.col("na") + F.col("nb") - F.col("inter")
-        return scratch.table(est.join(exact, ["a", "b"], "left").select("a", "b", F.coalesce(F.col("inter") * den >= union * num, F.lit(False)).alias("linked")))
+        out = scratch.table(est.join(exact, ["a", "b"], "left").select("a", "b", F.coalesce(F.col("inter") * den >= union * num, F.lit(False)).alias("linked")))
+        scratch.drop(est)
+        return out
 
     # One pivot for each bucket, the member that shares most buckets.
     pivots = live.join(slim.select("id", "mass"), "id").groupBy("key").agg(F.max(F.struct("mass", (-F.col("id")).alias("neg"))).alias("p")).select("key", (-F.col("p.neg")).alias("pivot"))
@@ -262,5 +264,6 @@ def link_classes(classes: DataFrame, sets_of, num: int, den: int, k: int, scratc
         return pa.table({"src": pa.array(names[moved], pa.int64()), "dst": pa.array(names[root[moved]], pa.int64())})
 
     more = scratch.table(met.groupBy("key", "ob", "mb").applyInArrow(compare, "src long, dst long"))
-    scratch.drop(placed)
-    return components(edges.union(more), scratch) if more.head(1) else comp
+    out = components(edges.union(more), scratch) if more.head(1) else comp
+    scratch.drop(placed, slim, sets, seen, edges, more)
+    return out

@@ -288,12 +288,13 @@ def repeated_paragraphs(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     near = signed.where("n > 0").groupBy("c1", "c2").agg(F.first(F.struct("n", "bands", "bits", "shingles")).alias("s"))
     near = scratch.table(near.select(F.col("c1").alias("id"), "c1", "c2", "s.n", "s.bands", "s.bits", "s.shingles"))
     linked = link_classes(near.drop("shingles"), lambda wanted: near.select("c1", "c2", "shingles").join(wanted, ["c1", "c2"], "left_semi"), num, den, signer.bands * signer.rows, scratch)
+    scratch.drop(near)
     place = ["doc_id", "row_key", "line", "number"]
     named = signed.select(*place, "ordinal", "words", "c1", "c2").join(linked.withColumnRenamed("id", "c1"), "c1", "left")
     named = named.select(*place, "ordinal", "words", F.coalesce("component", "c1").alias("c1"), F.when(F.col("component").isNull(), F.col("c2")).otherwise(0).alias("c2")).dropDuplicates(place)
     again = named.groupBy("c1", "c2").agg(F.count("*").alias("m")).where("m > 1").select("c1", "c2")
     units = scratch.table(named.join(again, ["c1", "c2"]))
-    scratch.drop(signed, near)
+    scratch.drop(signed)
 
     def first_of(rows: DataFrame) -> DataFrame:
         return rows.groupBy("c1", "c2").agg(F.min(F.struct(*place)).alias("keeper"))
