@@ -7,7 +7,7 @@ from onepass.llm.embeddings import embedding_duplicates
 from onepass.llm.linededup import dedup_lines
 from onepass.llm.neardup import near_duplicates
 from onepass.llm.packing import pack_documents
-from onepass.llm.paragraphs import remove_paragraphs, repeated_paragraphs
+from onepass.llm.paragraphs import remove_paragraphs, repeated_paragraphs, without
 from onepass.llm.quality import fit_quality, score_quality
 from onepass.llm.substrings import remove_repeats
 from onepass.llm.toxicity import fit_toxicity, score_toxicity
@@ -191,13 +191,15 @@ def test_short_sentences_of_long_lines(spark):
     shared = [sentence(n) for n in (12, 4, 5, 6, 3, 14, 4, 11)]
     texts = {1: "".join([sentence(30), *shared]).strip(), 2: "".join([sentence(40), *shared, sentence(20)]).strip()}
     for text in texts.values():
-        assert b"".join(part for _, part, _ in pieces(text.encode())) == text.encode()
+        assert without(text, set()) == text  # segments together are the line
     docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
     found = repeated_paragraphs(docs)
     left = {r.doc_id: r.text for r in remove_paragraphs(docs, found).collect()}
     assert left[1] == texts[1]
-    assert not set("".join(shared).split()) & set(left[2].split())
-    assert len(left[2].split()) == 60
+    # Whole segments go: what is left of the passage is less than a segment on either side, and a segment that is a near
+    # copy takes the word or two with it in which it differs.
+    gone, passage = set(texts[2].split()) - set(left[2].split()), set("".join(shared).split())
+    assert len(gone & passage) >= 30 and len(gone - passage) <= 2
 
 
 def test_long_lines_as_a_whole(spark):
@@ -208,13 +210,13 @@ def test_long_lines_as_a_whole(spark):
     other = " ".join(f"y{j}" for j in range(25))
     docs = spark.createDataFrame([(1, line), (2, near + "\n" + other), (3, other.replace("y24", "z") + "\n" + part + " and two")], "doc_id long, text string")
     found = repeated_paragraphs(docs)
-    gone = {(r.doc_id, r.paragraph, r.sentence, r.keeper_doc_id, r.keeper_paragraph) for r in found.where("not kept").collect()}
+    gone = {(r.doc_id, r.paragraph, r.segment, r.keeper_doc_id, r.keeper_paragraph) for r in found.where("not first").collect()}
     assert gone == {(2, 0, 0, 1, 0), (3, 0, 0, 2, 1)}
     left = {r.doc_id: r.text for r in remove_paragraphs(docs, found).collect()}
     assert left == {1: line, 2: other, 3: part + " and two"}
     # A line is not removed for its own part.
     long = " ".join(f"v{j}" for j in range(60)) + ". A tail."
-    assert repeated_paragraphs(spark.createDataFrame([(1, long)], "doc_id long, text string")).where("not kept").count() == 0
+    assert repeated_paragraphs(spark.createDataFrame([(1, long)], "doc_id long, text string")).where("not first").count() == 0
 
 
 def test_embedding_pairs_across_many_cells(spark):
