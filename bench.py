@@ -17,7 +17,7 @@ import time
 
 CPUS = int(os.environ.get("BENCH_CPUS", "8"))
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
-LIMIT = float(os.environ.get("BENCH_LIMIT", "30"))
+LIMIT = float(os.environ.get("BENCH_LIMIT", "20"))
 RAM = int(os.environ.get("BENCH_RAM", str(4 << 30)))  # of a rival that works in one process
 POINTS = [10_000, 100_000, 1_000_000]
 D = 100
