@@ -231,15 +231,19 @@ def size_distribution(chain: DataFrame) -> DataFrame:
 
 def diagnose_chain(chain: DataFrame) -> DataFrame:
     """(r_hat, ess) of the log posterior: split chains' potential scale reduction, and draws over autocorrelation time
-    (lag-one approximation)."""
+    (lag-one approximation). Chains that stay where they are: r_hat is 1 if all are at the same value, else infinite."""
     half = F.col("chain") * 2 + F.ntile(2).over(Window.partitionBy("chain").orderBy("iter")) - 1
     parts = chain.withColumn("part", half)
     lagged = parts.withColumn("before", F.lag("log_post").over(Window.partitionBy("part").orderBy("iter")))
-    each = lagged.groupBy("part").agg(F.count("*").alias("n"), F.avg("log_post").alias("mean"), F.var_samp("log_post").alias("var"), F.corr("log_post", "before").alias("rho"))
+    # A chain that stays on one subset has no deviation, and no correlation: null, where the built-in one divides by zero.
+    later = F.when(F.col("before").isNotNull(), F.col("log_post"))
+    rho = F.try_divide(F.covar_pop("log_post", "before"), F.stddev_pop(later) * F.stddev_pop("before"))
+    each = lagged.groupBy("part").agg(F.count("*").alias("n"), F.avg("log_post").alias("mean"), F.var_samp("log_post").alias("var"), rho.alias("rho"))
     over = each.agg(F.avg("n").alias("n"), F.sum("n").alias("all"), F.var_samp("mean").alias("b"), F.avg("var").alias("w"), F.avg("rho").alias("rho"))
-    r_hat = F.when(F.col("w") > 0, F.sqrt((F.col("n") - 1) / F.col("n") + F.coalesce("b", F.lit(0.0)) / F.col("w"))).otherwise(1.0)
-    rho = F.coalesce(F.when(F.isnan("rho"), None).otherwise(F.col("rho")), F.lit(0.0))
-    return over.select(r_hat.alias("r_hat"), (F.col("all") * (1 - rho) / (1 + rho)).alias("ess"))
+    b, w, infinite = F.coalesce("b", F.lit(0.0)), F.col("w"), F.lit(float("inf"))
+    r_hat = F.when(w > 0, F.sqrt((F.col("n") - 1) / F.col("n") + b / w)).when(b > 0, infinite).otherwise(1.0)
+    rho = F.coalesce("rho", F.lit(0.0))
+    return over.select(r_hat.alias("r_hat"), F.coalesce(F.try_divide(F.col("all") * (1 - rho), 1 + rho), infinite).alias("ess"))
 
 
 def enumerate_masks(spark: SparkSession, m: Moments, prior: GPrior = GPrior(), slices: int | None = None) -> DataFrame:

@@ -211,3 +211,20 @@ def test_classifier(spark):
     for kind in ("naive", "shared", "full"):
         out = classify(df, DesignSpec(("a", "b")), fit_classifier(df, DesignSpec(("a", "b")), "k", kind))
         assert out.where("k = predicted").count() > 95
+
+
+def test_convergence_of_chains_that_stand_still(spark):
+    """A large n leaves one subset: the log posterior has no deviation then, which no division by zero may stop."""
+    def diagnosed(values):
+        rows = [(c, i, float(v)) for c, at in enumerate(values) for i, v in enumerate(at)]
+        return tuple(diagnose_chain(spark.createDataFrame(rows, "chain int, iter int, log_post double")).first())
+
+    assert diagnosed([[5] * 20, [5] * 20]) == (1.0, 40.0)
+    assert diagnosed([[5] * 20, [6] * 20]) == (np.inf, 40.0)
+    assert diagnosed([[5, 6] * 10])[1] > 1e6
+    mixed = np.random.default_rng(1).standard_normal(20)
+    r_hat, ess = diagnosed([[5] * 20, list(mixed)])
+    halves = [mixed[:10], mixed[10:]]
+    rho = np.mean([np.corrcoef(h[1:], h[:-1])[0, 1] for h in halves])
+    b, w = np.var([5, 5, *(h.mean() for h in halves)], ddof=1), np.mean([0, 0, *(h.var(ddof=1) for h in halves)])
+    assert r_hat == pytest.approx(np.sqrt(0.9 + b / w)) and ess == pytest.approx(40 * (1 - rho) / (1 + rho))
