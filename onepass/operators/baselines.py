@@ -153,6 +153,32 @@ def _local(df: DataFrame, spec: DesignSpec, ram_limit: int | None) -> np.ndarray
     return np.column_stack([np.ones(len(x)), x])
 
 
+def _one_process(df: DataFrame, spec: DesignSpec, add, ram_limit: int | None) -> np.ndarray:
+    """All points, a one before each, pass through one Python process (one task), which folds them block by block:
+    add(square, block) -> square. So memory does not grow with the points, and the driver receives the square alone."""
+    import pyarrow as pa
+
+    z, k = clean(df, spec)
+    if ram_limit is not None and (n := z.count()) * (k + 1) * 8 > ram_limit:
+        raise RamLimit(f"{n} points of {k + 1} doubles exceed {ram_limit} bytes")
+
+    def run(batches):
+        out = np.zeros((k + 1, k + 1))
+        for batch in batches:
+            if batch.num_rows:
+                out = add(out, np.column_stack([np.ones(batch.num_rows), *(c.to_numpy(zero_copy_only=False) for c in batch.columns)]))
+        yield pa.RecordBatch.from_arrays([pa.array([out.tobytes()], pa.binary())], ["square"])
+
+    names = [f"v{i}" for i in range(k)]
+    got = z.select(*names).coalesce(1).mapInArrow(run, "square binary").collect()
+    return np.frombuffer(got[0].square).reshape(k + 1, k + 1).copy() if got else np.zeros((k + 1, k + 1))
+
+
+def _more_rows(r: np.ndarray, block: np.ndarray) -> np.ndarray:
+    """The triangle of a QR decomposition, square, after further rows."""
+    return np.linalg.qr(np.vstack([r, block]), mode="r")
+
+
 def in_memory_product(df: DataFrame, spec: DesignSpec, ram_limit: int | None = None) -> Moments:
     """All points in one process, one dense product."""
     z = _local(df, spec, ram_limit)
@@ -203,9 +229,8 @@ def pca_in_memory(df: DataFrame, spec: DesignSpec, scale: bool = True, ram_limit
 
 def lm_in_memory(df: DataFrame, spec: DesignSpec, ram_limit: int | None = None) -> np.ndarray:
     """Coefficients, the intercept first, by QR of the points."""
-    z = _local(df, spec, ram_limit)
-    q, r = np.linalg.qr(z[:, :-1])
-    return np.linalg.solve(r, q.T @ z[:, -1])
+    r = _one_process(df, spec, _more_rows, ram_limit)
+    return np.linalg.solve(r[:-1, :-1], r[:-1, -1])
 
 
 def standardized_product(df: DataFrame, spec: DesignSpec) -> np.ndarray:

@@ -228,3 +228,21 @@ def test_convergence_of_chains_that_stand_still(spark):
     rho = np.mean([np.corrcoef(h[1:], h[:-1])[0, 1] for h in halves])
     b, w = np.var([5, 5, *(h.mean() for h in halves)], ddof=1), np.mean([0, 0, *(h.var(ddof=1) for h in halves)])
     assert r_hat == pytest.approx(np.sqrt(0.9 + b / w)) and ess == pytest.approx(40 * (1 - rho) / (1 + rho))
+
+
+@pytest.fixture
+def small_batches(spark, monkeypatch):
+    """Batches of seven points, and no way for all points to the driver."""
+    from pyspark.sql.classic.dataframe import DataFrame
+
+    monkeypatch.setattr(DataFrame, "toPandas", lambda self: pytest.fail("all points went to the driver"))
+    size = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    yield
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", size)
+
+
+def test_regression_in_one_process_by_blocks(data, frame, small_batches):
+    x, y = data
+    want = np.linalg.lstsq(np.column_stack([np.ones(60), x]), y, rcond=None)[0]
+    assert np.allclose(B.lm_in_memory(frame, SPEC), want)
