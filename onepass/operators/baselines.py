@@ -219,12 +219,15 @@ def grouped_agg_udf(df: DataFrame, spec: DesignSpec) -> Moments:
 
 
 def pca_in_memory(df: DataFrame, spec: DesignSpec, scale: bool = True, ram_limit: int | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """(eigenvalues, loadings) by singular values of the standardized points."""
-    x = _local(df, DesignSpec(spec.x, None, True, None, spec.missing), ram_limit)[:, 1:]
-    x = x - x.mean(axis=0)
-    x = x / (x.std(axis=0) if scale else 1.0)
+    """(eigenvalues, loadings) by singular values of the standardized points, taken from the triangle of their QR
+    decomposition: below and right of the ones it is that of the centred points."""
+    r = _one_process(df, DesignSpec(spec.x, None, True, None, spec.missing), _more_rows, ram_limit)
+    n, x = round(r[0, 0] ** 2), r[1:, 1:]
+    size = np.sqrt((x**2).sum(axis=0))
+    flat = size <= 1e-13 * np.sqrt((r[:, 1:] ** 2).sum(axis=0))  # constant, up to rounding
+    x = np.where(flat, 0.0, x / np.where(flat, 1.0, size / np.sqrt(n) if scale else 1.0))
     _, s, vt = np.linalg.svd(x, full_matrices=False)
-    return s**2 / len(x), vt.T
+    return s**2 / n, vt.T
 
 
 def lm_in_memory(df: DataFrame, spec: DesignSpec, ram_limit: int | None = None) -> np.ndarray:

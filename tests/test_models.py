@@ -246,3 +246,12 @@ def test_regression_in_one_process_by_blocks(data, frame, small_batches):
     x, y = data
     want = np.linalg.lstsq(np.column_stack([np.ones(60), x]), y, rcond=None)[0]
     assert np.allclose(B.lm_in_memory(frame, SPEC), want)
+
+
+def test_pca_in_one_process_by_blocks(data, frame, small_batches):
+    x = data[0][:, :3]
+    far = frame.withColumn("x1", F.col("x1") + 1e6).withColumn("x4", F.lit(7.0))
+    values, loadings = B.pca_in_memory(far, DesignSpec(("x0", "x1", "x2", "x4")))
+    s = (x - x.mean(axis=0)) / x.std(axis=0)
+    assert np.allclose(values, np.append(np.linalg.svd(s)[1] ** 2 / 60, 0), atol=1e-7)
+    assert np.allclose((s @ loadings[:3, :3]).var(axis=0), values[:3], atol=1e-7)
