@@ -145,14 +145,6 @@ def library_regression(df: DataFrame, spec: DesignSpec) -> np.ndarray:
     return np.append(m.intercept, m.coefficients.toArray())
 
 
-def _local(df: DataFrame, spec: DesignSpec, ram_limit: int | None) -> np.ndarray:
-    z, k = clean(df, spec)
-    if ram_limit is not None and (n := z.count()) * (k + 1) * 8 > ram_limit:
-        raise RamLimit(f"{n} points of {k + 1} doubles exceed {ram_limit} bytes")
-    x = z.toPandas().to_numpy(float)
-    return np.column_stack([np.ones(len(x)), x])
-
-
 def _one_process(df: DataFrame, spec: DesignSpec, add, ram_limit: int | None) -> np.ndarray:
     """All points, a one before each, pass through one Python process (one task), which folds them block by block:
     add(square, block) -> square. So memory does not grow with the points, and the driver receives the square alone."""
@@ -180,9 +172,8 @@ def _more_rows(r: np.ndarray, block: np.ndarray) -> np.ndarray:
 
 
 def in_memory_product(df: DataFrame, spec: DesignSpec, ram_limit: int | None = None) -> Moments:
-    """All points in one process, one dense product."""
-    z = _local(df, spec, ram_limit)
-    return Moments(spec.names, z.T @ z, spec.y_name)
+    """All points through one process, one dense product of each block."""
+    return Moments(spec.names, _one_process(df, spec, lambda out, z: out + z.T @ z, ram_limit), spec.y_name)
 
 
 def export_then_product(df: DataFrame, spec: DesignSpec, path: str) -> Moments:

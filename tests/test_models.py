@@ -255,3 +255,7 @@ def test_pca_in_one_process_by_blocks(data, frame, small_batches):
     s = (x - x.mean(axis=0)) / x.std(axis=0)
     assert np.allclose(values, np.append(np.linalg.svd(s)[1] ** 2 / 60, 0), atol=1e-7)
     assert np.allclose((s @ loadings[:3, :3]).var(axis=0), values[:3], atol=1e-7)
+
+
+def test_product_in_one_process_by_blocks(frame, small_batches):
+    assert np.allclose(B.in_memory_product(frame, SPEC).full(), summarize(frame, SPEC).full())
