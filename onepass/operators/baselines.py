@@ -17,7 +17,7 @@ from onepass.errors import TooWide
 from onepass.moments import Moments
 from onepass.operators.layout import from_vertical, to_vertical
 from onepass.operators.summarize import clean
-from onepass.sources.tables import swept
+from onepass.sources.tables import swept, work_folder
 
 
 class RamLimit(MemoryError):
@@ -95,13 +95,58 @@ def transpose_dense(df: DataFrame, spec: DesignSpec, id_columns: list[str], path
 
 
 def block_crossprod(df: DataFrame, spec: DesignSpec, block: int = 1024) -> Moments:
-    """The library's distributed block matrices: transpose times matrix, in full."""
-    from pyspark.mllib.linalg.distributed import IndexedRow, IndexedRowMatrix
+    """The library's distributed block matrices: transpose times matrix, in full. Points are packed into blocks where they
+    lie, once, and written; the last block of a partition is filled up with zeros, which add nothing. The product is cut
+    along the points, so that a task meets about 64 blocks."""
+    import pyarrow as pa
+    from pyspark.mllib.common import callMLlibFunc
+    from pyspark.mllib.linalg import MatrixUDT
+    from pyspark.mllib.linalg.distributed import BlockMatrix
+    from pyspark.sql.types import IntegerType, LongType, StructField, StructType
 
-    z, _ = clean(df, spec)
-    rows = z.rdd.map(lambda r: [1.0, *r]).zipWithIndex().map(lambda t: IndexedRow(t[1], t[0]))
-    m = IndexedRowMatrix(rows).toBlockMatrix(block, block)
-    return Moments(spec.names, m.transpose().multiply(m).toLocalMatrix().toArray(), spec.y_name)
+    z, k = clean(df, spec)
+    spark, width = df.sparkSession, k + 1
+    dense = "struct<type:tinyint,numRows:int,numCols:int,colPtrs:array<int>,rowIndices:array<int>,values:array<double>,isTransposed:boolean>"
+
+    def pack(batches):
+        from pyspark import TaskContext
+
+        part, at, full = TaskContext.get().partitionId(), 0, np.zeros((block, width))
+        number = 0
+
+        def out():
+            cells = [full[:, a : a + block] for a in range(0, width, block)]
+            row = [{"type": 1, "numRows": block, "numCols": c.shape[1], "values": c.ravel(order="F"), "isTransposed": False} for c in cells]
+            kind = pa.struct([("type", pa.int8()), ("numRows", pa.int32()), ("numCols", pa.int32()), ("colPtrs", pa.list_(pa.int32())), ("rowIndices", pa.list_(pa.int32())), ("values", pa.list_(pa.float64())), ("isTransposed", pa.bool_())])
+            return pa.RecordBatch.from_arrays([pa.array([part] * len(row), pa.int32()), pa.array([number] * len(row), pa.int64()), pa.array(range(len(row)), pa.int64()), pa.array(row, kind)], ["part", "number", "c", "m"])
+
+        for batch in batches:
+            x = np.column_stack([np.ones(batch.num_rows), *(c.to_numpy(zero_copy_only=False) for c in batch.columns)])
+            while len(x):
+                take = min(block - at, len(x))
+                full[at : at + take] = x[:take]
+                x, at = x[take:], at + take
+                if at == block:
+                    yield out()
+                    number, at = number + 1, 0
+        if at:
+            full[at:] = 0
+            yield out()
+
+    # Small row groups: the reader takes thousands of rows at a time within one, and a row is a block here.
+    path = f"{work_folder(spark)}/blocks"
+    z.select(*[f"v{i}" for i in range(k)]).mapInArrow(pack, f"part int, number long, c long, m {dense}").write.option("parquet.block.size", 4 << 20).option("parquet.block.size.row.check.min", 8).parquet(path)
+    kinds = StructType([StructField("part", IntegerType()), StructField("number", LongType()), StructField("c", LongType()), StructField("m", MatrixUDT())])
+    blocks = spark.read.schema(kinds).parquet(path)
+    ends = blocks.agg(F.max("part").alias("part"), F.max("number").alias("number"), F.sum((F.col("c") == 0).cast("long")).alias("n")).first()
+    if ends.n is None:
+        return Moments(spec.names, np.zeros((width, width)), spec.y_name)
+    parts = ends.part + 1
+    placed = blocks.select(F.struct((F.col("number") * parts + F.col("part")).alias("_1"), F.col("c").alias("_2")).alias("_1"), F.col("m").alias("_2"))
+    java = callMLlibFunc("createBlockMatrix", placed, block, block, (ends.number + 1) * parts * block, width)
+    m = BlockMatrix(java, block, block)
+    product = m.transpose()._java_matrix_wrapper.call("multiply", java, -(-ends.n // 64))
+    return Moments(spec.names, BlockMatrix(product, block, block).toLocalMatrix().toArray(), spec.y_name)
 
 
 def row_gramian(df: DataFrame, spec: DesignSpec) -> Moments:

@@ -283,3 +283,14 @@ def test_two_levels_of_parts(spark, monkeypatch):
     for shift in ("none", "pilot"):
         m = summarize(df, DesignSpec(("a", "b")), "arrow", shift=shift)
         assert m.n == 1000 and np.allclose(m.central(), 999 * np.cov(np.array([[i + 1e6, i % 7] for i in range(1000)]).T), rtol=1e-6)
+
+
+@pytest.mark.parametrize("block", [4, 5, 1024])
+def test_block_crossprod_packs_points_where_they_lie(points, monkeypatch, block):
+    """No point is turned into an object of its own, and blocks may be part full or cut the columns, too."""
+    from pyspark.mllib.linalg import distributed
+
+    monkeypatch.setattr(distributed, "IndexedRow", lambda *a: pytest.fail("one object a point"))
+    for parts in (1, 3):
+        assert np.allclose(B.block_crossprod(points.repartition(parts), SPEC, block).full(), summarize(points, SPEC).full(), rtol=1e-10)
+    assert not B.block_crossprod(points.where("id < 0"), SPEC, block).full().any()
