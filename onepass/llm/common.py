@@ -81,14 +81,28 @@ def mix(x: np.ndarray) -> np.ndarray:
 
 
 def worker_cache(key, make):
-    """One object per Python worker and key, kept over the tasks that the worker runs one after another."""
+    """One object per Python worker, kept over the tasks that the worker runs one after another while they ask for the
+    same key. Another key's object goes first, so that a worker of several stages does not hold the words of each."""
     import sys
     import types
 
     held = sys.modules.setdefault("_onepass_worker_cache", types.ModuleType("_onepass_worker_cache")).__dict__
-    if key not in held:
-        held[key] = make()
-    return held[key]
+    if held.get("key") != key:
+        held.pop("object", None)
+        release_memory()
+        held["object"], held["key"] = make(), key
+    return held["object"]
+
+
+def release_memory() -> None:
+    """Gives what this process has freed back to the system, where its allocators can."""
+    import ctypes
+    import gc
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
+        libc.malloc_trim(0)
 
 
 class WordIds(dict):

@@ -269,3 +269,19 @@ def test_pipeline_stages(spark, odd, none, tmp_path):
     assert sum(r.doc_id == 7 for r in same) == 3 and sum(r.text is None for r in same) == 1
     packed = stages[4](spark, odd, sf).collect()
     assert {r.doc_id for r in packed} == {r[0] for r in ROWS}
+
+
+def test_a_worker_remembers_for_one_stage_at_a_time():
+    """Words of the stage before go as soon as another stage asks for its own."""
+    import gc
+    import weakref
+
+    from onepass.llm.common import WordIds, worker_cache
+
+    first = worker_cache("words", WordIds)
+    assert worker_cache("words", WordIds) is first
+    gone = weakref.ref(first)
+    del first
+    other = worker_cache(("tokens", "path"), WordIds)
+    gc.collect()
+    assert gone() is None and worker_cache(("tokens", "path"), WordIds) is other
