@@ -24,6 +24,7 @@ FIT_ROWS = 20_000
 CELL_ROWS = 400
 MAX_CELLS = 4096  # bound of the centres that are sent out: 4096 x dimensions doubles
 BLOCK = 4096
+ROUND_COPIES = 500_000  # copies of vectors that a round deals out, or one a class where that is more
 THRESHOLD = 0.9
 
 
@@ -107,28 +108,82 @@ def assign_cells(classes: DataFrame, centres: np.ndarray, threshold: float = THR
     return classes.select("id", "unit", "m").mapInArrow(run, "id long, unit binary, m long, home int, visits binary, probes array<int>")
 
 
-def embedding_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", threshold: float = THRESHOLD, cell_rows: int = CELL_ROWS, block: int = BLOCK, scratch: Scratch | None = None) -> DataFrame:
+def cell_sizes(placed: DataFrame, cells: int) -> DataFrame:
+    """(cell, homes, members): how many live in each cell, and how many are there with those that visit it."""
+
+    def run(batches):
+        homes, members = np.zeros(cells, np.int64), np.zeros(cells, np.int64)
+        for batch in batches:
+            for part in slices(batch, 4096):
+                visits = np.frombuffer(b"".join(part.column(1).to_pylist()), np.uint8).reshape(part.num_rows, -1)
+                homes += np.bincount(part.column(0).to_numpy(), minlength=cells)
+                members += np.unpackbits(visits, axis=1, count=cells, bitorder="little").sum(axis=0, dtype=np.int64)
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(cells, dtype=np.int32)), pa.array(homes), pa.array(members)], ["cell", "homes", "members"])
+
+    each = placed.select("home", "visits").mapInArrow(run, "cell int, homes long, members long")
+    return each.groupBy("cell").agg(F.sum("homes").alias("homes"), F.sum("members").alias("members"))
+
+
+def visitors(placed: DataFrame, low: int, high: int) -> DataFrame:
+    """`placed` with `cell`, a row for each cell from low to before high that a class lives in or visits."""
+    columns = ["id", "unit", "m", "home", "visits"]
+
+    def run(batches):
+        for batch in batches:
+            for part in slices(batch, 1024):
+                visits = np.frombuffer(b"".join(part.column(4).to_pylist()), np.uint8).reshape(part.num_rows, -1)
+                bits = np.unpackbits(visits[:, low >> 3 : (high + 7) >> 3], axis=1, bitorder="little")[:, low & 7 :][:, : high - low]
+                row, cell = np.nonzero(bits)
+                for at in range(0, len(row), 4096):
+                    copies = part.take(pa.array(row[at : at + 4096]))
+                    yield pa.RecordBatch.from_arrays([*copies.columns, pa.array((cell[at : at + 4096] + low).astype(np.int32))], [*columns, "cell"])
+
+    return placed.select(*columns).mapInArrow(run, "id long, unit binary, m long, home int, visits binary, cell int")
+
+
+def rounds(sizes: list[tuple[int, int]], most: int) -> list[tuple[int, int]]:
+    """Ranges (low, high) of cells that hold all of `sizes` [(cell, copies)], each of at most `most` copies or one cell."""
+    out, low, total = [], None, 0
+    for cell, copies in sizes:
+        if low is not None and total + copies > most:
+            out.append((low, cell))
+            low = None
+        if low is None:
+            low, total = cell, 0
+        total += copies
+    return [*out, (low, sizes[-1][0] + 1)] if sizes else out
+
+
+def embedding_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", threshold: float = THRESHOLD, cell_rows: int = CELL_ROWS, block: int = BLOCK, scratch: Scratch | None = None, round_copies: int | None = None) -> DataFrame:
     """vec_id, n_links, component_id, kept: one row per row of `vectors`."""
     spark = vectors.sparkSession
     scratch = scratch or Scratch(spark)
-    units = scratch.table(unit_classes(vectors, id_col, vector_col))
-    sizes = units.where("unit is not null").groupBy(F.length("unit").alias("size")).agg(F.count("*").alias("n")).orderBy(F.desc("n"), "size").limit(1).collect()
+    keyed = unit_classes(vectors, id_col, vector_col).select("vec_id", "unit", F.length("unit").alias("size"), F.xxhash64("unit", F.lit(1)).alias("h1"), F.xxhash64("unit", F.lit(2)).alias("h2"))
+    # Rows travel under 128 bits that stand for their vector; the vectors themselves are written once, one for each class.
+    units = scratch.table(keyed.drop("unit"))
+    sizes = units.where("size is not null").groupBy("size").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "size").limit(1).collect()
     if not sizes:
         return units.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
-    fits = F.length("unit") == sizes[0].size
-    classes = scratch.table(units.where(fits).groupBy("unit").agg(F.min("vec_id").alias("id"), F.count("*").alias("m")).where("id is not null"))
+    fits = F.col("size") == sizes[0].size
+    classes = scratch.table(units.where(fits).groupBy("h1", "h2").agg(F.min("vec_id").alias("id"), F.count("*").alias("m")).where("id is not null"))
     n = classes.count()
-    centres = fit_centres(classes, n, int(np.clip(n // cell_rows, 1, MAX_CELLS)))
-    placed = scratch.table(assign_cells(classes, centres, threshold))
+    first = keyed.where(fits).select("h1", "h2", F.col("vec_id").alias("id"), "unit").join(classes, ["h1", "h2", "id"]).dropDuplicates(["h1", "h2", "id"])
+    first = scratch.table(first.select("id", "unit", "m"))
+    centres = fit_centres(first, n, int(np.clip(n // cell_rows, 1, MAX_CELLS)))
+    placed = scratch.table(assign_cells(first, centres, threshold).drop("probes"))
+    scratch.drop(first)
     # Blocks of a cell by hash; each block of those that live there and each block of members is a task of its own.
-    columns = ["id", "unit", "m", "home", "visits"]
     blocks = lambda n: F.ceil(n / block).cast("int")
-    counts = placed.select("home", F.explode("probes").alias("cell")).groupBy("cell").agg(blocks(F.sum((F.col("home") == F.col("cell")).cast("long"))).alias("hbs"), blocks(F.count("*")).alias("mbs")).where("hbs > 0")
+    counts = scratch.table(cell_sizes(placed, len(centres)).select("cell", "homes", "members", blocks(F.col("homes")).alias("hbs"), blocks(F.col("members")).alias("mbs")).where("hbs > 0"))
     mine = lambda n: F.pmod(F.xxhash64("id"), F.col(n)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
-    asking = placed.withColumn("cell", F.col("home")).join(counts, "cell").select(*columns, "cell", mine("hbs").alias("hb"), every("mbs").alias("mb"), F.lit(True).alias("asks"))
-    members = placed.select(*columns, F.explode("probes").alias("cell")).join(counts, "cell").select(*columns, "cell", every("hbs").alias("hb"), mine("mbs").alias("mb"), F.lit(False).alias("asks"))
-    tiled = asking.union(members)
+    columns = ["id", "unit", "m", "home", "visits", "cell"]
+
+    def tiled(low: int, high: int) -> DataFrame:
+        here = visitors(placed, low, high).join(F.broadcast(counts.where(F.col("cell").between(low, high - 1))), "cell")
+        asking = here.where("home = cell").select(*columns, mine("hbs").alias("hb"), every("mbs").alias("mb"), F.lit(True).alias("asks"))
+        members = here.select(*columns, every("hbs").alias("hb"), mine("mbs").alias("mb"), F.lit(False).alias("asks"))
+        return asking.union(members)
 
     def compare(key, table):
         cell = key[0].as_py()
@@ -156,12 +211,17 @@ def embedding_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col:
         some = np.flatnonzero(links)
         return pa.table({"id": names[some], "links": links[some], "root": names[roots[some]]})
 
-    part = tiled.groupBy("cell", "hb", "mb").applyInArrow(compare, "id long, links long, root long")
-    part = scratch.table(part)
+    # Copies are dealt out in rounds of cells, so that no more of them are on disk at once than about one a class.
+    most = max(ROUND_COPIES, n) if round_copies is None else round_copies
+    part = None
+    for low, high in rounds([(r.cell, r.homes * r.mbs + r.members * r.hbs) for r in counts.orderBy("cell").collect()], most):
+        found = scratch.table(tiled(low, high).groupBy("cell", "hb", "mb").applyInArrow(compare, "id long, links long, root long"))
+        part = found if part is None else part.union(found)
+        spark.sparkContext._jvm.System.gc()  # shuffle files of a round go once the driver has let go of it
     linked = components(part.select(F.col("id").alias("src"), F.col("root").alias("dst")), scratch)
     sums = part.groupBy("id").agg(F.sum("links").alias("links"))
-    named = classes.select("unit", "id", "m").join(sums, "id", "left").join(linked, "id", "left").select("unit", F.coalesce("component", "id").alias("component"), (F.coalesce("links", F.lit(0)) + F.col("m") - 1).alias("links"))
-    out = units.join(named, "unit", "left")
+    named = classes.select("h1", "h2", "id", "m").join(sums, "id", "left").join(linked, "id", "left").select("h1", "h2", F.coalesce("component", "id").alias("component"), (F.coalesce("links", F.lit(0)) + F.col("m") - 1).alias("links"))
+    out = units.join(named, ["h1", "h2"], "left")
     return out.select("vec_id", F.coalesce("links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("component", "vec_id").alias("component_id"), (F.col("vec_id") == F.coalesce("component", "vec_id")).alias("kept"))
 
 

@@ -500,3 +500,19 @@ def test_pipeline(spark, sf):
     assert same(p.run(spark, sf).toPandas(), pieces)
     hit = contaminated_spans(before, spark.read.parquet(f"{sf}/benchmark.parquet"))
     assert hit.count() == 0
+
+
+def test_embeddings_in_rounds_of_cells(spark):
+    """However few copies a round may deal out, all cells get their turn and no link is lost."""
+    from onepass.llm import embeddings as E
+
+    assert E.rounds([(0, 5), (2, 5), (3, 20), (7, 1), (8, 1)], 10) == [(0, 3), (3, 7), (7, 9)] and E.rounds([], 10) == []
+    rng = np.random.default_rng(2)
+    base = rng.standard_normal((200, 8))
+    x = np.concatenate([base, base[:90] + 0.15 * rng.standard_normal((90, 8)), base[:5] * 2])
+    df = spark.createDataFrame([(i, [float(v) for v in r]) for i, r in enumerate(x)], "vec_id long, embedding array<double>")
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    close = u @ u.T >= 0.9
+    got = E.embedding_duplicates(df, cell_rows=20, block=50, round_copies=700).orderBy("vec_id").toPandas()
+    assert got.n_links.tolist() == (close.sum(axis=1) - 1).tolist()
+    assert got.component_id.tolist() == roots(len(x), np.argwhere(np.triu(close, 1)).tolist())
