@@ -24,7 +24,7 @@ FIT_ROWS = 20_000
 CELL_ROWS = 400
 MAX_CELLS = 4096  # bound of the centres that are sent out: 4096 x dimensions doubles
 BLOCK = 4096
-ROUND_COPIES = 500_000  # copies of vectors that a round deals out, or one a class where that is more
+ROUND_COPIES = 2_000_000  # copies of vectors that a round deals out, or one a class where that is more
 THRESHOLD = 0.9
 
 
@@ -176,14 +176,15 @@ def embedding_duplicates(vectors: DataFrame, id_col: str = "vec_id", vector_col:
     blocks = lambda n: F.ceil(n / block).cast("int")
     counts = scratch.table(cell_sizes(placed, len(centres)).select("cell", "homes", "members", blocks(F.col("homes")).alias("hbs"), blocks(F.col("members")).alias("mbs")).where("hbs > 0"))
     mine = lambda n: F.pmod(F.xxhash64("id"), F.col(n)).cast("int")
-    every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    every = lambda n, tile: F.transform(F.sequence(F.lit(0), F.col(n) - 1), tile)
+    tile = lambda hb, mb, asks: F.struct(hb.alias("hb"), mb.alias("mb"), F.lit(asks).alias("asks"))
     columns = ["id", "unit", "m", "home", "visits", "cell"]
 
     def tiled(low: int, high: int) -> DataFrame:
         here = visitors(placed, low, high).join(F.broadcast(counts.where(F.col("cell").between(low, high - 1))), "cell")
-        asking = here.where("home = cell").select(*columns, mine("hbs").alias("hb"), every("mbs").alias("mb"), F.lit(True).alias("asks"))
-        members = here.select(*columns, every("hbs").alias("hb"), mine("mbs").alias("mb"), F.lit(False).alias("asks"))
-        return asking.union(members)
+        asking = F.when(F.col("home") == F.col("cell"), every("mbs", lambda i: tile(mine("hbs"), i, True)))
+        members = every("hbs", lambda i: tile(i, mine("mbs"), False))
+        return here.select(*columns, F.explode(F.concat(members, F.coalesce(asking, F.slice(members, 1, 0)))).alias("tile")).select(*columns, "tile.*")
 
     def compare(key, table):
         cell = key[0].as_py()
