@@ -20,15 +20,18 @@ from onepass.llm.common import Scratch, slices, worker_cache
 SEQUENCE = 2048
 END_ID = 1
 GROUP_DOCS = 4096
-TOKEN_CACHE = 1_100_000  # chunks in each of the two generations that a worker remembers; bounds memory, not results
+TOKEN_CACHE = 250_000  # chunks in each of the two generations that a worker remembers; bounds memory, not results
+TOKEN_LONG = 64  # characters; longer chunks are not remembered
+TOKEN_BATCH = 200  # chunks that the tokenizer takes at a time: what it returns for each is far larger than the ids
 TOKENIZER = "word_bpe_49k.json"
 
 
-class ChunkTokens(dict):
+class ChunkTokens:
     """White-space separated chunk -> its ids as little-endian bytes, for a tokenizer that never joins across white space.
 
     Chunks that are all letters, or letters and one closing mark, are encoded many at a time: such a chunk is exactly
-    one word to the tokenizer, and a word's last token is known by its end-of-word mark.
+    one word to the tokenizer, and a word's last token is known by its end-of-word mark. Chunks are remembered in two
+    generations: once the young one is full it becomes the old one, of which what is met again is young again.
     """
 
     def __init__(self, path: str):
@@ -36,7 +39,7 @@ class ChunkTokens(dict):
 
         from tokenizers import Tokenizer
 
-        super().__init__()
+        self.young: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
         self.tokenizer = Tokenizer.from_file(path)
         vocab = self.tokenizer.get_vocab()
@@ -45,48 +48,61 @@ class ChunkTokens(dict):
             self.closes[i] = token.endswith("</w>")
         self.split = re.compile(r"[^ \n\t\r]+").findall
 
-    def __missing__(self, chunk: str) -> bytes:
-        got = self[chunk] = self.old[chunk]
-        return got
+    def unknown(self, chunks: set[str]) -> set[str]:
+        """Those of `chunks` that neither generation has; all others are young afterwards."""
+        young, old = self.young, self.old
+        new = chunks.difference(young)
+        back = [c for c in new if c in old]
+        for c in back:
+            young[c] = old[c]
+        new.difference_update(back)
+        return new
 
     def learn(self, chunks: set[str]) -> None:
-        new = list(chunks)
-        plain = lambda c: c.isalpha() and c.lower().isalpha()
-        words = {c for c in new if plain(c)}
-        marked = [c for c in new if c[-1] in ".,!?;:" and plain(c[:-1])]
-        have = lambda c: c in self or c in self.old
-        words |= {c[:-1] for c in marked if not have(c[:-1])}
-        rest = [c for c in new if c not in words and not (c[-1] in ".,!?;:" and plain(c[:-1]))]
-        rest += [c for c in {c[-1] for c in marked} if not have(c)]
+        young, encode = self.young, self.tokenizer.encode_batch_fast
+        words, marked, rest = set(), [], []
+        for c in chunks:
+            if c.isalpha() and c.lower().isalpha():
+                words.add(c)
+            elif c[-1] in ".,!?;:" and (w := c[:-1]).isalpha() and w.lower().isalpha():
+                marked.append(c)
+            else:
+                rest.append(c)
+        words |= self.unknown({c[:-1] for c in marked})
+        rest += self.unknown({c[-1] for c in marked}).difference(rest)
         order = list(words)
-        for at in range(0, len(order), 20_000):
-            part = order[at : at + 20_000]
-            ids = np.array(self.tokenizer.encode_batch_fast([" ".join(part)], add_special_tokens=False)[0].ids, "<u4")
+        for at in range(0, len(order), TOKEN_BATCH):
+            part = order[at : at + TOKEN_BATCH]
+            ids = np.array(encode([" ".join(part)], add_special_tokens=False)[0].ids, "<u4")
             ends = np.flatnonzero(self.closes[ids]) + 1
             if len(ends) != len(part):
                 rest += part
                 continue
             raw, a = ids.tobytes(), 0
-            for word, b in zip(part, ends.tolist()):
-                self[word] = raw[4 * a : 4 * b]
+            for word, b in zip(part, (4 * ends).tolist()):
+                young[word] = raw[a:b]
                 a = b
-        if rest:
-            for chunk, e in zip(rest, self.tokenizer.encode_batch(rest, add_special_tokens=False)):
-                self[chunk] = np.array(e.ids, "<u4").tobytes()
+        for at in range(0, len(rest), TOKEN_BATCH):
+            part = rest[at : at + TOKEN_BATCH]
+            for c, e in zip(part, encode(part, add_special_tokens=False)):
+                young[c] = np.array(e.ids, "<u4").tobytes()
         for c in marked:
-            self[c] = self[c[:-1]] + self[c[-1]]
+            young[c] = young[c[:-1]] + young[c[-1]]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text. The texts of a call share one look for unknown chunks, so keep their number small."""
         split = [self.split(text) for text in texts]
-        if len(self) > TOKEN_CACHE:
-            self.old = dict(self)
-            self.clear()
-        known, old = self.__contains__, self.old.__contains__
-        new = {c for c in set().union(*split) if not known(c) and not old(c)}
-        self.learn(new)
-        get = self.__getitem__
-        return [b"".join(map(get, chunks)) for chunks in split]
+        if len(self.young) > TOKEN_CACHE:
+            self.young, self.old = {}, self.young
+        chunks = set().union(*split)
+        self.learn(self.unknown(chunks))
+        get = self.young.__getitem__
+        out = [b"".join(map(get, each)) for each in split]
+        for c in chunks:
+            if len(c) > TOKEN_LONG:
+                self.young.pop(c, None)
+                self.young.pop(c[:-1], None)
+        return out
 
 
 def tokenize(docs: DataFrame, id_col: str, text_col: str, tokenizer: str | None = None, sequence: int = SEQUENCE, keep_ids: bool = False) -> DataFrame:

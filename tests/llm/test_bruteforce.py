@@ -294,6 +294,45 @@ def test_chunks_equal_whole_texts():
         assert np.array(c.tokenizer.encode(x, add_special_tokens=False).ids, "<u4").tobytes() == c.encode([x])[0]
 
 
+def test_a_packing_worker_stays_small():
+    """Two workers and a JVM of 1800 MB of heap share an executor of 3000 MB; tokens of many rare words must fit beside it."""
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    code = """
+import itertools, re
+from onepass import _tokenizer_assets
+from onepass.llm.packing import ChunkTokens
+
+def anonymous():
+    return sum(map(int, re.findall(r"\\nPss_(?:Anon|Shmem):\\s+(\\d+)", open("/proc/self/smaps_rollup").read()))) / 1024
+
+c = ChunkTokens(_tokenizer_assets.path("word_bpe_49k.json"))
+before = anonymous()
+words = map("".join, itertools.product("abcdefghij", repeat=6))
+for at in range(60):
+    some = list(itertools.islice(words, 5_000))
+    c.encode([" ".join(w + end for w in some for end in ("", *".,!?;:"))])
+print("MB", anonymous() - before)
+"""
+    said = subprocess.run([sys.executable, "-c", code], cwd=Path(__file__).parents[2], capture_output=True, text=True, check=True).stdout
+    assert float(said.split("MB")[1]) < 150
+
+
+def test_remembered_chunks_grow_old_and_young_again(monkeypatch):
+    from onepass import _tokenizer_assets
+
+    from onepass.llm import packing
+
+    monkeypatch.setattr(packing, "TOKEN_CACHE", 5)
+    c = ChunkTokens(_tokenizer_assets.path("word_bpe_49k.json"))
+    rng = random.Random(4)
+    for _ in range(200):
+        x = " ".join(rng.choice(["one", "two", "one.", "two.", "Three", "four!", "a.b", "#1", "\x1c", "é.", "x" * 90, "x" * 89 + "."]) for _ in range(rng.randrange(6)))
+        assert np.array(c.tokenizer.encode(x, add_special_tokens=False).ids, "<u4").tobytes() == c.encode([x])[0]
+
+
 def test_planted_benchmark_passages(spark):
     rng = random.Random(3)
     word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
