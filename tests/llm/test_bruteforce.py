@@ -354,6 +354,37 @@ def test_planted_benchmark_passages(spark):
     assert all(r.start == 40 for r in got if r.doc_id % 8)
 
 
+def test_clean_documents_leave_no_stretches(spark):
+    """Few positions pass the scan by accident, as each of them is shuffled and joined."""
+    from onepass.llm.common import Scratch
+
+    tables = []
+
+    class Watched(Scratch):
+        def table(self, df):
+            tables.append(super().table(df))
+            return tables[-1]
+
+    rng = random.Random(6)
+    words = lambda n: " ".join(str(rng.getrandbits(40)) for _ in range(n))
+    docs = [(d, words(1000)) for d in range(200)]
+    items = [(i, words(40)) for i in range(500)]
+    docs[7] = (7, docs[7][1] + " " + items[3][1])
+    got = contaminated_spans(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"), scratch=Watched(spark)).collect()
+    assert [(r.doc_id, r.item_id, r.start, r.n_words) for r in got] == [(7, 3, 1000, 40)]
+    assert tables[1].count() < 400  # of 800,000 seeds
+
+
+def test_a_passage_does_not_go_on_in_the_next_document(spark):
+    """Texts are hashed together, but no seed spans two of them, whatever the benchmark's lengths; nor do empty ones shift places."""
+    passage = [f"p{i}" for i in range(26)]
+    texts = ["", "a b", " ".join(passage[:9]), " ".join(passage[9:18]), None, " ".join(["x", *passage, "y"]), "", " ".join(passage[:5]), " ".join(passage[4:6]), "z " + " ".join(passage[2:8])]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)
+    items = spark.createDataFrame([(1, " ".join(passage)), (2, " ".join(passage[2:8])), (3, "p25")], "item_id long, text string")
+    got = {(r.doc_id, r.item_id, r.start, r.n_words, r.n_agree) for r in contaminated_spans(docs, items).collect()}
+    assert got == {(2, 2, 2, 6, 6), (5, 1, 1, 26, 26), (5, 2, 3, 6, 6), (5, 3, 26, 1, 1), (9, 2, 1, 6, 6)}
+
+
 def test_no_substitution_hides_a_span():
     """Every way to change two words of 13 leaves one mask whole, at some place; so do the blocks of shorter items."""
     from itertools import combinations
