@@ -16,13 +16,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from onepass.llm.common import Scratch, slices, worker_cache
+from onepass.llm.wordtable import TOKEN_BATCH, WordTable, fits
 
 SEQUENCE = 2048
 END_ID = 1
 GROUP_DOCS = 4096
 TOKEN_CACHE = 250_000  # chunks in each of the two generations that a worker remembers; bounds memory, not results
 TOKEN_LONG = 64  # characters; longer chunks are not remembered
-TOKEN_BATCH = 200  # chunks that the tokenizer takes at a time: what it returns for each is far larger than the ids
 TOKENIZER = "word_bpe_49k.json"
 
 
@@ -32,6 +32,7 @@ class ChunkTokens:
     Chunks that are all letters, or letters and one closing mark, are encoded many at a time: such a chunk is exactly
     one word to the tokenizer, and a word's last token is known by its end-of-word mark. Chunks are remembered in two
     generations: once the young one is full it becomes the old one, of which what is met again is young again.
+    Where a table of words fits the tokenizer, only the chunks that it leaves come this way.
     """
 
     def __init__(self, path: str):
@@ -47,6 +48,7 @@ class ChunkTokens:
         for token, i in vocab.items():
             self.closes[i] = token.endswith("</w>")
         self.split = re.compile(r"[^ \n\t\r]+").findall
+        self.table = WordTable(self.tokenizer, self.closes, self.encode_chunks) if fits(self.tokenizer) else None
 
     def unknown(self, chunks: set[str]) -> set[str]:
         """Those of `chunks` that neither generation has; all others are young afterwards."""
@@ -90,6 +92,10 @@ class ChunkTokens:
             young[c] = young[c[:-1]] + young[c[-1]]
 
     def encode(self, texts: list[str]) -> list[bytes]:
+        """The ids of each text."""
+        return self.table.encode([text.encode() for text in texts]) if self.table else self.encode_chunks(texts)
+
+    def encode_chunks(self, texts: list[str]) -> list[bytes]:
         """The ids of each text. The texts of a call share one look for unknown chunks, so keep their number small."""
         split = [self.split(text) for text in texts]
         if len(self.young) > TOKEN_CACHE:

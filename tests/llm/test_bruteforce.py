@@ -333,6 +333,51 @@ def test_remembered_chunks_grow_old_and_young_again(monkeypatch):
         assert np.array(c.tokenizer.encode(x, add_special_tokens=False).ids, "<u4").tobytes() == c.encode([x])[0]
 
 
+def test_words_in_other_cases_and_beside_marks_are_learned_once():
+    """What costs most in packing is the tokenizer's work on new chunks: those of known words and marks are not new."""
+    from onepass import _tokenizer_assets
+
+    c = ChunkTokens(_tokenizer_assets.path("word_bpe_49k.json"))
+    x = " ".join(w + end for w in ("über", "Über", "THERE", "there", "There") for end in ("", ".", ",", "!", "-7"))
+    assert np.array(c.tokenizer.encode(x, add_special_tokens=False).ids, "<u4").tobytes() == c.encode([x])[0]
+    assert c.table.words == 7 and not c.young  # über there . , ! - 7
+
+
+def test_table_of_words_equals_the_tokenizer(monkeypatch):
+    from onepass import _tokenizer_assets
+
+    from onepass.llm import wordtable
+
+    c = ChunkTokens(_tokenizer_assets.path("word_bpe_49k.json"))
+    ids = lambda x: np.array(c.tokenizer.encode(x, add_special_tokens=False).ids, "<u4").tobytes()
+    rng = random.Random(5)
+    simple = [*map(chr, range(1, 128)), *"aAbst  ''..12", *["'s", "'t", "'re", "'ve", "'LL", "'m", "'d"] * 3]
+    strange = [*map(chr, range(0x80, 0x180)), *"\0\u0301\u2003İΣς字", "<|endoftext|>", "x" * 17, "é" * 8, "é" * 9]
+    for window, words in ((1 << 20, 500_000), (7, 500_000), (40, 3)):
+        monkeypatch.setattr(wordtable, "WINDOW", window)
+        monkeypatch.setattr(wordtable, "TABLE_WORDS", words)
+        for k in range(500):
+            kinds = simple if k % 2 else simple + strange
+            texts = ["".join(rng.choice(kinds) for _ in range(rng.randrange(40))) for _ in range(rng.randrange(5))]
+            assert c.encode(texts) == [ids(x) for x in texts]
+    many = ["".join(rng.choice("abcdefgh") for _ in range(rng.randint(1, 9))) for _ in range(30_000)]
+    assert c.encode([" ".join(many)])[0] == ids(" ".join(many))
+    assert 2 * c.table.words <= len(c.table.keys)
+
+
+def test_other_tokenizers_are_used_by_chunks(tmp_path):
+    import json
+
+    from onepass import _tokenizer_assets
+
+    rules = json.load(open(_tokenizer_assets.path("word_bpe_49k.json")))
+    rules["normalizer"]["normalizers"].pop()  # upper case stays
+    (tmp_path / "other.json").write_text(json.dumps(rules))
+    c = ChunkTokens(str(tmp_path / "other.json"))
+    x = "The THE the, don't Über."
+    assert c.table is None and c.encode([x])[0] == np.array(c.tokenizer.encode(x, add_special_tokens=False).ids, "<u4").tobytes()
+
+
 def test_planted_benchmark_passages(spark):
     rng = random.Random(3)
     word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
